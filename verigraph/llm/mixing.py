@@ -18,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from verigraph.llm.common import cut, word_count
+from verigraph.llm.common import cut, even_parts, word_count
 
 PRIME = 2147483647
 
@@ -76,7 +76,7 @@ drawn AS (SELECT source_no, n_blocks, shard,
   FROM strata),
 counted AS (SELECT *, CAST(sum(drawn) OVER (PARTITION BY source_no ORDER BY shard ROWS UNBOUNDED PRECEDING) AS BIGINT) - drawn AS begun FROM drawn),
 kept AS (SELECT source_no, n_blocks, shard, begun, CASE WHEN begun + drawn > {most} * n_blocks THEN {most} * n_blocks - begun ELSE drawn END AS drawn FROM counted),
-numbered AS (SELECT shard, source_no, n_blocks, EXPLODE_SLOTS AS ordinal FROM kept WHERE drawn > 0),
+numbered AS (SELECT shard, source_no, n_blocks, EXPLODE_SLOTS AS ordinal FROM DEALT_OUT),
 stepped AS (SELECT shard, source_no, ordinal, n_blocks, ordinal % n_blocks AS x,
     CASE WHEN ordinal < n_blocks THEN {_step('n_blocks', STEPS[0])} ELSE {_step('n_blocks', STEPS[1])} END AS step,
     {scrambled('source_no * 101 + (ordinal DIV n_blocks)', str(seed))} AS shift FROM numbered),
@@ -89,13 +89,13 @@ fragments AS (SELECT doc_id, source_no, stripe, place, first_block + piece AS bl
     CASE WHEN piece * {block} > start THEN piece * {block} ELSE start END - start AS word_from,
     CASE WHEN (piece + 1) * {block} < stop THEN (piece + 1) * {block} ELSE stop END - start AS word_to FROM pieces),
 uses AS (SELECT source_no, block, count(*) AS uses FROM slots GROUP BY source_no, block),
-takings AS (SELECT f.source_no, f.stripe, f.place, CAST(sum((f.word_to - f.word_from) * u.uses) AS BIGINT) AS taken
+takings AS (SELECT /*+ SHUFFLE_MERGE(f, u) */ f.source_no, f.stripe, f.place, CAST(sum((f.word_to - f.word_from) * u.uses) AS BIGINT) AS taken
   FROM fragments f JOIN uses u ON f.source_no = u.source_no AND f.block = u.block GROUP BY f.source_no, f.stripe, f.place),
 documents_out AS (SELECT s.doc_id, s.size, s.source_size, s.target, coalesce(t.taken, 0) AS taken
   FROM settled s LEFT JOIN takings t ON s.source_no = t.source_no AND s.stripe = t.stripe AND s.place = t.place)"""
 
 
-def _spelled(sql: str, spark: bool, block: int, shard: int) -> str:
+def _spelled(sql: str, spark: bool, block: int, shard: int, tasks: int = 1) -> str:
     ends = {
         "EXPLODE_SHARDS": ("0", f"(n_slots + {shard - 1}) DIV {shard} - 1"),
         "EXPLODE_SLOTS": ("begun", "begun + drawn - 1"),
@@ -103,6 +103,8 @@ def _spelled(sql: str, spark: bool, block: int, shard: int) -> str:
     }
     for name, (lo, hi) in ends.items():
         sql = sql.replace(name, f"explode(sequence(CAST({lo} AS BIGINT), CAST({hi} AS BIGINT)))" if spark else f"unnest(generate_series(CAST({lo} AS BIGINT), CAST({hi} AS BIGINT)))")
+    even = f"(SELECT /*+ REPARTITION({tasks}, source_no, shard) */ * FROM kept WHERE drawn > 0)" if spark else "(SELECT * FROM kept WHERE drawn > 0)"
+    sql = sql.replace("DEALT_OUT", even)
     return sql if spark else sql.replace(" DIV ", " // ")
 
 
@@ -129,8 +131,10 @@ def mix_sources(
     packed by itself, so no task holds a whole source; the tables of sources are a row a source.
     """
     base = cut(docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(source).cast("string").alias("source"), word_count(F.col(text)).alias("size")), "sizes")
+    words = base.agg(F.sum("size")).first()[0] or 0
+    tasks = even_parts(words * share[0] // share[1] // block_words, 250_000, 8)  # slots are made in so many tasks
     sql = plan_sql(weights, share, most, block_words, shard_slots, stripe_docs, seed).replace("FROM base", "FROM {base}")
-    return docs.sparkSession.sql(f"WITH {_spelled(sql, True, block_words, shard_slots).lstrip()} SELECT * FROM {part}", base=base)
+    return docs.sparkSession.sql(f"WITH {_spelled(sql, True, block_words, shard_slots, tasks).lstrip()} SELECT * FROM {part}", base=base)
 
 
 def mix_sql(block_words: int = 64, shard_slots: int = 1024) -> str:
