@@ -38,22 +38,34 @@ def _remove(spark: SparkSession, path: str) -> None:
     at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
 
 
+#: Rows in an Arrow batch while a cut is made: whole texts are long, and workers keep what they once took.
+ARROW_ROWS = "1000"
+
+
 def cut(df: DataFrame, label: str = "cut") -> DataFrame:
-    """Write df to the shared folder and read it back: lineage ends at replicated files."""
-    path = f"{shared_root(df.sparkSession)}/verigraph/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    """Write df to the shared folder and read it back: lineage ends at replicated files.
+
+    Shuffle files that only led to it become unreachable and are freed at once.
+    """
+    spark, key = df.sparkSession, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    path = f"{shared_root(spark)}/verigraph/{label}-{uuid.uuid4().hex}"
+    before = spark.conf.get(key)
+    spark.conf.set(key, ARROW_ROWS)
+    try:
+        df.write.option("compression", "zstd").parquet(path)
+    finally:
+        spark.conf.set(key, before)
+    spark._jvm.System.gc()
+    out = spark.read.schema(df.schema).parquet(path)
     out._cut_at = path
     return out
 
 
 def release(*frames: DataFrame) -> None:
-    """Drop the files of cut frames that nothing reads any more, and unreachable shuffle files."""
+    """Drop the files of cut frames that nothing reads any more."""
     for df in frames:
         if path := getattr(df, "_cut_at", None):
             _remove(df.sparkSession, path)
-    if frames:
-        frames[0].sparkSession._jvm.System.gc()
 
 
 @atexit.register

@@ -271,7 +271,7 @@ def extract_main_text(pages: DataFrame, page_id: str = "page_id", url: str = "ur
     host = F.lower(F.coalesce(F.regexp_extract(F.coalesce(F.col(url), F.lit("")), r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1), F.lit("")))
     base = pages.select(F.col(page_id).alias("page_id"), F.col(url).alias("url"), F.col(html).alias("html"), host.alias("host"))
     out = base.join(side, "host", "left").select("page_id", "url", "html", "stream", "root").mapInArrow(_extract, "page_id long, url string, text string")
-    return out.withColumn("n_chars", F.length("text").cast("long"))
+    return cut(out, "main-text").withColumn("n_chars", F.length("text").cast("long"))
 
 
 #: For pages with one article of paragraphs, as the given tables have them.

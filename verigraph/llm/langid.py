@@ -150,5 +150,5 @@ def identify(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", lang:
                 pred.append(model.langs[best]), score.append(min(1.0, max(0.0, p))), vague.append(gap < unsure)
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(pred, pa.string()), pa.array(score, pa.float64()), pa.array(vague, pa.bool_())], names=["id", "lang_pred", "score", "ambiguous"])
 
-    out = base.select("id", "text").mapInArrow(apply, "id long, lang_pred string, score double, ambiguous boolean")
+    out = cut(base.select("id", "text").mapInArrow(apply, "id long, lang_pred string, score double, ambiguous boolean"), "languages")
     return out.select(F.col("id").alias("doc_id"), F.coalesce(F.pmod(crc, F.lit(4)) == 2, F.lit(False)).alias("held_out"), "lang_pred", "score", "ambiguous")

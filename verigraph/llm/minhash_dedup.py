@@ -42,7 +42,7 @@ PRINTS = "id long, n_shingles long, s1 long, s2 long, sig array<long>, bands arr
 
 def minima(shingles: np.ndarray) -> np.ndarray:
     """The least value of each of the multiplicative hash functions over a set."""
-    step = max(1, (1 << 21) // max(1, len(shingles)))
+    step = max(1, (1 << 19) // max(1, len(shingles)))
     parts = [
         (_TIMES[i : i + step, None] * shingles[None, :] + _PLUS[i : i + step, None]).min(axis=1) for i in range(0, HASHES, step)
     ]

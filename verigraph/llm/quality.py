@@ -173,7 +173,7 @@ def score_quality(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", te
             x = np.array(batch.column(1).to_pylist()).reshape(-1, len(STATS))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.clip(model.score(x), 0, 1))], names=["id", "score"])
 
-    scored = measured.mapInArrow(apply, "id long, score double")
+    scored = cut(measured.mapInArrow(apply, "id long, score double"), "scores")
     return scored.select(
         F.col("id").alias("doc_id"), F.coalesce(F.pmod(crc, F.lit(4)) == 2, F.lit(False)).alias("held_out"), "score", (F.col("score") >= reject_below).cast("int").alias("predicted")
     )
