@@ -2,11 +2,11 @@
 
 One pass makes, per text, the set of word shingles, its minima under many multiplications,
 the low b bits of each minimum packed into longs, and band keys from the full minima. Texts
-with equal sets form one class. Band buckets propose pairs of classes; packed signatures
-give a collision-corrected estimate by bit counts; what may reach the threshold is
-confirmed on the full sets. Buckets are linked by stars around pivots first, and only pairs
-that still lie in different components are then compared one by one, so a large group of
-near copies costs its size and not its square.
+with equal sets form one class. Classes that share band buckets, directly or through others,
+are a cluster of candidates, found by stars around each bucket's smallest member. Clusters
+are compared in tiles of bounded size: packed signatures give collision-corrected estimates
+by bit counts, and what may reach the threshold is confirmed on the full sets. A tile
+returns a spanning forest of its links, so rows follow members and never pairs.
 
 With 24 bands of 4 minima a pair at similarity 0.85 is missed with probability 2e-8.
 
@@ -22,11 +22,12 @@ import functools
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from verigraph.llm.common import Windows, components, cut, mix64, release, utf8_words
+from verigraph.llm.common import Windows, components, cut, even_parts, mix64, release, utf8_words
 
 BANDS, ROWS, BITS = 24, 4, 4
 HASHES = BANDS * ROWS
@@ -81,19 +82,19 @@ def _prints(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatc
         )
 
 
-def estimate(a: Column, b: Column) -> Column:
-    """Similarity from two packed signatures: share of equal lanes, corrected for chance ones."""
-    lane = (1 << BITS) - 1
-    ones = sum(1 << (i * BITS) for i in range(LANES))
-    ones -= (ones >> 63) << 64
-
-    def unequal(x: Column) -> Column:
-        any_bit = functools.reduce(lambda p, q: p.bitwiseOR(q), [F.shiftrightunsigned(x, i) for i in range(BITS)])
-        return F.bit_count(any_bit.bitwiseAND(F.lit(ones)))
-
-    differ = functools.reduce(lambda p, q: p + q, [unequal(a[i].bitwiseXOR(b[i])) for i in range(HASHES // LANES)])
-    chance = 1.0 / (lane + 1)
-    return ((1.0 - differ / float(HASHES)) - chance) / (1.0 - chance)
+def estimates(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Similarities of all rows of a to all of b from packed signatures: share of equal lanes,
+    corrected for the ones that agree by chance."""
+    equal = np.full((len(a), len(b)), HASHES, np.int32)
+    ones = np.uint64(sum(1 << (i * BITS) for i in range(LANES)))
+    for k in range(a.shape[1]):
+        x = a[:, k, None] ^ b[None, :, k]
+        any_bit = x.copy()
+        for i in range(1, BITS):
+            any_bit |= x >> np.uint64(i)
+        equal -= np.bitwise_count(any_bit & ones)
+    chance = 1.0 / (1 << BITS)
+    return (equal / HASHES - chance) / (1.0 - chance)
 
 
 def _squeeze(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -105,95 +106,109 @@ def _squeeze(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(small, pa.binary())], names=["id", "z"])
 
 
-def _confirm(batches: Iterator[pa.RecordBatch], k: int, num: int, den: int) -> Iterator[pa.RecordBatch]:
+def intersections(sets: list[np.ndarray], rows: np.ndarray, cols: np.ndarray) -> np.ndarray:
+    """Sizes of all intersections, as products of incidence matrices over the values that two sets share."""
+    owner = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+    values, code, often = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    shared = often[code] > 1
+    owner, code = owner[shared], (np.cumsum(often > 1) - 1)[code[shared]]
+    order = np.argsort(code, kind="stable")
+    owner, code = owner[order], code[order]
+    out, width = np.zeros((len(rows), len(cols)), np.float32), 4096
+    for start in range(0, int(code[-1]) + 1 if len(code) else 0, width):
+        lo, hi = np.searchsorted(code, [start, start + width])
+        m = np.zeros((len(sets), width), np.float32)
+        m[owner[lo:hi], code[lo:hi] - start] = 1
+        out += m[rows] @ m[cols].T
+    return out.astype(np.int64)
+
+
+def links_of(ids: np.ndarray, sig: np.ndarray, sets: list[np.ndarray], side: np.ndarray, num: int, den: int, slack: float) -> list[tuple[int, int]]:
+    """A spanning forest of the links within one tile (all sides 0) or between two."""
+    rows, within = np.flatnonzero(side == 0), not side.any()
+    cols = rows if within else np.flatnonzero(side)
+    size = np.array([len(s) for s in sets])
+    guess = estimates(sig[rows], sig[cols])
+    fit = (guess >= num / den - slack) & (den * np.minimum(size[rows][:, None], size[cols]) >= num * np.maximum(size[rows][:, None], size[cols]))
+    if within:
+        fit &= np.arange(len(rows))[:, None] < np.arange(len(cols))
+    i, j = np.nonzero(fit)
+    order = np.argsort(-guess[i, j], kind="stable")
+    i, j = i[order], j[order]
+    known = intersections(sets, rows, cols) if len(i) > 8 * len(ids) else None
+    if known is not None:
+        both = known[i, j]
+        ok = den * both >= num * (size[rows[i]] + size[cols[j]] - both)
+        i, j = i[ok], j[ok]
+    parent, forest = list(range(len(ids))), []
+
+    def top(x: int) -> int:
+        while parent[x] != x:
+            parent[x] = x = parent[parent[x]]
+        return x
+
+    for a, b in zip(rows[i].tolist(), cols[j].tolist(), strict=True):
+        ta, tb = top(a), top(b)
+        if ta == tb:
+            continue
+        if known is None:
+            both = len(np.intersect1d(sets[a], sets[b], assume_unique=True))
+            if den * both < num * (size[a] + size[b] - both):
+                continue
+        parent[ta] = tb
+        forest.append((int(ids[a]), int(ids[b])))
+    return forest
+
+
+def _compare(frame: pd.DataFrame, k: int, num: int, den: int, slack: float) -> pd.DataFrame:
     import zstandard
 
-    unz = zstandard.ZstdDecompressor()
-
-    @functools.lru_cache(maxsize=64)
-    def shingles(z: bytes) -> np.ndarray:
-        return Windows(unz.decompress(z)).shingles(k)
-
-    for batch in batches:
-        keep = []
-        for za, zb in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-            a, b = shingles(za), shingles(zb)
-            both = len(np.intersect1d(a, b, assume_unique=True))
-            keep.append(den * both >= num * (len(a) + len(b) - both))
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
-
-
-def _verify(pairs: DataFrame, reps: DataFrame, texts: DataFrame, k: int, num: int, den: int, slack: float) -> DataFrame:
-    """The pairs (a, b) of classes that reach num / den on their full sets."""
-    side = lambda x: reps.select(F.col("id").alias(x), F.col("sig").alias(f"sig_{x}"), F.col("n_shingles").alias(f"n_{x}"))
-    near = pairs.join(side("a"), "a").join(side("b"), "b")
-    sizes = F.least("n_a", "n_b") * den >= F.greatest("n_a", "n_b") * num
-    near = cut(near.filter(sizes & (estimate(F.col("sig_a"), F.col("sig_b")) >= num / den - slack)).select("a", "b"), "candidates")
-    wanted = near.select(F.col("a").alias("id")).union(near.select(F.col("b").alias("id"))).distinct()
-    small = texts.join(wanted, "id", "left_semi").mapInArrow(_squeeze, "id long, z binary")
-    small = cut(small.dropDuplicates(["id"]), "texts")
-    both = near.join(small.select(F.col("id").alias("a"), F.col("z").alias("za")), "a").join(small.select(F.col("id").alias("b"), F.col("z").alias("zb")), "b")
-    out = cut(both.select("a", "b", "za", "zb").mapInArrow(lambda it: _confirm(it, k, num, den), "a long, b long"), "links")
-    release(near, small)
-    return out
+    unz, out = zstandard.ZstdDecompressor(), []
+    for _, part in frame.groupby(["cluster", "i", "j"], sort=True):
+        sets = [Windows(unz.decompress(z)).shingles(k) for z in part["z"]]
+        sig = np.stack(part["sig"].to_numpy()).view(np.uint64)
+        out += links_of(part["id"].to_numpy(), sig, sets, part["side"].to_numpy(), num, den, slack)
+    return pd.DataFrame(out, columns=["a", "b"]).astype("int64")
 
 
 def near_duplicates(
-    docs: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = 5, num: int = 80, den: int = 100, slack: float = 0.2, stars: int = 6
+    docs: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = 5, num: int = 80, den: int = 100, slack: float = 0.2, tile: int = 512
 ) -> DataFrame:
     """doc_id, n_shingles, component_id, kept per row of docs; linked if intersection / union >= num / den.
 
-    slack is what the estimate may fall short by: over five standard deviations of it.
-    stars bounds only how many rounds of star links come before the pairwise comparison.
+    slack is what an estimate may fall short by: over five standard deviations of it.
     """
     texts = docs.select(F.col(doc_id).cast("long").alias("id"), F.col(text).alias("text"))
     prints = cut(texts.mapInArrow(lambda it: _prints(it, words), PRINTS), "prints")
     full = prints.filter("n_shingles > 0 and id is not null")
     classes = cut(full.groupBy("s1", "s2").agg(F.min("id").alias("rep")), "classes")
-    reps = cut(
-        full.join(classes, ["s1", "s2"]).filter("id = rep").dropDuplicates(["id"]).select("id", "n_shingles", "sig", "bands"), "reps"
-    )
+    reps = cut(full.join(classes, ["s1", "s2"]).filter("id = rep").dropDuplicates(["id"]).select("id", "sig", "bands"), "reps")
+
+    # what shares a bucket, directly or through others, is one cluster of candidates: stars, not pairs
     members = reps.select(F.col("id"), F.explode("bands").alias("key"))
-    crowded = members.groupBy("key").agg(F.count("*").alias("n")).filter("n > 1").select("key")
-    buckets = cut(members.join(crowded, "key"), "buckets")
-
-    links, done, comps = [], [], None
-    n_reps = reps.count()
-    for turn in range(stars):
-        placed = buckets if comps is None else buckets.join(comps.select(F.col("node").alias("id"), "comp"), "id", "left")
-        placed = placed.withColumn("comp", F.coalesce("comp", "id") if comps is not None else F.col("id"))
-        if comps is not None:
-            counts = placed.groupBy("key", "comp").agg(F.count("*").alias("n"))
-            open_keys = counts.groupBy("key").agg(F.sum("n").alias("all"), F.sum(F.col("n") * F.col("n")).alias("sq")).withColumn("left", (F.col("all") * F.col("all") - F.col("sq")) / 2)
-            left = open_keys.agg(F.sum("left")).first()[0] or 0
-            if left <= 4 * n_reps:
-                break
-            placed = placed.join(open_keys.filter("left > 0").select("key"), "key", "left_semi")
-        order = F.struct((F.col("id") if turn == 0 else F.xxhash64("id", F.lit(turn))).alias("o"), "id", "comp")
-        pivot = placed.groupBy("key").agg(F.min(order).alias("p")).select("key", F.col("p.id").alias("pivot"), F.col("p.comp").alias("pivot_comp"))
-        pairs = placed.join(pivot, "key").filter("id <> pivot and comp <> pivot_comp").select(F.least("id", "pivot").alias("a"), F.greatest("id", "pivot").alias("b")).distinct()
-        for old in done:
-            pairs = pairs.join(old, ["a", "b"], "left_anti")
-        pairs = cut(pairs, "pairs")
-        done.append(pairs)
-        links.append(_verify(pairs, reps, texts, words, num, den, slack))
-        comps = components(functools.reduce(DataFrame.unionByName, links))
-    # the rest, pair by pair: classes of one bucket that are still apart and were never compared
-    placed = buckets.join(comps.select(F.col("node").alias("id"), "comp"), "id", "left").select("key", "id", F.coalesce("comp", "id").alias("comp"))
-    mixed = placed.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo < hi").select("key")
-    apart = placed.join(mixed, "key", "left_semi")
-    x, y = apart.select("key", F.col("id").alias("a"), F.col("comp").alias("ca")), apart.select("key", F.col("id").alias("b"), F.col("comp").alias("cb"))
-    rest = x.join(y, "key").filter("a < b and ca <> cb").select("a", "b").distinct()
-    for old in done:
-        rest = rest.join(old, ["a", "b"], "left_anti")
-    rest = cut(rest, "pairs")
-    links.append(_verify(rest, reps, texts, words, num, den, slack))
-    comps = components(functools.reduce(DataFrame.unionByName, links))
+    pivots = members.groupBy("key").agg(F.min("id").alias("pivot"), F.count("*").alias("n")).filter("n > 1").select("key", "pivot")
+    stars = members.join(pivots, "key").filter("id <> pivot").select(F.col("pivot").alias("a"), F.col("id").alias("b")).distinct()
+    clusters = components(stars)
+    shape = clusters.groupBy("comp").agg(F.count("*").alias("n")).withColumn("tiles", F.ceil(F.col("n") / F.lit(tile)).cast("int"))
+    n_members = clusters.count()
+    jobs = even_parts(n_members, 200, 64)
+    placed = clusters.join(shape, "comp").select(F.col("node").alias("id"), F.col("comp").alias("cluster"), "tiles", F.pmod(F.xxhash64("node"), F.col("tiles")).cast("int").alias("t"))
+    placed = cut(placed, "placed")
+    # a small cluster is one tile and shares a job with others; each pair of tiles of a large one is a job
+    other = F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))
+    work = placed.select("id", "cluster", "tiles", "t", other.alias("o")).select(
+        "id", "cluster", F.least("t", "o").alias("i"), F.greatest("t", "o").alias("j"), F.when(F.col("t") <= F.col("o"), 0).otherwise(1).alias("side"),
+        F.when(F.col("tiles") == 1, F.concat(F.lit("s"), F.pmod(F.xxhash64("cluster"), F.lit(jobs)))).otherwise(F.concat_ws("-", "cluster", F.least("t", "o"), F.greatest("t", "o"))).alias("job"),
+    )
+    small = texts.join(placed.select("id"), "id", "left_semi").mapInArrow(_squeeze, "id long, z binary").dropDuplicates(["id"])
+    rich = cut(small.join(reps.select("id", "sig"), "id"), "texts")
+    links = work.join(rich, "id").groupBy("job").applyInPandas(functools.partial(_compare, k=words, num=num, den=den, slack=slack), "a long, b long")
+    comps = components(cut(links, "links"))
 
     of_class = classes.join(comps.withColumnRenamed("node", "rep"), "rep", "left").select("s1", "s2", F.coalesce("comp", "rep").alias("component_id"))
     out = prints.select("id", "n_shingles", "s1", "s2").join(of_class, ["s1", "s2"], "left")
     component = F.when(F.col("id").isNotNull(), F.coalesce("component_id", "id"))
-    release(reps, buckets, *done, *links)
+    release(reps, placed, rich)
     return out.select(F.col("id").alias("doc_id"), "n_shingles", component.alias("component_id"), F.coalesce(component == F.col("id"), F.lit(True)).alias("kept"))
 
 
