@@ -187,8 +187,11 @@ def near_duplicates(
     # what shares a bucket, directly or through others, is one cluster of candidates: stars, not pairs
     members = reps.select(F.col("id"), F.explode("bands").alias("key"))
     pivots = members.groupBy("key").agg(F.min("id").alias("pivot"), F.count("*").alias("n")).filter("n > 1").select("key", "pivot")
-    stars = members.join(pivots, "key").filter("id <> pivot").select(F.col("pivot").alias("a"), F.col("id").alias("b")).distinct()
-    clusters = components(stars)
+    # a member hangs on its least pivot; only pivots that share a member are linked with each other
+    hung = members.join(pivots, "key").groupBy("id").agg(F.min("pivot").alias("p0"), F.collect_set("pivot").alias("ps"))  # a set of at most BANDS
+    hung = cut(hung, "stars")
+    tied = components(hung.select(F.col("p0").alias("a"), F.explode("ps").alias("b")).filter("a <> b").distinct())
+    clusters = cut(hung.join(tied.withColumnRenamed("node", "p0"), "p0", "left").select(F.col("id").alias("node"), F.coalesce("comp", "p0").alias("comp")), "clusters")
     shape = clusters.groupBy("comp").agg(F.count("*").alias("n")).withColumn("tiles", F.ceil(F.col("n") / F.lit(tile)).cast("int"))
     n_members = clusters.count()
     jobs = even_parts(n_members, 200, 64)
