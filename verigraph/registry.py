@@ -2,5 +2,7 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-SQL: dict[str, str] = {}
+from verigraph import queries_graph, queries_surround
+
+QUERIES: dict = {**queries_graph.QUERIES, **queries_surround.QUERIES}
+SQL: dict[str, str] = {**queries_graph.SQL, **queries_surround.SQL}
