@@ -214,8 +214,8 @@ query("measure_values_recall", f"WITH {DIRTY} SELECT CAST(count(*) AS BIGINT) AS
 def fix_online_focus(s, d):
     """Delta chase from a small focus with a user who knows the gold cells."""
     clean, noisy, log = dirty(s, d)
-    focus = synth.sample_focus(log.filter("attr in ('cust_name', 'nation_name')"), 4, 1)
-    out = delta_chase(noisy, pick("C03", "C14"), truth_fixes(clean.attrs.filter("attr = 'name' and nid like 'n:%'")), focus, GoldUser(clean.attrs))
+    focus = synth.sample_focus(log.filter("attr = 'cust_name'"), 4, 1)
+    out = delta_chase(noisy, pick("C03"), [], focus, GoldUser(clean.attrs), max_rounds=12)
     return out.fixes.filter("round > 0").select("kind", "n1", "a1", "n2", "a2", "value", "rule", "round")
 
 
@@ -246,7 +246,7 @@ def fix_entities_only(s, d):
 def direct_chase_focus(s, d):
     clean, noisy, log = dirty(s, d)
     focus = synth.sample_focus(log.filter("attr = 'cust_name'"), 2, 1)
-    return direct_chase(noisy, pick("C03", "C14"), _truth(clean), focus).fixes.filter("round > 0").drop("round")
+    return direct_chase(noisy, pick("C03"), _truth(clean), focus).fixes.filter("round > 0").drop("round")
 
 
 @query("baseline_trusting_round1", f"""WITH {DIRTY}, p AS (SELECT o AS nid, 'cust_name' AS attr, v.value FROM ({tw.matches_sql(RULES['C03'])}) m JOIN attrs v ON v.nid = m.c AND v.attr = 'name' LEFT JOIN attrs w ON w.nid = m.o AND w.attr = 'cust_name' WHERE w.value IS DISTINCT FROM v.value),
