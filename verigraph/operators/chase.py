@@ -149,10 +149,12 @@ def _fresh(rows: DataFrame, c: Closure) -> DataFrame:
         F.when(F.col("kind") == "const", F.col("_v1") == F.col("value")).when(F.col("kind") == "same_term", (F.col("_c1") == F.col("_c2"))), F.lit(False)
     )
     df = df.filter(~known)
-    nn = c.neq_nodes.select(F.col("a").alias("n1"), F.col("b").alias("n2")).withColumn("kind", F.lit("diff_node"))
-    nc = c.neq_consts.select(F.col("cls").alias("_c1"), "value").withColumn("kind", F.lit("diff_const"))
-    nt = c.neq_terms.select(F.col("cls").alias("_c1"), F.col("cls2").alias("_c2")).withColumn("kind", F.lit("diff_term"))
-    df = df.join(nn, ["kind", "n1", "n2"], "left_anti").join(nc, ["kind", "_c1", "value"], "left_anti").join(nt, ["kind", "_c1", "_c2"], "left_anti")
+    if "diff_node" in c.kinds:
+        df = df.join(c.neq_nodes.select(F.col("a").alias("n1"), F.col("b").alias("n2")).withColumn("kind", F.lit("diff_node")), ["kind", "n1", "n2"], "left_anti")
+    if "diff_const" in c.kinds:
+        df = df.join(c.neq_consts.select(F.col("cls").alias("_c1"), "value").withColumn("kind", F.lit("diff_const")), ["kind", "_c1", "value"], "left_anti")
+    if "diff_term" in c.kinds:
+        df = df.join(c.neq_terms.select(F.col("cls").alias("_c1"), F.col("cls2").alias("_c2")).withColumn("kind", F.lit("diff_term")), ["kind", "_c1", "_c2"], "left_anti")
     names = [x.split()[0] for x in FIXES.split(", ")]
     return df.select(*names).dropDuplicates(["kind", "n1", "a1", "n2", "a2", "value"])
 
@@ -186,13 +188,13 @@ def chase(
 
     if out := stopped():
         return out
-    idle, terms_now = 0, None
+    idle, terms_now, flat = 0, None, None
     while supersteps < max_rounds:
         supersteps += 1
-        flat = contract(g, state)
-        if supersteps > 1 or truth:
+        if flat is None:  # the graph is contracted anew only after a merge
+            flat = contract(g, state)
             flat = PropertyGraph(cut(flat.nodes, "nodes"), cut(flat.edges, "edges"), flat.attrs)
-        edges = cut(flat.labelled_edges(), "labelled")
+            edges = cut(flat.labelled_edges(), "labelled")
         facts = state.facts(g, premise_attrs, by_value)
         facts = Facts(cut(facts.terms, "facts"), facts.neq_nodes, facts.neq_terms, facts.neq_consts, by_value)
         known = state.term_keys() if terms_now is None else terms_now
@@ -232,11 +234,14 @@ def chase(
         frontier = cut(state.rep(named.unionByName(moved), "nid").distinct(), "frontier")
         if designated is not None:
             designated = cut(state.rep(designated.select("nid").unionByName(frontier), "nid").distinct(), "designated")
+        done = new.select("rule", "kind").distinct().collect()  # rules times kinds: a handful
         if mode != "direct":
             seen = frontier.join(flat.nodes, "nid").select("label").distinct().collect()  # labels: a handful
             attrs = changed.select("attr").distinct().collect()  # attributes: a handful
-            fired = {r["rule"] for r in new.select("rule").distinct().collect()}
+            fired = {r["rule"] for r in done}
             active = activate(rules, following, fired & set(following), [(l["label"], None) for l in seen] + [(None, a["attr"]) for a in attrs])
+        if any(r["kind"] == "same_node" for r in done):
+            flat = None
     counters["seconds"] = round(time.time() - began, 2)
     return ChaseResult(True, fixes, None, repair(g, state), designated, supersteps, state, log, counters)
 

@@ -21,6 +21,7 @@ from verigraph.plans.matching import Facts
 FIXES = "kind string, n1 string, a1 string, n2 string, a2 string, value string, rule string, round int"
 #: Below so many pairs classes are found on the driver; beyond, by rounds of joins.
 SMALL = 20_000
+KINDS = frozenset(("same_node", "same_term", "const", "diff_node", "diff_term", "diff_const"))
 SEP = "\u0001"
 
 
@@ -61,9 +62,12 @@ class Closure:
     neq_terms: DataFrame  # cls, cls2
     neq_consts: DataFrame  # cls, value
     linked: DataFrame  # nid (rep), attr: terms equated with another term
+    kinds: frozenset[str] = KINDS  # kinds of fixes there are; what cannot be is not planned
 
     def rep(self, df: DataFrame, *cols: str) -> DataFrame:
         """df with node columns replaced by their representatives."""
+        if "same_node" not in self.kinds:
+            return df
         for c in cols:
             side = self.node_rep.select(F.col("node").alias(c), F.col("rep").alias("_r"))
             df = df.join(side, c, "left").withColumn(c, F.coalesce("_r", c)).drop("_r")
@@ -89,26 +93,37 @@ class Closure:
 
     def conflicts(self, g: PropertyGraph) -> DataFrame:
         """(kind, cls, evidence): labels differ in a node class; two constants in a term class; equal and unequal."""
-        labels = self.node_rep.join(g.nodes.withColumnRenamed("nid", "node"), "node").groupBy("rep").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo <> hi")
-        a = labels.select(F.lit("label").alias("kind"), F.col("rep").alias("cls"), F.array("lo", "hi").alias("evidence"))
-        b = self.cls_value.filter("value <> other").select(F.lit("value").alias("kind"), "cls", F.array("value", "other").alias("evidence"))
-        c = self.neq_nodes.filter("a = b").select(F.lit("eq_neq").alias("kind"), F.col("a").alias("cls"), F.array("a", "b").alias("evidence"))
-        t = self.neq_terms.join(self.cls_value.select("cls", "value"), "cls", "left").join(self.cls_value.select(F.col("cls").alias("cls2"), F.col("value").alias("v2")), "cls2", "left")
-        d = t.filter("cls = cls2 or value = v2").select(F.lit("eq_neq").alias("kind"), "cls", F.array("cls", "cls2").alias("evidence"))
-        e = self.neq_consts.join(self.cls_value.select("cls", F.col("value").alias("v2")), "cls").filter("value = v2").select(F.lit("eq_neq").alias("kind"), "cls", F.array("value", "v2").alias("evidence"))
-        return functools.reduce(DataFrame.unionByName, (a, b, c, d, e))
+        row = lambda df, kind, cls, *ev: df.select(F.lit(kind).alias("kind"), F.col(cls).alias("cls"), F.array(*ev).alias("evidence"))
+        value, out = self.cls_value.select("cls", F.col("value").alias("v")), []
+        if "same_node" in self.kinds:
+            labels = self.node_rep.join(g.nodes.withColumnRenamed("nid", "node"), "node").groupBy("rep").agg(F.min("label").alias("lo"), F.max("label").alias("hi"))
+            out.append(row(labels.filter("lo <> hi"), "label", "rep", "lo", "hi"))
+        if "const" in self.kinds:
+            out.append(row(self.cls_value.filter("value <> other"), "value", "cls", "value", "other"))
+        if "diff_node" in self.kinds:
+            out.append(row(self.neq_nodes.filter("a = b"), "eq_neq", "a", "a", "b"))
+        if "diff_term" in self.kinds:
+            both = self.neq_terms.join(value, "cls", "left").join(value.toDF("cls2", "v2"), "cls2", "left")
+            out.append(row(both.filter("cls = cls2 or v = v2"), "eq_neq", "cls", "cls", "cls2"))
+        if "diff_const" in self.kinds:
+            out.append(row(self.neq_consts.join(value, "cls").filter("value = v"), "eq_neq", "cls", "value", "v"))
+        if not out:
+            return row(self.cls_value.limit(0), "value", "cls", "value", "other")
+        return functools.reduce(DataFrame.unionByName, out)
 
 
 def close(fixes: DataFrame, small: int = SMALL) -> Closure:
     kind = lambda *k: fixes.filter(F.col("kind").isin(*k))
     one = fixes.select("kind").distinct().collect()  # six kinds at most
-    kinds = {r["kind"] for r in one}
-    reps = components(kind("same_node").select(F.col("n1").alias("a"), F.col("n2").alias("b")), small).select("node", "rep")
-    bare = Closure(reps, *[None] * 6)
+    kinds = frozenset(r["kind"] for r in one)
+    spark = fixes.sparkSession
+    classes = lambda k, pairs: components(pairs, small).select("node", "rep") if k in kinds else spark.createDataFrame([], "node string, rep string")
+    reps = classes("same_node", kind("same_node").select(F.col("n1").alias("a"), F.col("n2").alias("b")))
+    bare = Closure(reps, *[None] * 6, kinds)
     terms = bare.rep(fixes.filter(F.col("a1").isNotNull()), "n1", "n2")
     term = lambda n, a: F.concat(F.col(n), F.lit(SEP), F.col(a))
     pairs = terms.filter("kind = 'same_term'").select(term("n1", "a1").alias("a"), term("n2", "a2").alias("b"))
-    cls = components(pairs, small)
+    cls = classes("same_term", pairs)
     first = terms.select(F.col("n1").alias("nid"), F.col("a1").alias("attr"))
     second = terms.filter("a2 is not null").select(F.col("n2").alias("nid"), F.col("a2").alias("attr"))
     touched = first.unionByName(second).distinct().withColumn("node", term("nid", "attr"))
@@ -122,7 +137,7 @@ def close(fixes: DataFrame, small: int = SMALL) -> Closure:
     linked = cls.select(F.split("node", SEP)[0].alias("nid"), F.split("node", SEP)[1].alias("attr"))
     none = lambda df: df.sparkSession.createDataFrame([], df.schema)
     dn, dt, dc = (cut(df, "neq") if k in kinds else none(df) for df, k in ((dn, "diff_node"), (dt, "diff_term"), (dc, "diff_const")))
-    return Closure(reps, term_cls, value, dn, dt, dc, linked)
+    return Closure(reps, term_cls, value, dn, dt, dc, linked, kinds)
 
 
 def contract(g: PropertyGraph, c: Closure) -> PropertyGraph:

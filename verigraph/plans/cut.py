@@ -5,6 +5,7 @@ from __future__ import annotations
 import atexit
 import shutil
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -23,11 +24,14 @@ def shared_root(spark: SparkSession) -> str:
 
 
 def cut(df: DataFrame, label: str = "cut") -> DataFrame:
-    """df checkpointed in shared storage: later plans start from its files."""
-    sc = df.sparkSession.sparkContext
-    if not sc._jsc.sc().getCheckpointDir().isDefined():
-        sc.setCheckpointDir(f"{shared_root(df.sparkSession)}/verigraph")
-    return df.checkpoint()
+    """df written to shared storage and read back: later plans start from its files.
+
+    A checkpointed frame would carry the constraints of its plan along, and these double with
+    every superstep; files carry none, are read by column, and have true sizes.
+    """
+    path = f"{shared_root(df.sparkSession)}/verigraph/{label}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 @atexit.register

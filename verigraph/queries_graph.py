@@ -219,7 +219,8 @@ def fix_online_focus(s, d):
     return out.fixes.filter("round > 0").select("kind", "n1", "a1", "n2", "a2", "value", "rule", "round")
 
 
-@query("fix_dialogue_chain")
+@query("fix_dialogue_chain", f"""WITH RECURSIVE {tw.graph_ctes('dialogue')}, told AS (SELECT nid, value FROM attrs WHERE attr = 'role' AND regexp_matches(nid, ':0$')
+ UNION SELECT e.dst, CASE told.value WHEN 'user' THEN 'assistant' ELSE 'user' END FROM told JOIN edges e ON e.src = told.nid AND e.elabel = 'next' WHERE told.value IN ('user', 'assistant', 'system')) SELECT nid, 'role' AS attr, value FROM told""")
 def fix_dialogue_chain(s, d):
     """First roles known: the rest of each conversation follows turn by turn."""
     g = graphs.dialogue(s, d)
