@@ -177,3 +177,17 @@ def sql_violations_view(s, d):
     return s.sql("SELECT count(*) AS n FROM {v} WHERE rule = 'P01'", v=violations(graphs.web(s, d), pick("P01")))
 
 
+@query("exp_split_balance")
+def exp_split_balance(s, d):
+    """Load of workers by the way pairs of facts are dealt to them."""
+    from verigraph import experiments
+
+    return experiments.table(s, d, "split")
+
+
+@query("exp_noise_recall")
+def exp_noise_recall(s, d):
+    """Recall of wrong cells at one rate: certain fixes against the trusting repairer."""
+    from verigraph import experiments
+
+    return experiments.table(s, d, "noise", (0.02,))
