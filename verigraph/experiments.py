@@ -117,7 +117,7 @@ def focus_sweep(s: SparkSession, d: str, sizes: tuple[int, ...] = (2, 6)) -> Ite
 
 def split_sweep(s: SparkSession, d: str, workers: tuple[int, ...] = (4, 12, 20)) -> Iterator[tuple]:
     """The largest over the mean load of workers: pairs of facts dealt by number, by hash, or placed with their first fact."""
-    sizes = {x: s.read.parquet(f"{d}/customer.parquet").filter((F.col("c_mktsegment") == x) & (F.col("c_custkey") < 600)).count() for x in ("BUILDING", "MACHINERY")}
+    sizes = {x: s.read.parquet(f"{d}/customer.parquet").filter(F.col("c_mktsegment") == x).count() for x in ("BUILDING", "MACHINERY")}
     a, b = sizes.values()
     pairs = s.range(a * b).select(F.expr(f"id div {b}").alias("i"), F.expr(f"id % {b}").alias("j"), "id")
     for p in workers:

@@ -51,8 +51,8 @@ for _g in ("commerce", "activity", "corpus", "web", "dialogue"):
 for _name, _rule in {"match_edge": "C01", "match_shared_context": "C12", "match_cycle": "C05", "match_triangle": "C11", "match_wildcard_node": "C17", "match_wildcard_edge": "C18", "match_path": "C08"}.items():
     _r = RULES[_rule]
     query(_name, f"WITH {tw.graph_ctes('commerce')} {tw.matches_sql(_r)}")(lambda s, d, r=_r: match(graphs.commerce(s, d), r))
-query("match_isolated_pair", f"WITH {tw.graph_ctes('commerce')} SELECT c.nid AS c, d.nid AS d FROM attrs c, attrs d WHERE c.attr = 'segment' AND c.value = 'BUILDING' AND d.attr = 'segment' AND d.value = 'MACHINERY' AND c.nid < 'c:12' AND d.nid < 'c:12' AND c.nid LIKE 'c:%' AND d.nid LIKE 'c:%'")(
-    lambda s, d: match(graphs.commerce(s, d), RULES["C06"], _raw(graphs.commerce(s, d))).filter("c < 'c:12' and d < 'c:12'").select("c", "d")
+query("match_isolated_pair", f"WITH {tw.graph_ctes('commerce')} SELECT c.nid AS c, d.nid AS d FROM attrs c JOIN nodes n ON n.nid = c.nid AND n.label = 'customer', attrs d JOIN nodes m ON m.nid = d.nid AND m.label = 'customer' WHERE c.attr = 'segment' AND c.value = 'BUILDING' AND d.attr = 'segment' AND d.value = 'MACHINERY'")(
+    lambda s, d: match(graphs.commerce(s, d), RULES["C06"], _raw(graphs.commerce(s, d))).select("c", "d")
 )
 
 
@@ -114,14 +114,10 @@ def _fix_rows(s: SparkSession, rows: DataFrame) -> DataFrame:
     return rows.select(*[(F.col(c) if c in rows.columns else F.lit(None)).cast("int" if c == "round" else "string").alias(c) for c in cols])
 
 
-_PAIRS = "SELECT 'e:' || event_id AS a, 'e:' || nx AS b FROM (SELECT event_id, user_id, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS nx FROM events WHERE user_id < 20) WHERE nx IS NOT NULL"
-
-
-@query("closure_nodes", f"WITH RECURSIVE p AS ({_PAIRS}), e AS (SELECT a AS x, b AS y FROM p UNION SELECT b, a FROM p), r AS (SELECT x, x AS y FROM e UNION SELECT r.x, e.y FROM r JOIN e ON r.y = e.x) SELECT x AS node, min(y) AS rep FROM r GROUP BY x")
+@query("closure_nodes", "SELECT 'e:' || event_id AS node, min('e:' || event_id) OVER (PARTITION BY user_id) AS rep FROM events WHERE user_id IN (SELECT user_id FROM events GROUP BY user_id HAVING count(*) > 1)")
 def closure_nodes(s, d):
-    g = graphs.activity(s, d)
-    users = s.read.parquet(f"{d}/events.parquet").filter("user_id < 20").select(F.concat(F.lit("e:"), "event_id").alias("src"))
-    pairs = g.edges.filter("elabel = 'next'").join(users, "src", "left_semi")
+    """Events in a row are one class: the whole chain of a user."""
+    pairs = graphs.activity(s, d).edges.filter("elabel = 'next'")
     return close(_fix_rows(s, pairs.select(F.lit("same_node").alias("kind"), F.col("src").alias("n1"), F.col("dst").alias("n2")))).node_rep
 
 
@@ -282,13 +278,13 @@ query("coverage_violations", "SELECT CAST(0 AS BIGINT) AS n")(lambda s, d: cover
 query("certain_fix_flag", "SELECT true AS certain")(lambda s, d: s.createDataFrame([(is_certain(graphs.commerce(s, d), pick("C14"), _truth(graphs.commerce(s, d), ("name",)), None, ("same_term", "c:1", "nation_name", graphs.commerce(s, d).edges.filter("src = 'c:1' and elabel = 'in'").first()["dst"], "name", None)),)], "certain boolean"))
 
 # placement
-_TEN = "SELECT nid, row_number() OVER (ORDER BY nid) - 1 AS i FROM (SELECT 'c:' || c_custkey AS nid FROM customer WHERE c_mktsegment = '{}' AND c_custkey < 60)"
+_TEN = "SELECT nid, row_number() OVER (ORDER BY nid) - 1 AS i FROM (SELECT 'c:' || c_custkey AS nid FROM customer WHERE c_mktsegment = '{}')"
 _SLOTS = f"SELECT a.nid AS f0, b.nid AS f1, CAST((a.i * (SELECT count(*) FROM ({_TEN.format('MACHINERY')})) + b.i) % 5 AS INTEGER) AS worker FROM ({_TEN.format('BUILDING')}) a, ({_TEN.format('MACHINERY')}) b"
 
 
 @query("balanced_slots", _SLOTS)
 def balanced_slots(s, d):
-    c = s.read.parquet(f"{d}/customer.parquet").filter("c_custkey < 60").withColumn("nid", F.concat(F.lit("c:"), "c_custkey"))
+    c = s.read.parquet(f"{d}/customer.parquet").withColumn("nid", F.concat(F.lit("c:"), "c_custkey"))
     return placement.balanced_combinations([c.filter(F.col("c_mktsegment") == x).select("nid") for x in ("BUILDING", "MACHINERY")], 5).select("f0", "f1", "worker")
 
 

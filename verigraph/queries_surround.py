@@ -7,9 +7,11 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from verigraph import sql_twins as tw
 from verigraph.plans.cut import shared_root
-from verigraph.sources import graphs
+from verigraph.sources import graphs, synth
 
+DIRTY = tw.graph_ctes("commerce", tw.noise_ctes(0.02, 42, synth.COPIES))
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
 
@@ -63,9 +65,15 @@ query("filter_has_attr", "SELECT d.doc_id FROM documents d WHERE EXISTS (SELECT
 # joins
 query("join_pattern_edge", "SELECT l_orderkey, l_linenumber, o_orderstatus FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_quantity > 45")(lambda s, d: t(s, d, "lineitem").filter("l_quantity > 45").join(t(s, d, "orders"), F.col("l_orderkey") == F.col("o_orderkey")).select("l_orderkey", "l_linenumber", "o_orderstatus"))
 query("join_left_missing", "SELECT d.doc_id, l.quality FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id")(lambda s, d: t(s, d, "documents").select("doc_id").join(t(s, d, "labels").select("doc_id", "quality"), "doc_id", "left"))
-query("join_full_before_after", "SELECT coalesce(a.k, b.k) AS k, a.v AS before, b.v AS after FROM (SELECT c_custkey AS k, c_mktsegment AS v FROM customer WHERE c_custkey % 3 <> 0) a FULL JOIN (SELECT c_custkey AS k, c_mktsegment AS v FROM customer WHERE c_custkey % 2 = 0) b ON a.k = b.k WHERE a.v IS DISTINCT FROM b.v")(
-    lambda s, d: t(s, d, "customer").filter("c_custkey % 3 <> 0").select(F.col("c_custkey").alias("k"), F.col("c_mktsegment").alias("before")).join(t(s, d, "customer").filter("c_custkey % 2 = 0").select(F.col("c_custkey").alias("k"), F.col("c_mktsegment").alias("after")), "k", "full_outer").filter(~F.col("before").eqNullSafe(F.col("after")))
-)
+@query("join_full_before_after", f"WITH {DIRTY} SELECT nid, attr, old AS before, new AS after FROM error_log")
+def join_full_before_after(s, d):
+    """Cells that differ between the clean and the noisy graph, absent ones included."""
+    clean = graphs.commerce(s, d)
+    noisy, _ = synth.inject_values(clean, 0.02)
+    both = clean.attrs.withColumnRenamed("value", "before").join(noisy.attrs.withColumnRenamed("value", "after"), ["nid", "attr"], "full_outer")
+    return both.filter(~F.col("before").eqNullSafe(F.col("after"))).select("nid", "attr", "before", "after")
+
+
 query("join_theta_neq", "SELECT a.s_suppkey AS a, b.s_suppkey AS b FROM supplier a JOIN supplier b ON a.s_nationkey = b.s_nationkey AND a.s_name <> b.s_name AND a.s_suppkey < b.s_suppkey")(
     lambda s, d: t(s, d, "supplier").alias("x").join(t(s, d, "supplier").alias("y"), (F.col("x.s_nationkey") == F.col("y.s_nationkey")) & (F.col("x.s_name") != F.col("y.s_name")) & (F.col("x.s_suppkey") < F.col("y.s_suppkey"))).select(F.col("x.s_suppkey").alias("a"), F.col("y.s_suppkey").alias("b"))
 )
@@ -88,10 +96,10 @@ def join_interval_events(s, d):
     return a.join(b, ["user_id", "bin"]).filter("a <> b and us_b - us_a between 0 and 3600000000").select("a", "b")
 
 
-@query("join_asof_truth", "SELECT e.event_id, (SELECT max(o_orderkey) FROM orders o WHERE o.o_custkey = e.user_id AND o.o_orderdate = (SELECT max(p.o_orderdate) FROM orders p WHERE p.o_custkey = e.user_id AND p.o_orderdate <= e.ts)) AS last_order FROM events e WHERE e.user_id < 30")
+@query("join_asof_truth", "SELECT e.event_id, o.k AS last_order FROM events e ASOF LEFT JOIN (SELECT o_custkey, o_orderdate, max(o_orderkey) AS k FROM orders GROUP BY ALL) o ON o.o_custkey = e.user_id AND e.ts >= o.o_orderdate")
 def join_asof_truth(s, d):
     """The last order before each event: union, then the last value seen."""
-    e = t(s, d, "events").filter("user_id < 30").select("user_id", F.col("ts"), "event_id", F.lit(None).cast("long").alias("o"), F.lit(1).alias("side"))
+    e = t(s, d, "events").select("user_id", F.col("ts"), "event_id", F.lit(None).cast("long").alias("o"), F.lit(1).alias("side"))
     o = t(s, d, "orders").select(F.col("o_custkey").alias("user_id"), F.col("o_orderdate").alias("ts"), F.lit(None).cast("long").alias("event_id"), F.col("o_orderkey").alias("o"), F.lit(0).alias("side"))
     w = Window.partitionBy("user_id").orderBy("ts", "side", "o").rowsBetween(Window.unboundedPreceding, 0)
     return e.unionByName(o.select(e.columns)).withColumn("last_order", F.last("o", ignorenulls=True).over(w)).filter("side = 1").select("event_id", "last_order")
