@@ -8,8 +8,13 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from verigraph import sql_twins as tw
+from verigraph.operators.chase import OnlineSession, truth_fixes
+from verigraph.operators.closure import FIXES
 from verigraph.plans.cut import shared_root
-from verigraph.sources import graphs, synth
+from verigraph.plans.matching import label_filter
+from verigraph.rules import pick
+from verigraph.sources import generated, graphs, synth
+from verigraph.streaming import streams
 
 DIRTY = tw.graph_ctes("commerce", tw.noise_ctes(0.02, 42, synth.COPIES))
 QUERIES: dict = {}
@@ -62,6 +67,34 @@ query("filter_in_like_between", "SELECT p_partkey FROM part WHERE p_size BETWEEN
 query("filter_missing_attr", "SELECT d.doc_id FROM documents d WHERE NOT EXISTS (SELECT 1 FROM labels l WHERE l.doc_id = d.doc_id)")(lambda s, d: t(s, d, "documents").select("doc_id").join(t(s, d, "labels"), "doc_id", "left_anti"))
 query("filter_has_attr", "SELECT d.doc_id FROM documents d WHERE EXISTS (SELECT 1 FROM labels l WHERE l.doc_id = d.doc_id)")(lambda s, d: t(s, d, "documents").select("doc_id").join(t(s, d, "labels"), "doc_id", "left_semi"))
 
+# graph scans, filters and frontier joins
+@query("scan_pruned_attrs", f"SELECT nid, value FROM ({tw.ATTRS['commerce']}) WHERE attr = 'cust_segment'")
+def scan_pruned_attrs(s, d):
+    """One attribute of a graph stored by attribute: the scan opens its folder alone."""
+    path = _there(s, "eav")
+    graphs.commerce(s, d).attrs.write.partitionBy("attr").parquet(path)
+    return s.read.schema("nid string, value string, attr string").parquet(path).filter("attr = 'cust_segment'").select("nid", "value")
+
+
+_DRAW = lambda k, x: f"('0x' || substr(md5({x} || '|1'), 1, 8))::BIGINT % {k}"
+
+
+@query("synthetic_source", f"SELECT 'g:' || i AS nid, 'L' || ({_DRAW(100, "i || '|label'")}) AS label, 'A' || (({_DRAW(100, "i || '|attr'")} + j) % 100) AS attr, CAST({_DRAW(200, "i || '|' || j")} AS VARCHAR) AS value FROM range(2000) a(i), range(5) b(j)")
+def synthetic_source(s, d):
+    generated.register(s)
+    return s.read.format("generated_graph").option("nodes", 2000).load()
+
+
+query("filter_label", f"SELECT nid, label FROM ({tw.NODES['commerce']}) WHERE label = 'order'")(lambda s, d: graphs.commerce(s, d).nodes.filter("label = 'order'"))
+query("filter_wildcard", f"SELECT nid, label FROM ({tw.NODES['web']})")(lambda s, d: label_filter(graphs.web(s, d).nodes, "label", "_"))
+_FRONTIER = "SELECT 'r:' || r_regionkey AS nid FROM region"
+_frontier = lambda s, d: t(s, d, "region").select(F.concat(F.lit("r:"), "r_regionkey").alias("dst"))
+query("join_broadcast_frontier", f"SELECT src, elabel, dst FROM ({tw.EDGES['commerce']}) JOIN ({_FRONTIER}) ON dst = nid")(lambda s, d: graphs.commerce(s, d).edges.join(F.broadcast(_frontier(s, d)), "dst").select("src", "elabel", "dst"))
+_NOTED = "SELECT nid FROM error_log"
+query("join_semi_frontier", f"WITH {DIRTY} SELECT src, elabel, dst FROM edges WHERE src IN ({_NOTED})")(lambda s, d: (lambda c: c.edges.join(synth.inject_values(c, 0.02)[1].select(F.col("nid").alias("src")), "src", "left_semi").select("src", "elabel", "dst"))(graphs.commerce(s, d)))
+query("join_anti_known", f"WITH {DIRTY} SELECT nid, attr, value FROM attrs WHERE (nid, attr, value) NOT IN (SELECT nid, attr, value FROM clean_attrs)")(lambda s, d: (lambda c: synth.inject_values(c, 0.02)[0].attrs.join(c.attrs, ["nid", "attr", "value"], "left_anti"))(graphs.commerce(s, d)))
+query("join_cross_isolated", "SELECT r_name, n_name FROM region, nation")(lambda s, d: t(s, d, "region").select("r_name").crossJoin(t(s, d, "nation").select("n_name")))
+
 # joins
 query("join_pattern_edge", "SELECT l_orderkey, l_linenumber, o_orderstatus FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_quantity > 45")(lambda s, d: t(s, d, "lineitem").filter("l_quantity > 45").join(t(s, d, "orders"), F.col("l_orderkey") == F.col("o_orderkey")).select("l_orderkey", "l_linenumber", "o_orderstatus"))
 query("join_left_missing", "SELECT d.doc_id, l.quality FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id")(lambda s, d: t(s, d, "documents").select("doc_id").join(t(s, d, "labels").select("doc_id", "quality"), "doc_id", "left"))
@@ -160,6 +193,140 @@ query("map_match_bindings", "SELECT l_orderkey, l_linenumber, 'p:' || l_partkey
 query("json_props", "SELECT event_id, json_extract_string(props, '$.k') AS k FROM events")(lambda s, d: t(s, d, "events").select("event_id", F.get_json_object("props", "$.k").alias("k")))
 query("case_coalesce", "SELECT d.doc_id, CASE WHEN l.quality = 1 THEN 'good' ELSE coalesce(CAST(l.quality AS VARCHAR), 'none') END AS q FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id")(lambda s, d: t(s, d, "documents").select("doc_id").join(t(s, d, "labels"), "doc_id", "left").select("doc_id", F.when(F.col("quality") == 1, "good").otherwise(F.coalesce(F.col("quality").cast("string"), F.lit("none"))).alias("q")))
 
+query("str_html_lang", "SELECT page_id, regexp_extract(html, '<html lang=\"([a-z]+)\"', 1) AS lang FROM pages")(lambda s, d: t(s, d, "pages").select("page_id", F.regexp_extract("html", '<html lang="([a-z]+)"', 1).alias("lang")))
+query("str_title", "SELECT page_id, trim(regexp_extract(html, '(?s)<title>(.*?)</title>', 1)) AS title FROM pages")(lambda s, d: t(s, d, "pages").select("page_id", F.trim(F.regexp_extract("html", "(?s)<title>(.*?)</title>", 1)).alias("title")))
+query("str_normalise", "SELECT doc_id, md5(trim(regexp_replace(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^a-z0-9]+', ' ', 'g'))) AS f FROM documents")(
+    lambda s, d: t(s, d, "documents").select("doc_id", F.md5(F.trim(F.regexp_replace(F.translate("text", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"), "[^a-z0-9]+", " "))).alias("f"))
+)
+_GRAMS_SQL = "list_distinct(list_transform(range(1, greatest(len(w) - 6, 1)), lambda i: array_to_string(w[i:i+7], ' ')))"
+
+
+def _grams(df: DataFrame, n: int = 8) -> DataFrame:
+    """Distinct word n-grams of whole texts; a text with fewer words has none."""
+    w = df.withColumn("w", F.split("text", " "))
+    starts = F.when(F.size("w") >= n, F.sequence(F.lit(1), F.size("w") - (n - 1))).otherwise(F.array().cast("array<int>"))
+    return w.withColumn("grams", F.array_distinct(F.transform(starts, lambda i: F.array_join(F.slice("w", i, n), " ")))).drop("w", "text")
+
+
+@query("arr_shingles_jaccard", f"""WITH p AS (SELECT *, lag(text) OVER (PARTITION BY conv_id ORDER BY turn) AS before FROM conversations), q AS (SELECT conv_id, turn, string_split(coalesce(text, ''), ' ') AS w, string_split(coalesce(before, ''), ' ') AS v FROM p WHERE turn > 0),
+ g AS (SELECT conv_id, turn, {_GRAMS_SQL} AS a, {_GRAMS_SQL.replace('len(w)', 'len(v)').replace('w[', 'v[')} AS b FROM q) SELECT conv_id, turn, len(list_intersect(a, b)) AS shared, len(list_distinct(list_concat(a, b))) AS total FROM g""")
+def arr_shingles_jaccard(s, d):
+    """Word 8-grams that a turn shares with the one before it, and how many the two have."""
+    c = t(s, d, "conversations")
+    w = Window.partitionBy("conv_id").orderBy("turn")
+    pairs = c.select("conv_id", "turn", F.coalesce("text", F.lit("")).alias("text"), F.coalesce(F.lag("text").over(w), F.lit("")).alias("before")).filter("turn > 0")
+    a = _grams(pairs).withColumnsRenamed({"grams": "a", "before": "text"})
+    both = _grams(a)
+    return both.select("conv_id", "turn", F.size(F.array_intersect("a", "grams")).cast("long").alias("shared"), F.size(F.array_union("a", "grams")).cast("long").alias("total"))
+
+
+@query("json_fix_export", f"WITH {DIRTY} SELECT nid, attr, old AS value FROM error_log")
+def json_fix_export(s, d):
+    """Corrections as JSON lines in a text file, read back by their schema."""
+    path = _there(s, "fixes")
+    synth.inject_values(graphs.commerce(s, d), 0.02)[1].select(F.to_json(F.struct("nid", "attr", F.col("old").alias("value"))).alias("value")).write.text(path)
+    return s.read.schema("value string").text(path).select(F.from_json("value", "nid string, attr string, value string").alias("f")).select("f.*")
+
+
+# functions in Python, where Python has the logic; all but the scalar one by Arrow batches
+@query("udf_scalar", "SELECT n_nationkey, len(list_intersect(list_distinct(list_transform(range(1, greatest(length(n_name), 2)), lambda i: substr(n_name, i, 2))), list_distinct(list_transform(range(1, greatest(length(r_name), 2)), lambda i: substr(r_name, i, 2))))) AS shared FROM nation JOIN region ON n_regionkey = r_regionkey")
+def udf_scalar(s, d):
+    """Letter pairs that the names of a nation and of its region share."""
+    two = lambda x: {x[i : i + 2] for i in range(max(len(x) - 1, 1))}
+    shared = F.udf(lambda a, b: None if a is None or b is None else len(two(a) & two(b)), "long")
+    joined = t(s, d, "nation").join(t(s, d, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
+    return joined.select("n_nationkey", shared("n_name", "r_name").alias("shared"))
+
+
+@query("udf_pandas", "SELECT vec_id, CAST(list_sum(list_transform(embedding, lambda x: CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT) * CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT))) AS BIGINT) AS norm FROM embeddings")
+def udf_pandas(s, d):
+    """Squared integer length of every vector, by Arrow batches."""
+    import numpy as np
+    import pandas as pd
+
+    def norms(v: pd.Series) -> pd.Series:
+        one = lambda x: None if x is None or not np.isfinite(x).all() else int((np.floor(256 * np.asarray(x, float)).astype("int64") ** 2).sum())
+        return pd.Series([one(x) for x in v], index=v.index, dtype="Int64")
+
+    norms.__annotations__ = {"v": pd.Series, "return": pd.Series}
+    return t(s, d, "embeddings").select("vec_id", F.pandas_udf(norms, "long")("embedding").alias("norm"))
+
+
+@query("udaf_vote", SQL["agg_mode_vote"])
+def udaf_vote(s, d):
+    """The vote as a grouped pandas function over counts, so a group is as large as its number of values."""
+    import pandas as pd
+
+    def winner(value: pd.Series, n: pd.Series) -> str:
+        return max(zip(-n, value, strict=True), key=lambda x: (-x[0], [-ord(c) for c in x[1]]))[1]
+
+    winner.__annotations__ = {"value": pd.Series, "n": pd.Series, "return": str}
+    counts = t(s, d, "orders").groupBy("o_custkey", "o_orderstatus").agg(F.count("*").alias("n"))
+    return counts.groupBy("o_custkey").agg(F.pandas_udf(winner, "string")("o_orderstatus", "n").alias("vote"))
+
+
+@query("udtf_slots", "SELECT r_regionkey AS i, j, CAST((r_regionkey * 25 + j) % 5 AS INTEGER) AS worker FROM region, range(25) b(j)")
+def udtf_slots(s, d):
+    """Combinations of a region and 25 indices, numbered and dealt to five workers by a table function."""
+
+    @F.udtf(returnType="j: bigint, worker: int")
+    class Slots:
+        def eval(self, i: int, size: int, workers: int):
+            for j in range(size):
+                yield j, (i * size + j) % workers
+
+    s.udtf.register("verigraph_slots", Slots)
+    return s.sql("SELECT r_regionkey AS i, j, worker FROM {r}, LATERAL verigraph_slots(r_regionkey, 25, 5)", r=t(s, d, "region"))
+
+
+# streams over the files of a table, run to the end of what is there
+_nid = "concat('c:', user_id) as nid"
+
+
+def _stream(s: SparkSession, d: str, *cols: str) -> DataFrame:
+    """Events as a file stream in order of time."""
+    path = _there(s, "events")
+    e = t(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp")).selectExpr(*cols)
+    e.repartitionByRange(8, "ts").sortWithinPartitions("ts").write.parquet(path)
+    return s.readStream.schema(e.schema).parquet(path)
+
+
+query("stream_truth_dedup", "SELECT DISTINCT 'c:' || user_id AS nid, 'type' AS attr, event_type AS value FROM events")(
+    lambda s, d: streams.drain(streams.truth_log(_stream(s, d, _nid, "'type' as attr", "event_type as value", "ts"), "60 days"), _there(s, "truth")).select("nid", "attr", "value")
+)
+query("stream_join_static", "SELECT 'c:' || user_id AS nid, 'customer' AS label, count(*) AS n FROM events WHERE user_id IN (SELECT c_custkey FROM customer) GROUP BY ALL")(
+    lambda s, d: streams.drain(streams.with_nodes(_stream(s, d, _nid, "ts"), graphs.commerce(s, d).nodes), _there(s, "static")).groupBy("nid", "label").agg(F.count("*").alias("n"))
+)
+
+
+@query("stream_join_interval", "SELECT 'c:' || e.user_id AS nid, count(*) AS n FROM events e JOIN events p ON e.user_id = p.user_id AND p.event_type = 'signup' AND e.event_type = 'error' AND p.ts BETWEEN e.ts - INTERVAL 1 HOUR AND e.ts GROUP BY ALL")
+def stream_join_interval(s, d):
+    """Errors and the sign-ups of their user in the hour before."""
+    e = _stream(s, d, _nid, "ts", "event_type")
+    told = _stream(s, d, _nid, "event_type", "ts").filter("event_type = 'signup'").select("nid", F.lit("type").alias("attr"), F.col("event_type").alias("value"), "ts")
+    return streams.drain(streams.with_truth(e.filter("event_type = 'error'").select("nid", "ts"), told), _there(s, "interval")).groupBy("nid").agg(F.count("*").alias("n"))
+
+
+@query("stream_stateful_pending")
+def stream_stateful_pending(s, d):
+    """Errors wait for a purchase of their user, a day at most."""
+    e = _stream(s, d, _nid, "ts", "event_type").filter("event_type in ('error', 'purchase')")
+    kind = F.when(F.col("event_type") == "error", "open").otherwise("close").alias("kind")
+    return streams.drain(streams.pending_violations(e.select("nid", kind, "ts")), _there(s, "pending"))
+
+
+@query("stream_changed_nodes")
+def stream_changed_nodes(s, d):
+    """Orders whose copied customer name is wrong arrive as changed nodes; each batch is cleaned online."""
+    clean = graphs.commerce(s, d)
+    noisy, log = synth.inject_values(clean, 0.02)
+    into, out = _there(s, "changed"), _there(s, "cleaned")
+    log.filter("attr = 'cust_name'").select("nid", F.lit("2024-01-01").cast("timestamp").alias("ts")).write.parquet(into)
+    session = OnlineSession(noisy, pick("C03"), truth_fixes(clean.attrs.filter("attr = 'name'")))
+    streams.clean_changed(streams.file_stream(s, into, streams.CHANGED, 100), session, f"{out}/rows", f"{out}/state").awaitTermination()
+    return s.read.schema(FIXES).parquet(f"{out}/rows").select("kind", "n1", "a1", "n2", "a2", "rule")
+
+
 # batch twins of the stream windows, and SQL
 query("stream_windows_tumbling", "SELECT user_id, CAST(epoch(date_trunc('day', ts)) AS BIGINT) AS start, count(*) AS n FROM events GROUP BY ALL")(lambda s, d: _windows(s, d, "tumbling"))
 
@@ -173,8 +340,9 @@ def _windows(s, d, how):
     return out.select("user_id", F.expr(f"cast(unix_micros(to_timestamp(concat(date_format({key}.start, 'yyyy-MM-dd HH:mm:ss'), '+00:00'), 'yyyy-MM-dd HH:mm:ssXXX')) div 1000000 as bigint)").alias("start"), "n")
 
 
-query("stream_windows_sliding")(lambda s, d: _windows(s, d, "sliding"))
-query("stream_windows_session")(lambda s, d: _windows(s, d, "sessions"))
+query("stream_windows_sliding", "SELECT user_id, CAST(floor(epoch(ts) / 43200) AS BIGINT) * 43200 - k * 43200 AS start, count(*) AS n FROM events, range(2) b(k) GROUP BY ALL")(lambda s, d: _windows(s, d, "sliding"))
+_GAPS = "SELECT user_id, ts, CASE WHEN epoch_us(ts) - epoch_us(lag(ts) OVER w) <= 3600000000 THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)"
+query("stream_windows_session", f"SELECT user_id, CAST(floor(epoch(min(ts))) AS BIGINT) AS start, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM ({_GAPS})) GROUP BY user_id, k")(lambda s, d: _windows(s, d, "sessions"))
 
 
 @query("sql_violations_view", "SELECT count(*) AS n FROM pages WHERE regexp_extract(html, '<html lang=\"([a-z]+)\"', 1) <> regexp_extract(url, '^https?://[^/]+/([a-z]+)/', 1)")
