@@ -136,7 +136,41 @@ def size_sweep(s: SparkSession, d: str, factors: tuple[float, ...] = (0.2, 0.6,
         yield from _values("size", "share of nodes", x, clean, noisy, log, VALUES[:4], clean.attrs.filter(F.col("attr").isin(*SEEN)), ())
 
 
-SWEEPS = {"rules": rules_sweep, "truth": truth_sweep, "noise": noise_sweep, "duplicates": duplicates_sweep, "focus": focus_sweep, "split": split_sweep, "size": size_sweep}
+#: Patterns grown along the commerce graph: of each line, its order, customer, nation, region, supplier, part, brand and name card.
+GROWN = ("(l)-[of_order]->(o:order)", "(o)-[placed_by]->(c:customer)", "(c)-[in]->(n:nation)", "(n)-[part_of]->(r:region)", "(l)-[from]->(s:supplier)", "(s)-[named]->(k:namecard)", "(l)-[of_part]->(p:part)", "(p)-[of_brand]->(b:brand)")
+
+
+def pattern_sweep(s: SparkSession, d: str, sizes: tuple[int, ...] = (5, 7, 9), literals: tuple[int, ...] = (1, 4)) -> Iterator[tuple]:
+    """Time by the number of pattern nodes and by the number of literals; work is the fixes."""
+    clean = graphs.commerce(s, d)
+    truth = truth_fixes(clean.attrs.filter("attr = 'name'"))
+    wrote = ("l.customer = c.name", "l.nation = n.name", "l.region = r.name", "o.nation = n.name")
+    for parameter, tries in {"pattern nodes": [(n, n, 1) for n in sizes], "literals": [(k, 5, k) for k in literals]}.items():
+        for at, n, k in tries:
+            rule = parse_rule(f"W{n}_{k}: (l:line), " + ", ".join(GROWN[: n - 1]) + " | -> " + ", ".join(wrote[:k]))
+            began = time.time()
+            out = balanced_chase(clean, [rule], truth)
+            yield _judge("pattern", "balanced", parameter, at, None, time.time() - began, out.counters["fixes"])
+
+
+def case_study(s: SparkSession, d: str) -> Iterator[tuple]:
+    """A product graph: parts, suppliers and lines arrive with copies and wrong brands; their nodes are cleaned online, then all offline."""
+    plain = graphs.commerce(s, d)
+    clean, copies = synth.inject_duplicates(plain, 0.02, labels=("part", "supplier"))
+    noisy, log = synth.inject_values(clean, 0.02, copies={"line": ("brand_name",)})
+    rules = pick("C10", "C11", "C12")
+    truth = truth_fixes(clean.attrs.filter(F.col("attr").isin("no", "type", "size", "brand_name") & F.col("nid").startswith("p:")))
+    focus = synth.sample_focus(copies.select(F.col("copy").alias("nid")), 4, 1).unionByName(synth.sample_focus(log, 4, 1))
+    for algorithm, run, of in (("online", lambda: delta_chase(noisy, rules, truth, focus), focus), ("offline", lambda: balanced_chase(noisy, rules, truth), None)):
+        began = time.time()
+        out = run()
+        took = time.time() - began
+        near = (lambda df, c: df) if of is None else (lambda df, c: df.join(of.withColumnRenamed("nid", c), c, "left_semi"))
+        yield _judge("case study", f"{algorithm}, cells", "round", out.rounds, measures.value_counts(near(measures.changed_cells(noisy, out.repair), "nid"), clean.attrs, near(log, "nid")), took, out.counters["fixes"])
+        yield _judge("case study", f"{algorithm}, copies", "round", out.rounds, measures.entity_counts(out.closure.node_rep, near(copies, "copy")), took, out.counters["fixes"])
+
+
+SWEEPS = {"pattern": pattern_sweep, "case study": case_study, "rules": rules_sweep, "truth": truth_sweep, "noise": noise_sweep, "duplicates": duplicates_sweep, "focus": focus_sweep, "split": split_sweep, "size": size_sweep}
 
 
 def table(s: SparkSession, d: str, name: str, *values) -> DataFrame:
