@@ -167,6 +167,18 @@ def test_html_table(spark):
     assert {r["page_id"]: r["text"] for r in html_extract.extract_main_text(p).collect()} == {1: "a<", 2: "", 3: ""}
 
 
+def test_html_slots(spark):
+    page = lambda i: f'<html><body><div class="top">Our site</div><div><h2>Title {i}</h2><p>Text {i}</p><p>More {i}</p></div><div class="end">All rights</div></body></html>'
+    rows = [(i, "http://h/x", page(i)) for i in range(6)]
+    rows += [(10 + i, "http://a/x", f"<article><h1>T{i}</h1><p>b{i}</p><div>Read on</div></article>") for i in range(6)]
+    rows += [(20 + i, "http://w/x", f'<div class="header"><p>words {i}</p></div><footer>f {i}</footer>') for i in range(6)]
+    rows += [(30, "http://one/x", page(0))]
+    p = spark.createDataFrame(rows, "page_id long, url string, html string")
+    got = {r["page_id"]: r["text"] for r in html_extract.extract_main_text(p).collect()}
+    assert got[2] == "Title 2\nText 2\nMore 2" and got[13] == "T3\nb3" and got[24] == "words 4"
+    assert got[30] == "Our site\nTitle 0\nText 0\nMore 0\nAll rights"  # one page tells no template
+
+
 def test_quality(spark, sf):
     d, l = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
     got = quality.score_quality(d, l)

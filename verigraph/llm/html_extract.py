@@ -3,19 +3,23 @@
 A page becomes a stream of structural tokens: opening tags with their classes, closing tags
 and text slots. Runs of equal groups fold into repeated groups. The distinct folded streams
 of a host are aligned one after another; what only some of them have becomes optional. The
-result is a union-free regular expression over tokens, the host's wrapper. It tells where
-the host keeps its main text, and which slots lie in menus, notices, comments and the like;
-pages are then parsed with it. A page that its host's wrapper does not accept, which only
-happens to pages the wrapper has not seen, is parsed with a wrapper of its own.
+result is a union-free regular expression over tokens, the host's wrapper. Pages are parsed
+with it, so that every text falls into one of its slots, and the texts of a slot are compared
+over the host: a slot of one and the same text, on pages that otherwise differ, is template,
+any other holds data. Marks of elements (article, nav, class words) are hints: a data slot is
+main text if the hints of most of its pages say so, and where they leave a host nothing, all
+its data slots outside nav, footer and such elements are. A slot that too few differing pages
+have shown is decided by hints alone, and so is a text that the wrapper has no place for.
 
 Defined results: a null or empty html has an empty text; a null url belongs to the host "";
 rows that repeat an id are extracted each; extra columns are ignored; an empty table gives
-an empty result. Nothing is dropped within the main text.
+an empty result. Within the main text only template goes.
 """
 
 from __future__ import annotations
 
 import functools
+import hashlib
 import html as entities
 import json
 import re
@@ -95,9 +99,9 @@ class Walk:
         )
 
 
-def skeleton(page: str) -> list[str]:
+def skeleton(page: str | list) -> list[str]:
     out: list[str] = []
-    for kind, name, rest in tokens(page):
+    for kind, name, rest in tokens(page) if isinstance(page, str) else page:
         if kind == "text":
             if rest.strip() and (not out or out[-1] != "#"):
                 out.append("#")
@@ -106,16 +110,18 @@ def skeleton(page: str) -> list[str]:
     return out
 
 
-def fold(items: list, longest: int = 8) -> list:
-    """Neighbouring equal groups become one repeated group, short groups first."""
+def fold_spans(items: list, longest: int = 8) -> list[tuple]:
+    """(item, from, to): neighbouring equal groups become one repeated group, short groups first."""
+    items = [(x, i, i + 1) for i, x in enumerate(items)]
     for size in range(1, longest + 1):
+        names = [x for x, _, _ in items]
         out, i = [], 0
         while i < len(items):
-            group, j = items[i : i + size], i + size
-            while len(group) == size and items[j : j + size] == group and group != ["#"]:
+            group, j = names[i : i + size], i + size
+            while len(group) == size and names[j : j + size] == group and group != ["#"]:
                 j += size
             if j > i + size:
-                out.append(["+", group])
+                out.append((["+", group], items[i][1], items[j - 1][2]))
                 i = j
             else:
                 out.append(items[i])
@@ -126,12 +132,17 @@ def fold(items: list, longest: int = 8) -> list:
     for x in items:
         out.append(x)
         for size in range(1, longest + 1):
-            if len(out) > size and isinstance(out[-1 - size], list) and out[-size:] == out[-1 - size][1]:
+            if len(out) > size and isinstance(out[-1 - size][0], list) and [y for y, _, _ in out[-size:]] == out[-1 - size][0][1]:
+                out[-1 - size] = (*out[-1 - size][:2], out[-1][2])
                 del out[-size:]
                 break
     return out
 
 
+def fold(items: list, longest: int = 8) -> list:
+    return [x for x, _, _ in fold_spans(items, longest)]
+
+
 Wrapper = list  # of [item, optional]
 
 
@@ -162,13 +173,46 @@ def infer(streams: list[str]) -> Wrapper:
     return out or []
 
 
-def accepts(wrapper: Wrapper, stream: Wrapper) -> bool:
-    """Whether the wrapper, as a regular expression over items, matches a stream; `a+` takes one `a` too."""
+def _parser(wrapper: Wrapper) -> tuple[dict[str, str], re.Pattern]:
+    """Signs of items, and the wrapper as a regular expression over them, a group an item; `a+` takes one `a` too."""
     ids: dict[str, str] = {}
     sign = lambda x: ids.setdefault(json.dumps(x), chr(0x4E00 + len(ids)))
-    pattern = "".join(f"(?:{sign(x)}{'|' + ''.join(map(sign, x[1])) if isinstance(x, list) else ''}){'?' if opt else ''}" for x, opt in wrapper)
-    text = "".join(sign(x) for x, _ in stream)
-    return any(opt for _, opt in wrapper) and len(wrapper) < 400 and re.fullmatch(pattern, text) is not None or [x for x, _ in wrapper] == [x for x, _ in stream]
+    return ids, re.compile("".join(f"({sign(x)}{'|' + ''.join(map(sign, x[1])) if isinstance(x, list) else ''}){'?' if opt else ''}" for x, opt in wrapper))
+
+
+def positions(wrapper: Wrapper, items: list, parser: tuple | None = None) -> tuple[bool, list[int | None]]:
+    """Whether the wrapper accepts the items, and the place in it of each; of items it does not accept, those that align."""
+    if [x for x, _ in wrapper] == items:
+        return True, list(range(len(items)))
+    places: list[int | None] = [None] * len(items)
+    if any(opt for _, opt in wrapper) and len(wrapper) < 400:
+        ids, pattern = parser or _parser(wrapper)
+        if m := pattern.fullmatch("".join(ids.get(json.dumps(x), "\0") for x in items)):
+            for k in range(len(wrapper)):
+                places[slice(*m.span(k + 1))] = [k] * (m.end(k + 1) - m.start(k + 1))
+            return True, places
+    mine = [json.dumps(x) for x in items]
+    for i, k, n in SequenceMatcher(None, [json.dumps(x) for x, _ in wrapper], mine, autojunk=False).get_matching_blocks():
+        places[k : k + n] = range(i, i + n)
+    for k, (x, _) in enumerate(wrapper):  # one occurrence of what the wrapper repeats
+        if isinstance(x, list) and k not in places:
+            for at in range(len(items) - len(x[1]) + 1):
+                if items[at : at + len(x[1])] == x[1] and set(places[at : at + len(x[1])]) == {None}:
+                    places[at : at + len(x[1])] = [k] * len(x[1])
+                    break
+    return False, places
+
+
+def accepts(wrapper: Wrapper, stream: Wrapper) -> bool:
+    """Whether the wrapper, as a regular expression over items, matches a stream; `a+` takes one `a` too."""
+    return positions(wrapper, [x for x, _ in stream])[0]
+
+
+def slots(wrapper: Wrapper, page: tuple[str, ...], parser: tuple | None = None) -> list[tuple[int, str] | None]:
+    """The slot of each text of a skeleton: the item's place in the wrapper and the token before the text."""
+    spans = fold_spans(list(page))
+    places = positions(wrapper, [x for x, _, _ in spans], parser)[1]
+    return [None if k is None else (k, page[i - 1] if i > lo else "") for k, (_, lo, hi) in zip(places, spans, strict=True) for i in range(lo, hi) if page[i] == "#"]
 
 
 def _flat(item) -> Iterator[str]:
@@ -195,30 +239,48 @@ def root_of(wrapper: Wrapper) -> str:
     return "body"
 
 
-def main_text(page: str | None, root: str | None = None) -> str:
-    """Blocks of main text, joined by line feeds."""
-    page = page or ""
-    root = root or root_of([[x, False] for x in skeleton(page)])
-    walk, block, blocks = Walk(root), [], []
+def main_text(page: str | list | None, root: str | None = None, taken: list[bool | None] | None = None) -> str:
+    """Blocks of main text, joined by line feeds; taken says which text slots of the page are, where it is not null."""
+    marked = list(tokens(page or "")) if not isinstance(page, list) else page
+    root = root or root_of([[x, False] for x in skeleton(marked)])
+    walk, block, blocks, at, within = Walk(root), [], [], -1, False
 
     def flush() -> None:
         if text := " ".join("".join(block).split()):
             blocks.append(text)
         block.clear()
 
-    for kind, name, rest in tokens(page):
+    for kind, name, rest in marked:
         if kind == "text":
-            if walk.main():
+            if not within and rest.strip():
+                at, within = at + 1, True
+            said = taken[at] if taken and within else None
+            if walk.main() if said is None else said:
                 block.append(entities.unescape(rest))
         elif name in BLOCKS:
             flush()
+            within = False
             walk.open(name, rest) if kind == "open" else walk.close(name)
-        elif name in ("img", "wbr", "input") and walk.main():
-            block.append("")
     flush()
     return "\n".join(blocks)
 
 
+def hints(marked: list, root: str) -> list[tuple[str, bool, bool]]:
+    """(text, main, open) of each text slot of a page: whether its elements hint at main text, and whether none is of those that never are."""
+    walk, out, within = Walk(root), [], False
+    for kind, name, rest in marked:
+        if kind == "text":
+            if within:
+                out[-1][0].append(rest)
+            elif rest.strip():
+                out.append(([rest], walk.main(), not any(x in AWAY for x, _, _ in walk.stack)))
+                within = True
+        elif name in BLOCKS:
+            within = False
+            walk.open(name, rest) if kind == "open" else walk.close(name)
+    return [(" ".join("".join(x).split()), a, b) for x, a, b in out]
+
+
 def _streams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         seen = {(host, json.dumps(fold(skeleton(page or "")))) for host, page in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)}
@@ -231,35 +293,86 @@ def _merge(frame: pd.DataFrame) -> pd.DataFrame:
 
 
 def infer_wrappers(pages: DataFrame, url: str = "url", html: str = "html", arms: int = 16) -> DataFrame:
-    """(host, stream, root): a wrapper per host, merged in two steps so that no task has all streams of a hot host."""
+    """(host, stream): a wrapper per host, merged in two steps so that no task has all streams of a hot host."""
     host = F.lower(F.coalesce(F.regexp_extract(F.coalesce(F.col(url), F.lit("")), r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1), F.lit("")))
     streams = pages.select(host.alias("host"), F.col(html).alias("html")).mapInArrow(_streams, "host string, stream string").distinct()
     part = streams.withColumn("arm", F.pmod(F.xxhash64("stream"), F.lit(arms))).groupBy("host", "arm").applyInPandas(_merge, "host string, stream string")
-    merged = part.groupBy("host").applyInPandas(_merge, "host string, stream string")
+    return part.groupBy("host").applyInPandas(_merge, "host string, stream string")
 
-    def roots(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            found = [root_of(json.loads(s)) for s in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(found, pa.string())], names=["host", "stream", "root"])
 
-    return merged.mapInArrow(roots, "host string, stream string, root string")
+def _number(text: str) -> int:
+    return int.from_bytes(hashlib.blake2b(text.encode(errors="replace"), digest_size=8).digest(), "big", signed=True)
 
 
-def _extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _caches():
+    """Parsing by wrappers given as JSON, remembered within a task."""
+
+    @functools.lru_cache(maxsize=256)
+    def machine(stream: str) -> tuple[Wrapper, tuple]:
+        wrapper = json.loads(stream)
+        return wrapper, _parser(wrapper)
+
     @functools.lru_cache(maxsize=4096)
-    def wrapper(stream: str) -> Wrapper:
-        return json.loads(stream)
+    def placed(stream: str, page: tuple[str, ...]) -> list[tuple[int, str] | None]:
+        return slots(machine(stream)[0], page, machine(stream)[1])
+
+    return placed
 
-    @functools.lru_cache(maxsize=16384)
-    def fits(stream: str, mine: str) -> bool:
-        return accepts(wrapper(stream), [[x, False] for x in json.loads(mine)])
 
+SLOTS = "host string, place long, before string, lo long, hi long, whole_lo long, whole_hi long, seen long, pages long, main long, open long"
+
+
+def _slots(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """What the pages of a batch say of each slot. `seen` has a bit for the hash of a page's hinted text: as many differ at least."""
+    placed = _caches()
+    for batch in batches:
+        found: dict[tuple, list[int]] = {}
+        for host, page, stream in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
+            marked = list(tokens(page or ""))
+            shape = skeleton(marked)
+            told = hints(marked, root_of([[x, False] for x in shape]))
+            bit = 1 << (_number("\n".join(t for t, main, _ in told if main)) & 63)
+            bit -= (bit >> 63) << 64
+            ats = placed(stream, tuple(shape))
+            whole: dict[int, list[str]] = {}
+            for at, (text, _, _) in zip(ats, told, strict=True):
+                if at:
+                    whole.setdefault(at[0], []).append(text)
+            sums = {k: _number("\n".join(v)) for k, v in whole.items()}
+            for at, (text, main, free) in zip(ats, told, strict=True):
+                if at:
+                    n, w = _number(text), sums[at[0]]
+                    f = found.setdefault((host, *at), [n, n, w, w, 0, 0, 0, 0])
+                    f[:] = [min(f[0], n), max(f[1], n), min(f[2], w), max(f[3], w), f[4] | bit, f[5] + 1, f[6] + main, f[7] + free]
+        names = [x.split()[0] for x in SLOTS.split(", ")]
+        rows = [(*k, *v) for k, v in found.items()]
+        yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.string() if x in ("host", "before") else pa.int64()) for i, x in enumerate(names)], names=names)
+
+
+def choose_slots(parsed: DataFrame, least: int = 3) -> DataFrame:
+    """(host, place, before, template, chosen) of every slot, from (host, html, stream); `least` differing pages tell template from data."""
+    said = parsed.filter("stream is not null").select("host", "html", "stream").mapInArrow(_slots, SLOTS).groupBy("host", "place", "before")
+    said = said.agg(
+        *[F.min(c).alias(c) for c in ("lo", "whole_lo")], *[F.max(c).alias(c) for c in ("hi", "whole_hi")],
+        F.bit_count(F.bit_or("seen")).alias("differing"), *[F.sum(c).alias(c) for c in ("pages", "main", "open")],
+    )
+    said = cut(said, "slot-sums").withColumn("template", (F.col("differing") >= least) & ((F.col("lo") == F.col("hi")) | (F.col("whole_lo") == F.col("whole_hi"))))
+    said = said.withColumn("hinted", ~F.col("template") & (2 * F.col("main") >= F.col("pages")))
+    hosts = said.groupBy("host").agg(F.max("hinted").alias("any_hinted"))
+    # where hints leave nothing: pages without hinted text do not differ in it, so the texts themselves must
+    data = ~F.col("any_hinted") & (F.col("lo") != F.col("hi")) & (F.col("pages") >= least) & (2 * F.col("open") >= F.col("pages"))
+    return said.join(hosts, "host").select("host", "place", "before", "template", (F.col("hinted") | data).alias("chosen"))
+
+
+def _extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    placed = _caches()
     for batch in batches:
         texts = []
-        for page, stream, root in zip(*(batch.column(i).to_pylist() for i in (2, 3, 4)), strict=True):
-            known = root is not None and (root != "body" or fits(stream, json.dumps(fold(skeleton(page or "")))))
-            text = main_text(page, root) if known else ""
-            texts.append(text or main_text(page))
+        for page, stream, chosen in zip(*(batch.column(i).to_pylist() for i in (2, 3, 4)), strict=True):
+            marked = list(tokens(page or ""))
+            known = set(chosen or ())
+            ats = placed(stream, tuple(skeleton(marked))) if stream is not None else []
+            texts.append(main_text(marked, None, [None if at is None else f"{at[0]} {at[1]}" in known for at in ats]))
         yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), batch.column(1), pa.array(texts, pa.string())], names=["page_id", "url", "text"])
 
 
@@ -267,10 +380,13 @@ def extract_main_text(pages: DataFrame, page_id: str = "page_id", url: str = "ur
     """page_id, url, text, n_chars per row of pages. Wrappers are broadcast only if all of them are small."""
     wrappers = cut(infer_wrappers(pages, url, html), "wrappers")
     volume = wrappers.agg(F.sum(F.length("stream") + F.length("host"))).first()[0] or 0
-    side = F.broadcast(wrappers) if volume <= broadcast_bytes else wrappers
+    small = (lambda df: F.broadcast(df)) if volume <= broadcast_bytes else (lambda df: df)
     host = F.lower(F.coalesce(F.regexp_extract(F.coalesce(F.col(url), F.lit("")), r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1), F.lit("")))
     base = pages.select(F.col(page_id).alias("page_id"), F.col(url).alias("url"), F.col(html).alias("html"), host.alias("host"))
-    out = base.join(side, "host", "left").select("page_id", "url", "html", "stream", "root").mapInArrow(_extract, "page_id long, url string, text string")
+    slot = F.concat_ws(" ", "place", "before")
+    chosen = choose_slots(base.join(small(wrappers), "host")).filter("chosen").groupBy("host").agg(F.collect_list(slot).alias("chosen"))
+    side = small(cut(wrappers.join(chosen, "host", "left"), "slots"))
+    out = base.join(side, "host", "left").select("page_id", "url", "html", "stream", "chosen").mapInArrow(_extract, "page_id long, url string, text string")
     return cut(out, "main-text").withColumn("n_chars", F.length("text").cast("long"))
 
 
