@@ -29,14 +29,11 @@ def substring_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents as often as the mix takes them: every started use of a document's words is one row of it.
+    """The mix as drawn: a row per use of a document, its text cut to the words taken for the n-th time.
 
-    A document of which the mix takes no word is left out; one of which it takes up to its
-    size stays once, and more than its size twice.
+    A block of words drawn twice has its words in the first and in the second row of its documents.
     """
-    taken = mixing.mix_sources(docs).filter("taken > 0").select(F.col("doc_id").alias("t"), F.ceil(F.col("taken") / F.col("size")).cast("int").alias("uses"))
-    used = docs.join(taken, docs["doc_id"] == F.col("t"))
-    return used.select(*docs.columns, F.explode(F.sequence(F.lit(1), "uses")).alias("_use")).drop("_use")
+    return mixing.mixed_documents(docs)
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -106,6 +106,28 @@ def test_mixing(docs, none):
     assert math.isclose(sum({(r["source_size"], r["target"]): r["target"] for r in rows}.values()), 1.5 * total)
 
 
+def test_mixed_documents(spark, docs, sf):
+    import corpus_pipeline as p
+
+    rows = {r["doc_id"]: r["text"] for r in docs.collect()}
+    want = {r["doc_id"]: r["taken"] for r in mixing.mix_sources(docs, block_words=8, shard_slots=16).collect()}
+    got = {}
+    for r in mixing.mixed_documents(docs, block_words=8, shard_slots=16).collect():
+        got.setdefault(r["doc_id"], []).append(r)
+        assert all(" ".join(x.split()) in " ".join(rows[r["doc_id"]].split()) for x in r["text"].split("\n")) and r["n_chars"] == len(r["text"])
+    assert {k: sum(len(r["text"].encode().split()) for r in v) for k, v in got.items()} == {k: v for k, v in want.items() if v}
+    twice = spark.createDataFrame([(1, "a b c", "en", "s", 5), (1, "d e f", "en", "s", 5), (None, "g h", "en", "s", 3)], docs.schema)
+    assert sum(len(r["text"].encode().split()) for r in mixing.mixed_documents(twice).collect()) == sum(r["taken"] for r in mixing.mix_sources(twice).collect())
+    # words of every source in the stage's own output against its target
+    table = spark.read.parquet(f"{sf}/documents.parquet")
+    source = {r["doc_id"]: r["source"] for r in table.collect()}
+    target = {source[r["doc_id"]]: r["target"] for r in mixing.mix_sources(table).collect()}
+    words = dict.fromkeys(target, 0)
+    for r in p.mixing_stage(spark, table, sf).collect():
+        words[r["source"]] += len(r["text"].encode().split())
+    assert all(abs(words[s] - target[s]) <= 0.05 * target[s] + 192 for s in target)
+
+
 def test_slots_use_every_block_at_most_twice(docs):
     used = mixing.mix_sources(docs, "slots", block_words=8).groupBy("source_no", "block").count().collect()
     assert max(r["count"] for r in used) <= 2

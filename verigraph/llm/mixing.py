@@ -15,7 +15,7 @@ result. A block is used `most` times at the utmost, and so is every document.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from verigraph.llm.common import cut, even_parts, word_count
@@ -137,6 +137,41 @@ def mix_sources(
     return docs.sparkSession.sql(f"WITH {_spelled(sql, True, block_words, shard_slots, tasks).lstrip()} SELECT * FROM {part}", base=base)
 
 
+#: For mix_sources: the taken words of a row of docs, and which row it is among those of equal source, id and size.
+RUNS = """(SELECT t.source, s.doc_id, s.size, s.nth, r.runs
+  FROM (SELECT *, row_number() OVER (PARTITION BY source_no, stripe, doc_id, size ORDER BY place) AS nth FROM settled) s
+  JOIN (SELECT /*+ SHUFFLE_MERGE(f, u) */ f.source_no, f.stripe, f.place, sort_array(collect_list(struct(f.word_from, f.word_to, u.uses))) AS runs
+    FROM fragments f JOIN uses u ON f.source_no = u.source_no AND f.block = u.block GROUP BY f.source_no, f.stripe, f.place) r
+  ON s.source_no = r.source_no AND s.stripe = r.stripe AND s.place = r.place
+  JOIN sized t ON s.source_no = t.source_no)"""
+
+
+def mixed_documents(docs: DataFrame, **options) -> DataFrame:
+    """The rows of docs as the mix takes them: a row per use, its text cut to the words taken so often at least.
+
+    Words keep the space between them; where words are left out, a line feed stands. n_chars, if
+    there is one, is that of the new text. options are those of mix_sources.
+    """
+    doc_id, source, text = (options.get(x, x) for x in ("doc_id", "source", "text"))
+    runs = cut(mix_sources(docs, RUNS, **options), "runs")
+    same = Window.partitionBy("_source", "_id", "_size").orderBy(F.xxhash64(text), text)
+    keyed = docs.withColumns({"_source": F.col(source).cast("string"), "_id": F.col(doc_id).cast("long"), "_size": word_count(F.col(text))}).filter("_size > 0")
+    keyed = keyed.withColumn("_nth", F.row_number().over(same))
+    taken = runs.select(*[F.col(c).alias(f"_r_{c}") for c in runs.columns])
+    both = keyed.join(taken, F.expr("_source <=> _r_source AND _id <=> _r_doc_id AND _size = _r_size AND _nth = _r_nth"))
+    words = both.withColumn("_words", F.regexp_extract_all(text, F.lit(r"[\x20\x09-\x0D]*[^\x20\x09-\x0D]+"), F.lit(0)))
+    used = words.withColumn("_use", F.explode(F.sequence(F.lit(1).cast("long"), F.array_max(F.transform("_r_runs", lambda r: r["uses"])))))
+    used = used.withColumn("_r_runs", F.filter("_r_runs", lambda r: r["uses"] >= F.col("_use")))
+    piece = lambda r: F.array_join(F.slice("_words", (r["word_from"] + 1).cast("int"), (r["word_to"] - r["word_from"]).cast("int")), "")
+    follows = lambda r, i: (i > 0) & (F.get("_r_runs", i - 1)["word_to"] == r["word_from"])
+    pieces = F.transform("_r_runs", lambda r, i: F.when(follows(r, i), piece(r)).otherwise(F.concat(F.when(i > 0, F.lit("\n")).otherwise(F.lit("")), F.regexp_replace(piece(r), r"^[\x20\x09-\x0D]+", ""))))
+    whole = (F.size("_r_runs") > 0) & (F.aggregate("_r_runs", F.lit(0).cast("long"), lambda n, r: n + r["word_to"] - r["word_from"]) == F.col("_size"))
+    out = used.withColumn(text, F.when(whole, F.col(text)).otherwise(F.array_join(pieces, "")))
+    if "n_chars" in docs.columns:
+        out = out.withColumn("n_chars", F.length(text).cast(dict(docs.dtypes)["n_chars"]))
+    return out.select(*docs.columns)
+
+
 def mix_sql(block_words: int = 64, shard_slots: int = 1024) -> str:
     """The same mix over `documents` for DuckDB."""
     sql = plan_sql((3, 1, 2), (3, 2), 2, block_words, shard_slots, 256, 17)
