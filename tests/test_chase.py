@@ -167,3 +167,17 @@ def test_random_graphs_equal_brute_force(spark, seed):
 
 def test_pattern_diameter():
     assert Pattern((("x", "a"), ("y", "b"), ("z", "c")), (("x", "e", "y"), ("y", "f", "z"))).diameter() == 2
+
+
+def test_unfinished_chase_raises(example):
+    g, truth, focus = example
+    with pytest.raises(RuntimeError):
+        delta_chase(g, RULES, truth_fixes(truth), focus, max_rounds=1)
+
+
+def test_chase_has_no_default_bound():
+    import inspect
+
+    from verigraph.operators.chase import chase
+
+    assert inspect.signature(chase).parameters["max_rounds"].default is None

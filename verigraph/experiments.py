@@ -111,7 +111,7 @@ def focus_sweep(s: SparkSession, d: str, sizes: tuple[int, ...] = (2, 6)) -> Ite
             counts = measures.value_counts(measures.changed_cells(noisy, out.repair).join(focus, "nid", "left_semi"), clean.attrs, near.join(focus, "nid", "left_semi"))
             yield _judge("focus", algorithm, "focus nodes", n, counts, time.time() - began, out.counters["rules_run"])
         began = time.time()
-        out = delta_chase(noisy, VALUES[:1], [], focus, GoldUser(clean.attrs), max_rounds=12)
+        out = delta_chase(noisy, VALUES[:1], [], focus, GoldUser(clean.attrs))
         yield _judge("focus", "delta, asks a user", "focus nodes", n, None, time.time() - began, sum(x["fields"] for x in out.user_log))
 
 

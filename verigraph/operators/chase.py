@@ -161,14 +161,15 @@ def _fresh(rows: DataFrame, c: Closure) -> DataFrame:
 
 def chase(
     g: PropertyGraph, rules: list[GraphRule], truth: list[DataFrame], focus: DataFrame | None = None, mode: str = "delta", user=None,
-    max_fields: int = 8, max_rounds: int = 60, order: list[str] | None = None, rewrite: bool = True, by_value: bool = True, until=None,
+    max_fields: int = 8, max_rounds: int | None = None, order: list[str] | None = None, rewrite: bool = True, by_value: bool = True, until=None,
 ) -> ChaseResult:
     """Fixes that follow from rules and truth.
 
     mode "direct": every rule over all matches that touch designated nodes, each round (with
     order, one rule a round in that order); "delta": active rules only, over matches that
     touch nodes of the last fixes; "balanced": as delta, all nodes designated. A user is asked
-    for fields of remaining violations when nothing more follows.
+    for fields of remaining violations when nothing more follows. The chase ends by itself;
+    with max_rounds it raises when so many supersteps have not ended it.
     """
     spark = g.nodes.sparkSession
     began = time.time()
@@ -189,7 +190,9 @@ def chase(
     if out := stopped():
         return out
     idle, terms_now, flat = 0, None, None
-    while supersteps < max_rounds:
+    while True:
+        if max_rounds is not None and supersteps >= max_rounds:
+            raise RuntimeError(f"the chase has not ended after {max_rounds} supersteps")
         supersteps += 1
         if flat is None:  # the graph is contracted anew only after a merge
             flat = contract(g, state)

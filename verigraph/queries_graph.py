@@ -211,7 +211,7 @@ def fix_online_focus(s, d):
     """Delta chase from a small focus with a user who knows the gold cells."""
     clean, noisy, log = dirty(s, d)
     focus = synth.sample_focus(log.filter("attr = 'cust_name'"), 4, 1)
-    out = delta_chase(noisy, pick("C03"), [], focus, GoldUser(clean.attrs), max_rounds=12)
+    out = delta_chase(noisy, pick("C03"), [], focus, GoldUser(clean.attrs))
     return out.fixes.filter("round > 0").select("kind", "n1", "a1", "n2", "a2", "value", "rule", "round")
 
 

@@ -76,7 +76,7 @@ query("measure_improvement", "SELECT 0.0::DOUBLE AS none, 50.0::DOUBLE AS half_m
 def measure_user_effort(s, d):
     """Rounds with a user who knows the clean cells, the fields asked in each, and how truth grows."""
     clean, noisy, log = dirty(s, d)
-    out = delta_chase(noisy, pick("C03"), [], synth.sample_focus(log.filter("attr = 'cust_name'"), 4, 1), GoldUser(clean.attrs), max_rounds=12)
+    out = delta_chase(noisy, pick("C03"), [], synth.sample_focus(log.filter("attr = 'cust_name'"), 4, 1), GoldUser(clean.attrs))
     return s.createDataFrame([(x["round"], x["fields"]) for x in out.user_log], "round int, fields int")
 
 
