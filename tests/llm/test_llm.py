@@ -152,6 +152,28 @@ def test_chat_layouts(spark):
     assert chat_format.layout_of(pairs) == "prompt_response" and chat_format.canonical_turns(pairs).count() == 2
 
 
+def test_chat_layouts_contained(spark):
+    raw = [
+        '{"id":7,"messages":[{"role":"user","content":"q","name":"n"},{"role":"assistant","content":null,"tool_calls":[{"f":1}]}],"source":"s"}',
+        '{"id":7,"prompt":"[INST] p","response":"r","system":null}',
+        '{"instruction":"i","input":null,"output":"o","source":{"a":1}}',
+        '{"messages":[]}',
+        '{"messages":[],"question":"q","answer":"a"}',
+        '{"conversations":[{"from":"human","value":"h","weight":1}],"id":"x"}',
+        '{"prompt":{"a":1},"response":"r"}',
+    ]
+    j = spark.createDataFrame(list(enumerate(raw)), "id long, raw string")
+    got = {(r["conv_id"], r["turn"]): (r["layout"], r["role"], r["text"]) for r in chat_format.turns_from_json(j, "raw", "id").collect()}
+    assert got == {
+        (0, 0): ("messages", "user", "q"), (0, 1): ("messages", "assistant", ""),
+        (1, 0): ("prompt_response", "user", "[INST] p"), (1, 1): ("prompt_response", "assistant", "r"),
+        (2, 0): ("instruction", "user", "i"), (2, 1): ("instruction", "assistant", "o"),
+        (3, None): ("messages", None, None),
+        (4, 0): ("question_answer", "user", "q"), (4, 1): ("question_answer", "assistant", "a"),
+        (5, 0): ("from_value", "user", "h"), (6, None): (None, None, None),
+    }
+
+
 def test_embeddings(spark):
     rng = np.random.default_rng(2)
     base = rng.standard_normal((6, 16))

@@ -12,6 +12,8 @@ extra columns are ignored; an empty table gives an empty result.
 
 from __future__ import annotations
 
+import functools
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -102,7 +104,11 @@ def _role(role: Column) -> Column:
 
 
 def turns_from_json(df: DataFrame, column: str, conv_id: str) -> DataFrame:
-    """Canonical turn rows of JSON records of mixed layouts; unknown shapes give layout null and no turns."""
+    """Canonical turn rows of JSON records of mixed layouts; records that contain no layout give layout null and no turns.
+
+    The layout is that of the equal fingerprint, else the widest one whose fields the record has;
+    one whose array is empty has no turns and comes last.
+    """
     raw = F.col(column)
     get = lambda path: F.get_json_object(raw, path)
     chat = lambda path, role, text: F.transform(
@@ -118,8 +124,19 @@ def turns_from_json(df: DataFrame, column: str, conv_id: str) -> DataFrame:
         "instruction_plain": _pair(get("$.instruction"), get("$.output")),
         "question_answer": _pair(get("$.question"), get("$.answer")),
     }
+    kind = lambda name: F.schema_of_variant(F.try_variant_get(F.try_parse_json(raw), f"$.{name}", "variant"))
+    leaf = lambda name: F.coalesce(~kind(name).rlike("^(OBJECT|ARRAY)"), F.lit(False))
+    array = lambda name: F.coalesce(kind(name).startswith("ARRAY"), F.lit(False))
+    fields = lambda name: F.from_json(get(f"$.{name}"), "array<map<string,string>>")
+    has = lambda name, key: F.coalesce(F.exists(fields(name), lambda m: F.map_contains_key(m, key)), F.lit(False))
+    held = lambda name, *keys: functools.reduce(Column.__and__, [has(name, key) for key in keys])
+    chats = {"messages": ("messages", "role", "content"), "from_value": ("conversations", "from", "value")}
+    contained = [(k, array(chats[k][0]) & held(*chats[k]) if k in chats else functools.reduce(Column.__and__, map(leaf, LAYOUTS[k]))) for k in sorted(JSON_SHAPES, key=lambda k: -len(LAYOUTS[k]))]
+    contained += [(k, array(at) & (F.size(fields(at)) == 0)) for k, (at, *_) in chats.items()]
     layout = F.lit(None).cast("string")
     picked = F.lit(None).cast(_TURN)
+    for name, hit in reversed(contained):
+        layout, picked = F.when(hit, F.lit(name)).otherwise(layout), F.when(hit, turns[name]).otherwise(picked)
     for name, shape in JSON_SHAPES.items():
         hit = F.col("schema_fingerprint") == F.md5(F.lit(shape))
         layout, picked = F.when(hit, F.lit(name)).otherwise(layout), F.when(hit, turns[name]).otherwise(picked)
