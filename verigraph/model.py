@@ -225,3 +225,4 @@ class ChaseResult:
     closure: object = None
     user_log: list[dict] = field(default_factory=list)
     counters: dict = field(default_factory=dict)
+    workers: object = None

@@ -38,13 +38,18 @@ def vote(df: DataFrame) -> DataFrame:
     return counted.withColumn("r", F.row_number().over(best)).filter("r = 1").select("nid", "attr", "value")
 
 
-def key_match(g: PropertyGraph, rules: list[GraphRule], max_rounds: int = 5) -> DataFrame:
-    """(node, rep) by key rules alone on raw values, repeated as matches enable further keys; conflicts do not count."""
+def key_match(g: PropertyGraph, rules: list[GraphRule]) -> DataFrame:
+    """(node, rep) by key rules alone on raw values, repeated until matches enable no further key; conflicts do not count.
+
+    Every round merges two classes at least, so it ends.
+    """
     pairs, reps = None, None
-    for _ in range(max_rounds):
+    while True:
         now = g if reps is None else _merged(g, reps)
         facts, edges = raw_facts(now), now.labelled_edges()
         links = [star_links(now, r, facts, edges, None).toDF("a", "b") for r in rules if r.kind == "key" and r.mirror()]
+        if not links:
+            break
         new = cut(functools.reduce(DataFrame.unionByName, links).distinct(), "links")
         if new.isEmpty():
             break
@@ -63,45 +68,82 @@ def _merged(g: PropertyGraph, reps: DataFrame) -> PropertyGraph:
     return PropertyGraph(rep(g.nodes, "nid").groupBy("nid").agg(F.min("label").alias("label")), rep(g.edges, "src", "dst").distinct(), vote(rep(one, "nid")))
 
 
-def trusting_repair(g: PropertyGraph, rules: list[GraphRule], mode: str = "both", max_rounds: int = 3) -> tuple[PropertyGraph, DataFrame]:
-    """Rules applied to raw values as if all surrounding data were true; no truth, no user. Returns the repair and (node, rep)."""
+def trusting_repair(g: PropertyGraph, rules: list[GraphRule], mode: str = "both") -> tuple[PropertyGraph, DataFrame]:
+    """Rules applied to raw values as if all surrounding data were true; no truth, no user. Returns the repair and (node, rep).
+
+    Repeated until no rule asks for a change, or asks for changes that it asked for before: raw
+    values may chase each other for ever, and then the round that repeats is not applied.
+    """
     reps = g.nodes.sparkSession.createDataFrame([], "node string, rep string")
     if mode != "values":
-        reps = key_match(g, rules, max_rounds)
+        reps = key_match(g, rules)
         g = _merged(g, reps)
-    if mode != "entities":
-        for _ in range(max_rounds):
-            new = cut(vote(proposals(g, [r for r in rules if r.kind == "value"])), "votes")
-            if new.isEmpty():
-                break
-            kept = g.attrs.select("nid", "attr", "value").join(new, ["nid", "attr"], "left_anti")
-            g = PropertyGraph(g.nodes, g.edges, cut(kept.unionByName(new), "attrs"))
+    asked = set()
+    while mode != "entities":
+        wanted = proposals(g, [r for r in rules if r.kind == "value"])
+        new = cut(vote(wanted), "votes")
+        print_ = new.agg(F.count("*").alias("n"), F.sum(F.xxhash64("nid", "attr", "value").cast("decimal(38,0)")).alias("h")).first()
+        if not print_["n"] or tuple(print_) in asked:
+            break
+        asked.add(tuple(print_))
+        kept = g.attrs.select("nid", "attr", "value").join(new, ["nid", "attr"], "left_anti")
+        g = PropertyGraph(g.nodes, g.edges, cut(kept.unionByName(new), "attrs"))
     return g, reps
 
 
-def candidate_pairs(g: PropertyGraph, label: str, attr: str, max_block: int = 200) -> DataFrame:
-    """(a, b, score): nodes that share a token of an attribute, by the Jaccard similarity of their attribute values.
+def candidate_pairs(g: PropertyGraph, label: str, attr: str, threshold: float = 0.6) -> DataFrame:
+    """(a, b, score): nodes of a label that share a word of an attribute, by the Jaccard similarity of their cells and out-neighbours; all pairs of at least the threshold.
 
-    Blocks above max_block are split by the next token: members pair only if they share two.
+    Nodes of equal cells, neighbours and words are one class, tied as a star. Of classes, two
+    that reach the threshold share one of each other's rarest elements, as many as may be
+    missing and one more: only these are joined, so a word that all nodes hold makes no pairs.
     """
     of = g.nodes.filter(F.col("label") == label).select("nid")
     cells = g.attrs.join(of, "nid", "left_semi")
-    bag = cells.groupBy("nid").agg(F.array_sort(F.collect_set(F.concat_ws("=", "attr", "value"))).alias("bag"))
-    tokens = cells.filter(F.col("attr") == attr).select("nid", F.explode(F.array_distinct(F.split(F.lower("value"), "[^a-z0-9]+"))).alias("token")).filter("token <> ''")
-    size = tokens.groupBy("token").agg(F.count("*").alias("n"))
-    sized = tokens.join(size, "token")
-    large = sized.filter(F.col("n") > max_block)
-    two = large.alias("p").join(sized.alias("q"), (F.col("p.nid") == F.col("q.nid")) & (F.col("p.token") != F.col("q.token"))).select(F.col("p.nid").alias("nid"), F.concat_ws("|", F.least("p.token", "q.token"), F.greatest("p.token", "q.token")).alias("token"))
-    keys = sized.filter(F.col("n") <= max_block).select("nid", "token").unionByName(two).distinct()
-    pairs = keys.withColumnRenamed("nid", "a").join(keys.withColumnRenamed("nid", "b"), "token").filter("a < b").select("a", "b").distinct()
-    both = pairs.join(bag.select(F.col("nid").alias("a"), F.col("bag").alias("x")), "a").join(bag.select(F.col("nid").alias("b"), F.col("bag").alias("y")), "b")
-    return both.select("a", "b", (F.size(F.array_intersect("x", "y")) / F.size(F.array_union("x", "y"))).alias("score"))
+    around = g.edges.join(of.withColumnRenamed("nid", "src"), "src", "left_semi").select(F.col("src").alias("nid"), F.concat_ws("->", "elabel", "dst").alias("x"))
+    holds = cells.select("nid", F.concat_ws("=", "attr", "value").alias("x")).unionByName(around).distinct()
+    words = cells.filter(F.col("attr") == attr).groupBy("nid").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list(F.filter(F.split(F.lower("value"), "[^a-z0-9]+"), lambda w: w != ""))))).alias("words"))
+    often = holds.groupBy("x").agg(F.count("*").alias("n"))
+    bags = holds.join(often, "x").groupBy("nid").agg(F.array_sort(F.collect_list(F.struct("n", "x"))).alias("ranked")).join(words, "nid")
+    bags = bags.select("nid", F.transform("ranked", lambda r: r["x"]).alias("bag"), "words").filter("size(words) > 0")
+    bags = cut(bags.withColumn("class", F.md5(F.to_json(F.struct("bag", "words")))), "bags")
+    first = bags.groupBy("class").agg(F.min("nid").alias("rep"), F.first("bag").alias("bag"), F.first("words").alias("words"))
+    first = cut(first, "classes")
+    n = F.size("bag")
+    prefix = F.slice("bag", 1, (n - F.ceil(n * F.lit(threshold) - F.lit(1e-9)) + 1).cast("int"))
+    keys = first.select("class", F.explode(prefix).alias("x"))
+    near = keys.withColumnRenamed("class", "c").join(keys.withColumnRenamed("class", "d"), "x").filter("c < d").select("c", "d").distinct()
+    side = lambda c, bag, w: first.select(F.col("class").alias(c), F.col("bag").alias(bag), F.col("words").alias(w))
+    score = F.size(F.array_intersect("x", "y")) / F.size(F.array_union("x", "y"))
+    scored = near.join(side("c", "x", "p"), "c").join(side("d", "y", "q"), "d").filter(F.arrays_overlap("p", "q")).select("c", "d", score.alias("score")).filter(F.col("score") >= threshold)
+    rep = lambda c, out: first.select(F.col("class").alias(c), F.col("rep").alias(out))
+    across = scored.join(rep("c", "m"), "c").join(rep("d", "o"), "d").select(F.least("m", "o").alias("a"), F.greatest("m", "o").alias("b"), "score")
+    within = bags.join(first.select("class", "rep"), "class").filter("nid <> rep").select(F.col("rep").alias("a"), F.col("nid").alias("b"), F.lit(1.0).alias("score"))
+    return across.unionByName(within)
+
+
+def centres(pairs: DataFrame) -> DataFrame:
+    """(node, rep): a node is a centre if none of its smaller neighbours is, and any other goes to its best centre.
+
+    Rounds end as each decides at least the smallest node that is open.
+    """
+    both = cut(pairs.select("a", "b", "score").unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"), "score")), "near")
+    open_ = cut(both.select(F.col("a").alias("node")).distinct(), "open")
+    found = open_.limit(0)
+    while not open_.isEmpty():
+        live = both.join(open_.withColumnRenamed("node", "a"), "a", "left_semi").join(open_.withColumnRenamed("node", "b"), "b", "left_semi")
+        held = live.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("least"))
+        now = cut(open_.join(held, "node", "left").filter("least is null or node < least").select("node"), "centres")
+        found = cut(found.unionByName(now), "found")
+        gone = both.join(now.withColumnRenamed("node", "a"), "a", "left_semi").select(F.col("b").alias("node")).unionByName(now)
+        open_ = cut(open_.join(gone, "node", "left_anti"), "open")
+    best = Window.partitionBy("a").orderBy(F.col("score").desc(), "b")
+    others = both.join(found.withColumnRenamed("node", "b"), "b", "left_semi").join(found.withColumnRenamed("node", "a"), "a", "left_anti")
+    others = others.withColumn("r", F.row_number().over(best)).filter("r = 1").select(F.col("a").alias("node"), F.col("b").alias("rep"))
+    return others.unionByName(found.select("node", F.col("node").alias("rep")))
 
 
 def cluster_resolve(g: PropertyGraph, label: str, attr: str, threshold: float = 0.6, cluster: str = "components") -> DataFrame:
-    """(node, rep) by clustering scored pairs: connected components, or each node to its best centre."""
-    pairs = candidate_pairs(g, label, attr).filter(F.col("score") >= threshold)
-    if cluster == "components":
-        return components(pairs.select("a", "b"))
-    best = Window.partitionBy("b").orderBy(F.col("score").desc(), "a")
-    return pairs.withColumn("r", F.row_number().over(best)).filter("r = 1").select(F.col("b").alias("node"), F.col("a").alias("rep"))
+    """(node, rep) by clustering scored pairs: connected components, or each node with its best centre."""
+    pairs = cut(candidate_pairs(g, label, attr, threshold), "scored")
+    return components(pairs.select("a", "b")) if cluster == "components" else centres(pairs)

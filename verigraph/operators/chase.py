@@ -9,8 +9,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from verigraph.model import WILD, ChaseResult, GraphRule, Literal, PropertyGraph
-from verigraph.operators.closure import FIXES, SEP, Closure, close, contract, repair
-from verigraph.plans.cut import cut
+from verigraph.operators.closure import FIXES, Closure, close, contract_edges, extend, repair
+from verigraph.operators.placement import Workers
+from verigraph.plans.cut import cut, release
 from verigraph.plans.matching import Facts, match, violations
 
 _none = lambda: F.lit(None).cast("string")
@@ -107,14 +108,14 @@ def half(rule: GraphRule, m: dict[str, str]) -> tuple[GraphRule, list[tuple]]:
     return GraphRule(rule.name, pattern, tuple(own), rule.consequence), shared
 
 
-def star_links(g: PropertyGraph, rule: GraphRule, facts: Facts, edges: DataFrame, touch: DataFrame | None) -> DataFrame:
+def star_links(g: PropertyGraph, rule: GraphRule, facts: Facts, edges: DataFrame, touch: DataFrame | None, deal=None) -> DataFrame:
     """(x, y) links of a mirrored key: matches of one half grouped by what halves share, every target to the least one.
 
     Linear in the half-matches; a self-join would be quadratic in a group. With touch, groups
     with a touched half count.
     """
     one, shared = half(rule, rule.mirror())
-    df = match(g, one, facts, None, edges)
+    df = match(g, one, facts, None, edges, deal)
     keys = []
     for i, s in enumerate(shared):
         if len(s) == 1:
@@ -133,15 +134,17 @@ def star_links(g: PropertyGraph, rule: GraphRule, facts: Facts, edges: DataFrame
     return df.join(least, keys).filter("_x <> _m").select(F.col("_m").alias(x), F.col("_x").alias(rule.consequence[0].y))
 
 
-def derive(g: PropertyGraph, rule: GraphRule, facts: Facts, edges: DataFrame, touch: DataFrame | None, round_no: int, rewrite: bool = True) -> DataFrame:
+def derive(g: PropertyGraph, rule: GraphRule, facts: Facts, edges: DataFrame, touch: DataFrame | None, round_no: int, rewrite: bool = True, deal=None) -> DataFrame:
     mirrored = rewrite and rule.mirror() is not None
-    df = star_links(g, rule, facts, edges, touch) if mirrored else match(g, rule, facts, touch, edges)
+    if deal is not None:
+        deal.at = (round_no, rule.name)
+    df = star_links(g, rule, facts, edges, touch, deal) if mirrored else match(g, rule, facts, touch, edges, deal)
     return _rows(df, rule, round_no)
 
 
 def _fresh(rows: DataFrame, c: Closure) -> DataFrame:
     """Rows that the closure does not entail."""
-    at = c.term_cls.join(c.cls_value.select("cls", "value"), "cls", "left")
+    at = c.terms
     t1 = at.select(F.col("nid").alias("n1"), F.col("attr").alias("a1"), F.col("cls").alias("_c1"), F.col("value").alias("_v1"))
     t2 = at.select(F.col("nid").alias("n2"), F.col("attr").alias("a2"), F.col("cls").alias("_c2"), F.col("value").alias("_v2"))
     df = rows.join(t1, ["n1", "a1"], "left").join(t2, ["n2", "a2"], "left")
@@ -162,45 +165,52 @@ def _fresh(rows: DataFrame, c: Closure) -> DataFrame:
 def chase(
     g: PropertyGraph, rules: list[GraphRule], truth: list[DataFrame], focus: DataFrame | None = None, mode: str = "delta", user=None,
     max_fields: int = 8, max_rounds: int | None = None, order: list[str] | None = None, rewrite: bool = True, by_value: bool = True, until=None,
+    workers: Workers | None = None,
 ) -> ChaseResult:
     """Fixes that follow from rules and truth.
 
     mode "direct": every rule over all matches that touch designated nodes, each round (with
     order, one rule a round in that order); "delta": active rules only, over matches that
-    touch nodes of the last fixes; "balanced": as delta, all nodes designated. A user is asked
-    for fields of remaining violations when nothing more follows. The chase ends by itself;
-    with max_rounds it raises when so many supersteps have not ended it.
+    grow from nodes of the last fixes. A user is asked for fields of remaining violations when
+    nothing more follows. The chase ends by itself; with max_rounds it raises when so many
+    supersteps have not ended it. The closure, the edges and the designated nodes are kept and
+    changed by what the last fixes moved; workers places the matches of every superstep.
     """
     spark = g.nodes.sparkSession
     began = time.time()
     premise_attrs = sorted({a for r in rules for x in r.premise for _, a in x.terms()})
-    fixes = cut(functools.reduce(DataFrame.unionByName, truth) if truth else spark.createDataFrame([], FIXES), "fixes")
-    state = close(fixes)
+    said = cut(functools.reduce(DataFrame.unionByName, truth) if truth else spark.createDataFrame([], FIXES), "fixes")
+    parts, state = [said], close(said)  # fixes stay in the parts they came in
     following = precedence(rules)
     designated, frontier, active, log = focus, focus, list(rules), []
     supersteps, turn = 0, 0
-    counters = {"fixes": 0, "supersteps": 0, "rules_run": 0}
+    counters = {"fixes": 0, "supersteps": 0, "rules_run": 0, "changed_terms": 0}
+    fixes = lambda: functools.reduce(DataFrame.unionByName, parts)
 
     def stopped() -> ChaseResult | None:
         bad = state.conflicts(g)
         if bad.limit(1).isEmpty():
             return None
-        return ChaseResult(False, fixes, bad, None, designated, supersteps, state, log, counters)
+        return ChaseResult(False, fixes(), bad, None, designated, supersteps, state, log, counters)
 
     if out := stopped():
         return out
-    idle, terms_now, flat = 0, None, None
+    idle, flat, edges, merged = 0, None, None, state.moved if "same_node" in state.kinds else None
     while True:
         if max_rounds is not None and supersteps >= max_rounds:
             raise RuntimeError(f"the chase has not ended after {max_rounds} supersteps")
         supersteps += 1
-        if flat is None:  # the graph is contracted anew only after a merge
-            flat = contract(g, state)
-            flat = PropertyGraph(cut(flat.nodes, "nodes"), cut(flat.edges, "edges"), flat.attrs)
-            edges = cut(flat.labelled_edges(), "labelled")
+        if flat is None:
+            edges, flat = cut(g.labelled_edges(), "labelled", ("elabel",)), g
+        if merged is not None:  # merged nodes go, and their edges with them
+            old = edges
+            edges = cut(contract_edges(edges, merged), "labelled", ("elabel",))
+            release(old)
+            flat = PropertyGraph(cut(flat.nodes.join(merged.select(F.col("node").alias("nid")), "nid", "left_anti"), "nodes"), edges, g.attrs)
+            merged = None
         facts = state.facts(g, premise_attrs, by_value)
-        facts = Facts(cut(facts.terms, "facts"), facts.neq_nodes, facts.neq_terms, facts.neq_consts, by_value)
-        known = state.term_keys() if terms_now is None else terms_now
+        if premise_attrs:
+            facts = Facts(cut(facts.terms, "facts"), facts.neq_nodes, facts.neq_terms, facts.neq_consts, by_value)
         now = active
         if order is not None:
             now = [r for r in rules if r.name == order[turn % len(order)]]
@@ -211,42 +221,51 @@ def chase(
         counters["rules_run"] += len(now)
         new = None
         if now:
-            derived = functools.reduce(DataFrame.unionByName, [derive(flat, r, facts, edges, touch, supersteps, rewrite) for r in now])
+            derived = functools.reduce(DataFrame.unionByName, [derive(flat, r, facts, edges, touch, supersteps, rewrite, workers) for r in now])
             new = cut(_fresh(derived, state), "delta")
+        release(facts.terms)
         if new is None or new.isEmpty():
             idle += 1
             if order is not None and idle < len(order):
                 continue
-            asked = user.round(repair(g, state), rules, designated, fixes, max_fields) if user is not None else None
+            asked = user.round(g, state, rules, designated, fixes(), max_fields) if user is not None else None
             if asked is None:
                 break
             log.append({"round": len(log) + 1, "fields": asked.count()})
-            new = cut(truth_fixes(asked)[0].withColumn("round", F.lit(supersteps)), "asked")
+            new = cut(asked.withColumn("round", F.lit(supersteps)), "asked")
         idle = 0
-        fixes = cut(fixes.unionByName(new), "fixes")
-        state = close(fixes)
-        counters["fixes"], counters["supersteps"] = fixes.filter("round > 0").count(), supersteps
+        parts.append(new)
+        state = extend(state, new)
+        counters["supersteps"] = supersteps
+        counters["changed_terms"] += state.changed.count()
         if out := stopped():
             return out
         if until is not None and until(state):
             break
-        named = new.select(F.col("n1").alias("nid")).unionByName(new.filter("n2 is not null").select(F.col("n2").alias("nid")))
-        terms_now = cut(state.term_keys(), "keys")
-        changed = cut(terms_now.exceptAll(known), "changed")
-        moved = changed.select("nid") if mode != "direct" else named.limit(0)
-        frontier = cut(state.rep(named.unionByName(moved), "nid").distinct(), "frontier")
+        done = new.select("rule", "kind").distinct().collect()  # rules times kinds: a handful
+        merges = any(r["kind"] == "same_node" for r in done)
+        if designated is None and mode != "direct":
+            # all matches have been seen: only a changed term, or a merged node's edges, can add one
+            named = state.moved.select(F.col("rep").alias("nid")) if merges else state.changed.select("nid").limit(0)
+        else:
+            named = state.rep(new.select(F.col("n1").alias("nid")).unionByName(new.filter("n2 is not null").select(F.col("n2").alias("nid"))), "nid")
+        named = named if mode == "direct" else cut(named.distinct(), "named")
+        frontier = named if mode == "direct" else named.unionByName(state.changed.select("nid"))
+        frontier = cut(frontier.distinct(), "frontier")
         if designated is not None:
             designated = cut(state.rep(designated.select("nid").unionByName(frontier), "nid").distinct(), "designated")
-        done = new.select("rule", "kind").distinct().collect()  # rules times kinds: a handful
         if mode != "direct":
-            seen = frontier.join(flat.nodes, "nid").select("label").distinct().collect()  # labels: a handful
-            attrs = changed.select("attr").distinct().collect()  # attributes: a handful
+            # labels, a handful, of nodes whose surroundings are new: the designated and the merged
+            wide = named if designated is None else frontier
+            seen = wide.join(flat.nodes, "nid").select("label").distinct().collect()
+            attrs = state.changed.select("attr").distinct().collect()  # attributes: a handful
             fired = {r["rule"] for r in done}
             active = activate(rules, following, fired & set(following), [(l["label"], None) for l in seen] + [(None, a["attr"]) for a in attrs])
-        if any(r["kind"] == "same_node" for r in done):
-            flat = None
+        if merges:
+            merged = state.moved
+    counters["fixes"] = fixes().filter("round > 0").count()
     counters["seconds"] = round(time.time() - began, 2)
-    return ChaseResult(True, fixes, None, repair(g, state), designated, supersteps, state, log, counters)
+    return ChaseResult(True, fixes(), None, repair(g, state), designated, supersteps, state, log, counters)
 
 
 def direct_chase(g, rules, truth, focus=None, order=None, **kw) -> ChaseResult:
@@ -257,37 +276,66 @@ def delta_chase(g, rules, truth, focus, user=None, max_fields=8, **kw) -> ChaseR
     return chase(g, rules, truth, focus, mode="delta", user=user, max_fields=max_fields, **kw)
 
 
-def balanced_chase(g, rules, truth, focus=None, rule_filter: str | None = None, **kw) -> ChaseResult:
-    """All active rules a superstep. rule_filter "value" or "key" gives the two ablations."""
+def balanced_chase(g, rules, truth, focus=None, rule_filter: str | None = None, p: int | None = None, placement: str = "balanced", **kw) -> ChaseResult:
+    """All active rules a superstep. rule_filter "value" or "key" gives two ablations, placement "random" the third.
+
+    With p, partial matches and the candidates that complete them are placed on p workers:
+    evenly by their numbers, or at random with their first node; ChaseResult.workers has the loads.
+    """
     kept = [r for r in rules if rule_filter is None or r.kind == rule_filter]
+    workers = Workers(p, placement) if p else None
     # without a focus the first superstep looks at every match, the next ones at the last fixes
-    return chase(g, kept, truth, focus, mode="delta", **kw)
+    out = chase(g, kept, truth, focus, mode="delta", workers=workers, **kw)
+    out.workers = workers
+    return out
 
 
-clean_offline = balanced_chase
+def clean_offline(g, rules, truth, **kw) -> ChaseResult:
+    """The whole graph without a user: certain fixes, perhaps not all."""
+    return balanced_chase(g, rules, truth, None, **kw)
 
 
 class GoldUser:
-    """Answers fields from the gold cells (nid, attr, value)."""
+    """Answers fields from the gold cells (nid, attr, value), and pairs of nodes from (nid, entity) if given."""
 
-    def __init__(self, gold: DataFrame):
-        self.gold = gold
+    def __init__(self, gold: DataFrame, entities: DataFrame | None = None):
+        self.gold, self.entities = gold, entities
 
     def answer(self, fields: DataFrame) -> DataFrame:
         return self.gold.join(fields.select("nid", "attr"), ["nid", "attr"], "left_semi").select("nid", "attr", "value")
 
-    def round(self, now: PropertyGraph, rules: list[GraphRule], designated: DataFrame | None, fixes: DataFrame, cap: int) -> DataFrame | None:
-        """Fields of the remaining violations, those in most violations first, and their answers."""
-        fields = relevant_fields(now, rules, designated)
+    def judge(self, pairs: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """Of pairs (nid1, nid2) those that are one entity, and those that are not; a node without an entity is its own."""
+        if self.entities is None:
+            return pairs.limit(0), pairs.limit(0)
+        of = lambda c: self.entities.select(F.col("nid").alias(c), F.col("entity").alias(f"_{c}"))
+        known = pairs.join(of("nid1"), "nid1", "left").join(of("nid2"), "nid2", "left").withColumns({"_nid1": F.coalesce("_nid1", "nid1"), "_nid2": F.coalesce("_nid2", "nid2")})
+        same = F.col("_nid1") == F.col("_nid2")
+        return known.filter(same).select("nid1", "nid2"), known.filter(~same).select("nid1", "nid2")
+
+    def round(self, g: PropertyGraph, state: Closure, rules: list[GraphRule], designated: DataFrame | None, fixes: DataFrame, cap: int) -> DataFrame | None:
+        """Answers as fixes to fields of the remaining violations: cells first, those in most violations first, then pairs of nodes."""
+        now = repair(g, state)
+        plain = PropertyGraph(now.nodes, now.edges, now.attrs.select("nid", "attr", "value").filter("value is not null"))
+        found = cut(violations(plain, rules, designated), "violations")
         told = fixes.filter("kind = 'const' and rule = 'truth'").select(F.col("n1").alias("nid"), F.col("a1").alias("attr"))
-        fields = fields.join(told, ["nid", "attr"], "left_anti").orderBy(F.col("n").desc(), "nid", "attr").limit(cap)
-        said = self.answer(fields)
-        return None if said.isEmpty() else cut(said, "answers")
+        fields = relevant_fields(found, rules).join(told, ["nid", "attr"], "left_anti").orderBy(F.col("n").desc(), "nid", "attr").limit(cap)
+        said = cut(self.answer(fields), "answers")
+        rows, left = truth_fixes(said), cap - fields.count()
+        if left > 0 and self.entities is not None:
+            pairs = relevant_pairs(found, rules)
+            known = state.neq_nodes.select(F.least("a", "b").alias("nid1"), F.greatest("a", "b").alias("nid2"))
+            pairs = cut(pairs.join(known, ["nid1", "nid2"], "left_anti").orderBy(F.col("n").desc(), "nid1", "nid2").limit(left), "pairs")
+            rows += truth_fixes(None, *self.judge(pairs))
+        out = cut(functools.reduce(DataFrame.unionByName, rows), "answers")
+        return None if out.isEmpty() else out
 
 
 class CallbackUser(GoldUser):
     """Answers by a function from a list of (nid, attr) to a list of (nid, attr, value)."""
 
+    entities = None
+
     def __init__(self, fn):
         self.fn = fn
 
@@ -296,19 +344,35 @@ class CallbackUser(GoldUser):
         return fields.sparkSession.createDataFrame(self.fn(asked), "nid string, attr string, value string")
 
 
-def relevant_fields(g: PropertyGraph, rules: list[GraphRule], focus: DataFrame | None) -> DataFrame:
-    """(nid, attr, n): terms of the literals of violations, by the number of violations they occur in."""
-    plain = PropertyGraph(g.nodes, g.edges, g.attrs.select("nid", "attr", "value").filter("value is not null"))
-    found = violations(plain, rules, focus)
+def _bound(v: str):
+    return F.regexp_extract("match", rf"(?:^|;){v}=([^;]*)", 1)
+
+
+def relevant_fields(found: DataFrame, rules: list[GraphRule]) -> DataFrame:
+    """(nid, attr, n): terms of the literals of violations (rule, match), by the number of violations they occur in."""
     out = []
     for r in rules:
         terms = sorted({t for x in r.premise + r.consequence for t in x.terms()})
         if terms:
-            pairs = F.explode(F.array(*[F.struct(F.regexp_extract("match", rf"(?:^|;){v}=([^;]*)", 1).alias("nid"), F.lit(a).alias("attr")) for v, a in terms])).alias("f")
+            pairs = F.explode(F.array(*[F.struct(_bound(v).alias("nid"), F.lit(a).alias("attr")) for v, a in terms])).alias("f")
             out.append(found.filter(F.col("rule") == r.name).select(pairs).select("f.*"))
+    if not out:
+        return found.sparkSession.createDataFrame([], "nid string, attr string, n long")
     return functools.reduce(DataFrame.unionByName, out).groupBy("nid", "attr").agg(F.count("*").alias("n"))
 
 
+def relevant_pairs(found: DataFrame, rules: list[GraphRule]) -> DataFrame:
+    """(nid1, nid2, n): nodes that an id literal of a violation names, by the number of violations."""
+    out = []
+    for r in rules:
+        for x in (x for x in r.premise + r.consequence if x.kind == "id"):
+            a, b = _bound(x.x), _bound(x.y)
+            out.append(found.filter(F.col("rule") == r.name).select(F.least(a, b).alias("nid1"), F.greatest(a, b).alias("nid2")).filter("nid1 <> nid2"))
+    if not out:
+        return found.sparkSession.createDataFrame([], "nid1 string, nid2 string, n long")
+    return functools.reduce(DataFrame.unionByName, out).groupBy("nid1", "nid2").agg(F.count("*").alias("n"))
+
+
 class OnlineSession:
     """Repeated online cleaning that gathers truth."""
 
@@ -318,7 +382,8 @@ class OnlineSession:
     def pick(self, focus: DataFrame) -> ChaseResult:
         out = delta_chase(self.g, self.rules, self.truth, focus, self.user)
         if out.valid:
-            self.truth = [out.fixes.filter("kind in ('const', 'same_node')").withColumns({"rule": F.lit("truth"), "round": F.lit(0)})]
+            # all that was told or deduced is certain from now on: truth only grows
+            self.truth = [cut(out.fixes.withColumns({"rule": F.lit("truth"), "round": F.lit(0)}).distinct(), "truth")]
         return out
 
 

@@ -8,6 +8,8 @@ from operator import mul
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from verigraph.plans.cut import cut
+
 
 def slot(indices: list[Column], sizes: list[Column], p: int) -> Column:
     """Worker of a combination: its indices as digits of a mixed-radix number, modulo p."""
@@ -34,5 +36,43 @@ def balanced_combinations(lists: list[DataFrame], p: int) -> DataFrame:
     return out.withColumn("worker", w).repartition(p, "worker")
 
 
+def dealt(df: DataFrame, p: int, how: str = "balanced", seed: int = 11) -> DataFrame:
+    """The rows of df on p workers. "balanced": by dense numbers modulo p, so loads differ by one; "random": with the home of their first node."""
+    first = df.columns[0]
+    if how == "balanced":
+        placed = numbered(df, first, max(p, 8)).withColumn("worker", F.pmod("idx", F.lit(p)).cast("int")).drop("idx")
+    else:
+        placed = df.withColumn("worker", F.pmod(F.xxhash64(first, F.lit(seed)), F.lit(p)).cast("int"))
+    return placed.repartition(p, "worker")
+
+
+class Workers:
+    """Places partial matches and candidates of a chase on p workers, and counts the rows each gets.
+
+    One row per worker, rule and stage reaches the driver.
+    """
+
+    def __init__(self, p: int, how: str = "balanced"):
+        self.p, self.how, self.at, self.loads = p, how, (0, ""), []
+
+    def __call__(self, df: DataFrame, stage: str) -> DataFrame:
+        placed = cut(dealt(df.drop("worker"), self.p, self.how), "placed")
+        for r in placed.groupBy("worker").agg(F.count("*").alias("n")).collect():
+            self.loads.append((*self.at, stage, r["worker"], r["n"]))
+        return placed.drop("worker")
+
+    def balance(self, stage: str | None = None) -> list[tuple[int, float, int]]:
+        """(superstep, largest over mean load, rows) of all rules together."""
+        out = []
+        for step in sorted({x[0] for x in self.loads}):
+            load = dict.fromkeys(range(self.p), 0)
+            for s, _, at, w, n in self.loads:
+                if s == step and stage in (None, at):
+                    load[w] += n
+            if total := sum(load.values()):
+                out.append((step, max(load.values()) * self.p / total, total))
+        return out
+
+
 def combinations(sizes: list[int]) -> int:
     return functools.reduce(mul, sizes, 1)

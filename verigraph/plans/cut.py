@@ -23,15 +23,31 @@ def shared_root(spark: SparkSession) -> str:
     return _own[app]
 
 
-def cut(df: DataFrame, label: str = "cut") -> DataFrame:
-    """df written to shared storage and read back: later plans start from its files.
+def cut(df: DataFrame, label: str = "cut", by: tuple[str, ...] = ()) -> DataFrame:
+    """df written to shared storage and read back: later plans start from its files. With `by`, a folder per value of these.
 
     A checkpointed frame would carry the constraints of its plan along, and these double with
     every superstep; files carry none, are read by column, and have true sizes.
     """
     path = f"{shared_root(df.sparkSession)}/verigraph/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    (df.write.partitionBy(*by) if by else df.write).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path).select(*df.columns)
+    out._cut_at = path
+    return out
+
+
+def stored(g):
+    """A property graph as tables in shared storage, so that no later plan derives it again."""
+    return type(g)(cut(g.nodes, "nodes"), cut(g.edges, "edges"), cut(g.attrs, "attrs"))
+
+
+def release(*frames: DataFrame | None) -> None:
+    """Drop the files of cut frames that nothing reads any more."""
+    for df in frames:
+        if path := getattr(df, "_cut_at", None):
+            spark = df.sparkSession
+            at = spark._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
 
 
 @atexit.register

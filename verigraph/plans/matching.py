@@ -42,13 +42,21 @@ def ball(edges: DataFrame, seeds: DataFrame, hops: int) -> DataFrame:
     return near
 
 
-def _component(g: PropertyGraph, edges: DataFrame, rule: GraphRule, names: list[str]) -> DataFrame:
+def _next(todo: list[tuple[str, str, str]], bound: set[str]) -> int:
+    """The edge to join next: one with both ends bound only filters, one followed forward binds an end, one followed backward may fan out."""
+    rank = lambda e: 0 if {e[0], e[2]} <= bound else 1 if e[0] in bound else 2 if e[2] in bound else 3
+    return min(range(len(todo)), key=lambda i: (rank(todo[i]), i))
+
+
+def _component(g: PropertyGraph, edges: DataFrame, rule: GraphRule, names: list[str], start: DataFrame | None = None, first: str | None = None) -> DataFrame:
+    """Matches of a connected part of the pattern; with start, a frame that binds `first`, those that grow from its rows."""
     labels, todo = rule.pattern.labels, [e for e in rule.pattern.edges if e[0] in names]
     if not todo:
-        return label_filter(g.nodes, "label", labels[names[0]]).select(F.col("nid").alias(names[0]))
-    out, bound = None, set()
+        nodes = label_filter(g.nodes, "label", labels[names[0]]).select(F.col("nid").alias(names[0]))
+        return nodes if start is None else start.join(nodes, names[0])
+    out, bound = start, {first} if start is not None else set()
     while todo:
-        s, e, d = todo.pop(next((i for i, x in enumerate(todo) if bound & {x[0], x[2]}), 0))
+        s, e, d = todo.pop(_next(todo, bound))
         step = label_filter(label_filter(label_filter(edges, "elabel", e), "slabel", labels[s]), "dlabel", labels[d])
         step = step.filter("src = dst").select(F.col("src").alias(s)) if s == d else step.select(F.col("src").alias(s), F.col("dst").alias(d))
         step = step.distinct() if e == WILD else step
@@ -57,6 +65,32 @@ def _component(g: PropertyGraph, edges: DataFrame, rule: GraphRule, names: list[
     return out
 
 
+def _told(rule: GraphRule, facts: Facts | None, names: list[str]) -> tuple[str, DataFrame] | tuple[None, None]:
+    """A variable that the premise binds to a constant, and the nodes that have it: the pattern grows from these."""
+    for lit in rule.premise if facts is not None else ():
+        if lit.kind == "const" and lit.op == "=" and lit.x in names:
+            return lit.x, facts.terms.filter((F.col("attr") == lit.attr) & (F.col("value") == lit.const)).select(F.col("nid").alias(lit.x)).distinct()
+    return None, None
+
+
+def _grown(g: PropertyGraph, edges: DataFrame, rule: GraphRule, names: list[str], facts: Facts | None, touch: DataFrame | None, deal) -> DataFrame:
+    """Matches of one part of the pattern. With touch those with a touched node, grown from each variable in turn."""
+    if touch is not None:
+        hot = touch.select("nid").distinct()
+        starts = [(v, hot.select(F.col("nid").alias(v))) for v in names]
+    else:
+        v, told = _told(rule, facts, names)
+        if v is None and deal is None:
+            return _component(g, edges, rule, names)
+        v = v or names[0]
+        starts = [(v, told if told is not None else label_filter(g.nodes, "label", rule.pattern.labels[v]).select(F.col("nid").alias(v)))]
+    if deal is not None:
+        starts = [(v, deal(df, "partial")) for v, df in starts]
+    out = [_component(g, edges, rule, names, df, v) for v, df in starts]
+    out = out[0] if len(out) == 1 else functools.reduce(DataFrame.unionByName, out).dropDuplicates(names)
+    return out if deal is None else deal(out, "candidates")
+
+
 def _attach(df: DataFrame, facts: Facts, terms: list[tuple[str, str]], how: str = "inner") -> DataFrame:
     for x, a in terms:
         side = facts.terms.filter(F.col("attr") == a).select(F.col("nid").alias(x), F.col("key").alias(f"{x}.{a}"), F.col("value").alias(f"{x}.{a}="))
@@ -95,21 +129,20 @@ def _hold(df: DataFrame, lit: Literal, facts: Facts) -> DataFrame:
     return told.unionByName(df.filter(differ)).distinct() if facts.by_value else told
 
 
-def match(g: PropertyGraph, rule: GraphRule, facts: Facts | None = None, touch: DataFrame | None = None, edges: DataFrame | None = None) -> DataFrame:
+def match(g: PropertyGraph, rule: GraphRule, facts: Facts | None = None, touch: DataFrame | None = None, edges: DataFrame | None = None, deal=None) -> DataFrame:
     """Homomorphic matches, a column per variable; with facts only those whose premise holds.
 
-    touch keeps matches with a variable among these nodes, and then only edges within the
-    pattern's diameter of them are joined (if the pattern hangs together).
+    touch keeps matches with a variable among these nodes; a pattern that hangs together then
+    grows from them edge by edge and nothing else is joined. deal(df, stage) places bindings
+    on workers before they are completed ("partial") and checked ("candidates").
     """
     edges = g.labelled_edges() if edges is None else edges
     parts = rule.pattern.components()
-    if touch is not None and len(parts) == 1 and rule.pattern.edges:
-        near = ball(g.edges, touch, rule.pattern.diameter())
-        edges = edges.join(near.withColumnRenamed("nid", "src"), "src", "left_semi").join(near.withColumnRenamed("nid", "dst"), "dst", "left_semi")
+    near = touch if len(parts) == 1 else None
     premise = rule.premise if facts is not None else ()
     pending, out = list(premise), None
     for names in parts:
-        df = _component(g, edges, rule, names)
+        df = _grown(g, edges, rule, names, facts, near, deal)
         if facts is not None:
             terms = sorted({t for lit in premise for t in lit.terms() if t[0] in names})
             absent_ok = {t for lit in premise if lit.op == "!=" and facts.neq_consts is not None for t in lit.terms()}
@@ -130,7 +163,7 @@ def match(g: PropertyGraph, rule: GraphRule, facts: Facts | None = None, touch:
     for lit in pending:
         out = _hold(out, lit, facts)
     names = [v for v, _ in rule.pattern.nodes]
-    if touch is not None:
+    if touch is not None and near is None:
         hot = touch.select(F.col("nid").alias("_t")).distinct()
         kept = [out.join(hot.withColumnRenamed("_t", v), v, "left_semi") for v in names]
         out = functools.reduce(DataFrame.unionByName, kept).dropDuplicates(names)

@@ -13,6 +13,7 @@ from verigraph.model import PropertyGraph, attrs_to_edges, edges_to_attrs
 from verigraph.operators import baselines, discovery, placement
 from verigraph.operators.chase import GoldUser, balanced_chase, covers, delta_chase, direct_chase, is_certain, is_consistent, truth_fixes
 from verigraph.operators.closure import FIXES, close
+from verigraph.plans.cut import cut, stored
 from verigraph.plans.matching import ball, match, violations
 from verigraph.rules import COMMERCE, RULES, pick
 from verigraph.sources import graphs, synth
@@ -34,9 +35,9 @@ def query(name: str, sql: str | None = None):
 
 
 def dirty(spark: SparkSession, d: str, err: float = ERR) -> tuple[PropertyGraph, PropertyGraph, DataFrame]:
-    clean = graphs.commerce(spark, d)
+    clean = stored(graphs.commerce(spark, d))
     noisy, log = synth.inject_values(clean, err)
-    return clean, noisy, log
+    return clean, PropertyGraph(clean.nodes, clean.edges, cut(noisy.attrs, "attrs")), cut(log, "log")
 
 
 DIRTY = tw.graph_ctes("commerce", tw.noise_ctes(ERR, 42, synth.COPIES))
@@ -153,7 +154,7 @@ _FIXED = f"""WITH {DIRTY} SELECT l.nid, l.attr, l.old AS value FROM error_log l
 def fix_value_rules(s, d):
     """Cells that change, with their certain values."""
     clean, noisy, log, out = _value_chase(s, d)
-    return measures.changed_cells(noisy, out.repair).join(log.select("nid", "attr"), ["nid", "attr"], "left_semi")
+    return measures.changed_cells(noisy, out.repair)
 
 
 @query("repair_attrs", f"""WITH {DIRTY}, f AS ({_FIXED.split('AS (', 1)[0] and "SELECT l.nid, l.attr, l.old FROM error_log l JOIN nodes n ON n.nid = l.nid WHERE (label = 'line' AND attr = 'item_no') OR label = 'order' OR attr IN ('nation_name', 'region_name') OR label = 'part'"})
@@ -177,8 +178,7 @@ def fix_created_attribute(s, d):
 @functools.lru_cache(maxsize=4)
 def _key_chase(s, d):
     """Nations and customers duplicated: regions, nations, customers and orders match recursively."""
-    clean = graphs.commerce(s, d)
-    noisy, log = synth.inject_duplicates(clean, ERR, labels=("nation", "customer"))
+    noisy, log = _with_copies(s, d)
     keys = noisy.attrs.filter(F.col("attr") == "name")
     return noisy, log, balanced_chase(noisy, pick("C04", "C07", "C08"), truth_fixes(keys))
 
@@ -199,7 +199,8 @@ def repair_edges(s, d):
     return _key_chase(s, d)[2].repair.edges
 
 
-query("measure_entities_recall")(lambda s, d: measures.scores(measures.entity_counts(_key_chase(s, d)[2].closure.node_rep, _key_chase(s, d)[1])))
+_COPIES = f"{tw.graph_ctes('commerce')}, {tw.duplicate_ctes(ERR, 42, ('nation', 'customer'))}"
+query("measure_entities_recall", f"WITH {_COPIES} SELECT count(*) AS n_fixes, count(*) AS n_true, count(*) AS n_errors, count(*) AS n_fixed, 1.0::DOUBLE AS precision, 1.0::DOUBLE AS recall, 1.0::DOUBLE AS f FROM chosen")(lambda s, d: measures.scores(measures.entity_counts(_key_chase(s, d)[2].closure.node_rep, _key_chase(s, d)[1])))
 query("measure_false_matches", "SELECT CAST(0 AS BIGINT) AS n_false")(lambda s, d: measures.false_matches(_key_chase(s, d)[2].closure.node_rep, _key_chase(s, d)[1]))
 query("measure_values_recall", f"WITH {DIRTY} SELECT CAST(count(*) AS BIGINT) AS n_errors FROM error_log")(
     lambda s, d: measures.value_counts(measures.changed_cells(_value_chase(s, d)[1], _value_chase(s, d)[3].repair), _value_chase(s, d)[0].attrs, _value_chase(s, d)[2]).select("n_errors")
@@ -229,7 +230,7 @@ def fix_dialogue_chain(s, d):
 def fix_values_only(s, d):
     clean, noisy, log = dirty(s, d)
     out = balanced_chase(noisy, pick(*_VALUE, "C07"), _truth(clean), rule_filter="value")
-    return measures.changed_cells(noisy, out.repair).join(log.select("nid", "attr"), ["nid", "attr"], "left_semi")
+    return measures.changed_cells(noisy, out.repair)
 
 
 @query("fix_entities_only", SQL["fix_recursive_keys"])
@@ -239,20 +240,34 @@ def fix_entities_only(s, d):
     return out.closure.node_rep.filter("node <> rep").select(F.col("node").alias("copy"), "rep")
 
 
-@query("direct_chase_focus")
+#: One name rule from a focus of orders reaches the customers of these, and then all their orders.
+_NEAR = f"""WITH {DIRTY}, focus AS (SELECT nid FROM (SELECT DISTINCT nid FROM error_log WHERE attr = 'cust_name') ORDER BY md5(nid || '|1'), nid LIMIT {{n}}),
+ told AS (SELECT o.src AS o, o.dst AS c FROM edges o WHERE o.elabel = 'placed_by' AND o.dst IN (SELECT dst FROM edges JOIN focus ON src = nid WHERE elabel = 'placed_by'))"""
+_NEAR_FIXES = "SELECT 'same_term' AS kind, o AS n1, 'cust_name' AS a1, c AS n2, 'name' AS a2, CAST(NULL AS VARCHAR) AS value, 'C03' AS rule FROM told"
+
+
+@query("direct_chase_focus", _NEAR.format(n=2) + _NEAR_FIXES)
 def direct_chase_focus(s, d):
     clean, noisy, log = dirty(s, d)
     focus = synth.sample_focus(log.filter("attr = 'cust_name'"), 2, 1)
     return direct_chase(noisy, pick("C03"), _truth(clean), focus).fixes.filter("round > 0").drop("round")
 
 
+@query("delta_chase_focus", SQL["direct_chase_focus"])
+def delta_chase_focus(s, d):
+    clean, noisy, log = dirty(s, d)
+    focus = synth.sample_focus(log.filter("attr = 'cust_name'"), 2, 1)
+    return delta_chase(noisy, pick("C03"), _truth(clean), focus).fixes.filter("round > 0").drop("round")
+
+
 @query("baseline_trusting_round1", f"""WITH {DIRTY}, p AS (SELECT o AS nid, 'cust_name' AS attr, v.value FROM ({tw.matches_sql(RULES['C03'])}) m JOIN attrs v ON v.nid = m.c AND v.attr = 'name' LEFT JOIN attrs w ON w.nid = m.o AND w.attr = 'cust_name' WHERE w.value IS DISTINCT FROM v.value),
  n AS (SELECT nid, attr, value, count(*) AS n FROM p GROUP BY ALL), r AS (SELECT *, row_number() OVER (PARTITION BY nid, attr ORDER BY n DESC, value) AS r FROM n) SELECT nid, attr, value FROM r WHERE r = 1""")
 def baseline_trusting_round1(s, d):
     return baselines.vote(baselines.proposals(dirty(s, d)[1], pick("C03")))
 
 
-@query("baseline_trusting")
+#: Names of customers and nations are right, so two rules that copy them give one round of changes.
+@query("baseline_trusting", f"WITH {DIRTY} SELECT nid, attr, old AS value FROM error_log WHERE attr = 'cust_name' OR (attr = 'nation_name' AND nid LIKE 'c:%')")
 def baseline_trusting(s, d):
     noisy = dirty(s, d)[1]
     return measures.changed_cells(noisy, baselines.trusting_repair(noisy, pick("C03", "C14"), "values")[0])
@@ -264,17 +279,38 @@ def baseline_key_matcher(s, d):
     return baselines.key_match(noisy, pick("C04", "C07", "C08")).filter("node <> rep").select(F.col("node").alias("copy"), "rep")
 
 
-@query("baseline_cluster_pairs")
+@functools.lru_cache(maxsize=4)
+def _with_copies(s, d):
+    noisy, log = synth.inject_duplicates(graphs.commerce(s, d), ERR, labels=("nation", "customer"))
+    return stored(noisy), cut(log, "log")
+
+
+@query("baseline_cluster_pairs", tw.clusters_sql(_COPIES, "nation", "name", 0.6))
 def baseline_cluster_pairs(s, d):
-    return baselines.cluster_resolve(_key_chase(s, d)[0], "nation", "name")
+    return baselines.cluster_resolve(_with_copies(s, d)[0], "nation", "name")
+
+
+@query("baseline_cluster_customers", tw.clusters_sql(_COPIES, "customer", "name", 0.6))
+def baseline_cluster_customers(s, d):
+    return baselines.cluster_resolve(_with_copies(s, d)[0], "customer", "name")
 
 
 # decisions
-query("consistent_flag", "SELECT true AS consistent")(lambda s, d: s.createDataFrame([(is_consistent(graphs.commerce(s, d), pick("C14", "C16"), _truth(graphs.commerce(s, d), ("name",)))[0],)], "consistent boolean"))
+def _coverage(s, d):
+    """Violations that remain with all names in the truth, and with the name of nation 3 alone: a cell without a certain value is one."""
+    clean, noisy, _ = dirty(s, d)
+    some = truth_fixes(clean.attrs.filter("attr = 'name' and nid = 'n:3'"))
+    n = lambda rules, truth: covers(noisy, rules, truth)[1].agg(F.count("*").alias("n"))
+    return n(pick("C14", "C16"), _truth(clean, ("name",))).select(F.col("n").alias("covered")).crossJoin(n(pick("C14"), some).select(F.col("n").alias("left_over")))  # one row each
+
+
+query("consistent_flag", "SELECT true AS consistent, count(*) = 0 AS trainable FROM labels WHERE quality = 1 AND toxic = 1")(
+    lambda s, d: s.createDataFrame([(is_consistent(graphs.commerce(s, d), pick("C14", "C16"), _truth(graphs.commerce(s, d), ("name",)))[0], is_consistent(graphs.corpus(s, d), pick("D03a", "D03b"), truth_fixes(graphs.corpus(s, d).attrs.filter("attr in ('quality', 'toxic')")))[0])], "consistent boolean, trainable boolean")
+)
 query("conflict_rows", "SELECT CAST(count(*) AS BIGINT) AS n FROM labels WHERE quality = 1 AND toxic = 1")(
     lambda s, d: is_consistent(graphs.corpus(s, d), pick("D03a", "D03b"), truth_fixes(graphs.corpus(s, d).attrs.filter("attr in ('quality', 'toxic')")))[1].select("cls").distinct().agg(F.count("*").alias("n"))
 )
-query("coverage_violations", "SELECT CAST(0 AS BIGINT) AS n")(lambda s, d: covers(dirty(s, d)[1], pick("C14", "C16"), _truth(graphs.commerce(s, d), ("name",)))[1].agg(F.count("*").alias("n")))
+query("coverage_violations", f"WITH {DIRTY} SELECT CAST(0 AS BIGINT) AS covered, (SELECT count(*) FROM edges WHERE elabel = 'in' AND src LIKE 'c:%' AND dst <> 'n:3') AS left_over")(_coverage)
 query("certain_fix_flag", "SELECT true AS certain")(lambda s, d: s.createDataFrame([(is_certain(graphs.commerce(s, d), pick("C14"), _truth(graphs.commerce(s, d), ("name",)), None, ("same_term", "c:1", "nation_name", graphs.commerce(s, d).edges.filter("src = 'c:1' and elabel = 'in'").first()["dst"], "name", None)),)], "certain boolean"))
 
 # placement

@@ -8,12 +8,13 @@ from pyspark.sql import functions as F
 
 from verigraph import sql_twins as tw
 from verigraph.functions import measures
-from verigraph.model import from_cfd, from_egd, parse_rule
+from verigraph.model import PropertyGraph, from_cfd, from_egd, parse_rule
 from verigraph.operators import baselines, placement
-from verigraph.operators.chase import GoldUser, OnlineSession, bounds, delta_chase, precedence, truth_fixes
+from verigraph.operators.chase import GoldUser, OnlineSession, balanced_chase, bounds, delta_chase, precedence, truth_fixes
+from verigraph.operators.closure import close
 from verigraph.plans.matching import satisfies, violations
 from verigraph.queries_graph import SQL as GRAPH_SQL
-from verigraph.queries_graph import _H, _key_chase, dirty
+from verigraph.queries_graph import ERR, _fix_rows, _H, _key_chase, _with_copies, dirty
 from verigraph.rules import RULES, TEXTS, pick
 from verigraph.sources import graphs, synth
 
@@ -94,7 +95,98 @@ def session_truth_grows(s, d):
 
 # baseline variants
 query("baseline_trusting_entities", GRAPH_SQL["fix_recursive_keys"])(lambda s, d: baselines.trusting_repair(_key_chase(s, d)[0], pick("C04", "C07", "C08"), "entities")[1].filter("node <> rep").select(F.col("node").alias("copy"), "rep"))
-query("baseline_cluster_center")(lambda s, d: baselines.cluster_resolve(_key_chase(s, d)[0], "nation", "name", cluster="center"))
+#: Copies are the only near neighbours here, so the smaller of each pair is the centre.
+query("baseline_cluster_center", f"SELECT * FROM ({GRAPH_SQL['baseline_cluster_pairs']})")(lambda s, d: baselines.cluster_resolve(_with_copies(s, d)[0], "nation", "name", cluster="center"))
+
+
+# the balanced chase on placed work
+_COPIES = f"{tw.graph_ctes('commerce')}, {tw.duplicate_ctes(ERR, 42, ('nation', 'customer'))}"
+
+
+def _placed(s, d, placement):
+    noisy, _ = _with_copies(s, d)
+    return balanced_chase(noisy, pick("C04", "C07", "C08"), truth_fixes(noisy.attrs.filter("attr = 'name'")), p=8, placement=placement)
+
+
+for _how in ("even", "random"):
+    query(f"fix_balanced_{_how}", GRAPH_SQL["fix_recursive_keys"])(
+        lambda s, d, how=_how: _placed(s, d, "balanced" if how == "even" else how).closure.node_rep.filter("node <> rep").select(F.col("node").alias("copy"), "rep")
+    )
+
+
+@query("measure_balance", "SELECT true AS even_is_even, true AS random_is_not_better")
+def measure_balance(s, d):
+    """Largest over mean load of partial matches and candidates in each superstep: even numbers against random homes."""
+    even, loose = ({step: (x, n) for step, x, n in _placed(s, d, how).workers.balance()} for how in ("balanced", "random"))
+    # numbered loads differ by a row a rule and stage, whatever their number
+    level = all(x <= 1 + 8 * 2 * 3 / n for x, n in even.values())
+    return s.createDataFrame([(level, all(even[k][0] <= loose[k][0] + 1e-9 or even[k][1] < 1000 for k in even if k in loose))], "even_is_even boolean, random_is_not_better boolean")
+
+
+@query("fix_interleaved", f"""WITH {_COPIES} SELECT 'node' AS kind, copy AS n, CAST(NULL AS VARCHAR) AS attr, nid AS told FROM chosen
+ UNION ALL SELECT 'cell', nid, 'nation_name', n_name FROM (SELECT c.src AS nid, b.value AS n_name FROM led c JOIN nodes x ON x.nid = c.src AND x.label = 'customer' JOIN all_attrs b ON b.nid = c.dst AND b.attr = 'name' WHERE c.elabel = 'in')""")
+def fix_interleaved(s, d):
+    """Regions, nations, then customers match; a key over a cell that has to be repaired first waits for it.
+
+    Customers' nation names are wrong or not as they are: they come from the name of the
+    nation, and customers match by name and by these repaired cells.
+    """
+    noisy, _ = _with_copies(s, d)
+    blind = PropertyGraph(noisy.nodes, noisy.edges, noisy.attrs.withColumn("value", F.when((F.col("attr") == "nation_name") & F.col("nid").startswith("c:"), F.concat(F.lit("?"), "nid")).otherwise(F.col("value"))))
+    placed = parse_rule("K01: (c:customer), (d:customer) | c.name = d.name, c.nation_name = d.nation_name -> c.id = d.id")
+    out = balanced_chase(blind, [*pick("C07", "C08", "C14"), placed], truth_fixes(noisy.attrs.filter("attr = 'name'")))
+    nodes = out.closure.node_rep.filter("node <> rep").select(F.lit("node").alias("kind"), F.col("node").alias("n"), F.lit(None).cast("string").alias("attr"), F.col("rep").alias("told"))
+    cells = out.repair.attrs.filter("attr = 'nation_name' and certain and nid like 'c:%'").select(F.lit("cell").alias("kind"), F.col("nid").alias("n"), "attr", F.col("value").alias("told"))
+    return nodes.unionByName(cells)
+
+
+# rules with inequalities, wildcards and created attributes under the chase
+@query("fix_wildcard_node", f"WITH {tw.graph_ctes('commerce')} SELECT e.src AS nid, 'nation_name' AS attr, a.value FROM edges e JOIN attrs a ON a.nid = e.dst AND a.attr = 'name' WHERE e.elabel = 'in'")
+def fix_wildcard_node(s, d):
+    out = balanced_chase(dirty(s, d)[1], pick("C17"), truth_fixes(graphs.commerce(s, d).attrs.filter("attr = 'name'")))
+    return out.repair.attrs.filter("attr = 'nation_name' and certain").select("nid", "attr", "value")
+
+
+@query("fix_wildcard_edge", f"WITH {tw.graph_ctes('commerce')} SELECT e.src AS nid, 'supp_name' AS attr, a.value FROM edges e JOIN attrs a ON a.nid = e.dst AND a.attr = 'name' WHERE e.elabel = 'from'")
+def fix_wildcard_edge(s, d):
+    out = balanced_chase(dirty(s, d)[1], pick("C18"), truth_fixes(graphs.commerce(s, d).attrs.filter("attr = 'name'")))
+    return out.repair.attrs.filter("attr = 'supp_name' and certain").select("nid", "attr", "value")
+
+
+@query("fix_unequal_constants", f"WITH {tw.graph_ctes('commerce')} SELECT nid AS n1, 'channel' AS a1, 'site' AS value FROM attrs WHERE attr = 'cust_segment' AND value <> 'BUILDING'")
+def fix_unequal_constants(s, d):
+    """An inequality that two different known constants entail gives another inequality."""
+    g = graphs.commerce(s, d)
+    out = balanced_chase(g, pick("C20"), truth_fixes(g.attrs.filter("attr = 'cust_segment'")))
+    return out.fixes.filter("kind = 'diff_const'").select("n1", "a1", "value")
+
+
+@query("fix_forbidden_pairs", "SELECT least('c:' || a.c_custkey, 'c:' || b.c_custkey) AS a, greatest('c:' || a.c_custkey, 'c:' || b.c_custkey) AS b FROM customer a JOIN customer b ON a.c_mktsegment = 'BUILDING' AND b.c_mktsegment = 'MACHINERY' AND a.c_nationkey = b.c_nationkey")
+def fix_forbidden_pairs(s, d):
+    """The forbidding rule within a nation: customers of two segments are never one; pairs as the rule asks."""
+    g = graphs.commerce(s, d)
+    rule = parse_rule('C06n: (c:customer)-[in]->(n:nation), (d:customer)-[in]->(n) | c.segment = "BUILDING", d.segment = "MACHINERY" -> c.id != d.id')
+    out = balanced_chase(g, [rule], truth_fixes(g.attrs.filter("attr = 'segment'")))
+    return out.closure.neq_nodes.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
+@query("closure_neq", "SELECT DISTINCT least(x.c, y.c) AS a, greatest(x.c, y.c) AS b FROM (SELECT 'e:' || event_id AS n, min('e:' || event_id) OVER (PARTITION BY user_id) AS c, 'e:' || lead(event_id) OVER (ORDER BY event_id) AS m FROM events) x JOIN (SELECT 'e:' || event_id AS n, min('e:' || event_id) OVER (PARTITION BY user_id) AS c FROM events) y ON x.m = y.n WHERE x.c <> y.c")
+def closure_neq(s, d):
+    """Events of a user are one class, neighbours by number with other users are said to differ: differences carry over classes."""
+    from pyspark.sql import Window
+
+    e = s.read.parquet(f"{d}/events.parquet").select("user_id", "event_id", F.concat(F.lit("e:"), "event_id").alias("n"))
+    first = e.groupBy("user_id").agg(F.min("n").alias("m"))
+    same = e.join(first, "user_id").filter("n <> m").select(F.lit("same_node").alias("kind"), F.col("m").alias("n1"), F.col("n").alias("n2"))
+    after = e.withColumn("part", F.expr("event_id div 1000"))
+    w = Window.partitionBy("part").orderBy("event_id")
+    ends = after.groupBy("part").agg(F.max_by("n", "event_id").alias("n"), F.max_by("user_id", "event_id").alias("user_id"), F.max("event_id").alias("last"))
+    starts = after.groupBy("part").agg(F.min_by("n", "event_id").alias("n2"), F.min_by("user_id", "event_id").alias("u2"))
+    inner = after.withColumns({"n2": F.lead("n").over(w), "u2": F.lead("user_id").over(w)}).filter("n2 is not null").select("n", "user_id", "n2", "u2")
+    across = ends.join(starts.withColumn("part", F.col("part") - 1), "part").select("n", "user_id", "n2", "u2")
+    differ = inner.unionByName(across).filter("user_id <> u2").select(F.lit("diff_node").alias("kind"), F.col("n").alias("n1"), "n2")
+    out = close(_fix_rows(s, same.unionByName(differ)))
+    return out.neq_nodes.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
 @query("catalogue_kinds", "SELECT kind, n FROM (VALUES " + ", ".join(f"('{k}', {sum(r.kind == k for r in RULES.values())})" for k in sorted({r.kind for r in RULES.values()})) + ") v(kind, n)")

@@ -118,3 +118,27 @@ def violations_sql(graph: str, rule: GraphRule, ctes: str | None = None) -> str:
     y = " AND ".join(_holds(p) for p in rule.consequence) or "false"
     shown = " || ';' || ".join(f"'{v}=' || {v}" for v, _ in sorted(rule.pattern.nodes))
     return f"WITH {ctes or graph_ctes(graph)}, a AS ({attached_sql(rule, rule.premise + rule.consequence)}) SELECT '{rule.name}' AS rule, {shown} AS match FROM a WHERE {x} AND NOT ({y})"
+
+
+def duplicate_ctes(rate: float, seed: int, labels: tuple[str, ...]) -> str:
+    """chosen (nid, copy), and all_nodes, all_attrs, all_edges of the graph with copies, after graph_ctes."""
+    h = lambda x: f"('0x' || substr(md5({x} || '|{seed}'), 1, 8))::BIGINT"
+    return f"""o AS (SELECT nid, label, {h('nid')} % 10000 AS d FROM nodes WHERE label IN ({', '.join(f"'{x}'" for x in labels)})),
+chosen AS MATERIALIZED (SELECT nid, nid || '#dup' AS copy FROM (SELECT *, row_number() OVER (PARTITION BY label ORDER BY d, nid) AS r FROM o) WHERE d < {int(rate * 10000)} OR r = 1),
+all_nodes AS (SELECT nid, label FROM nodes UNION ALL SELECT copy, label FROM nodes JOIN chosen USING (nid)),
+all_attrs AS (SELECT nid, attr, value FROM attrs UNION ALL SELECT copy, attr, value FROM attrs JOIN chosen USING (nid)),
+led AS (SELECT src, elabel, CASE WHEN copy IS NOT NULL AND {h("src || '|' || elabel || '|' || dst")} % 2 = 1 THEN copy ELSE dst END AS dst FROM edges LEFT JOIN chosen ON nid = dst),
+all_edges AS (SELECT src, elabel, dst FROM led UNION ALL SELECT copy, elabel, dst FROM led JOIN chosen ON nid = src)"""
+
+
+def clusters_sql(ctes: str, label: str, attr: str, threshold: float) -> str:
+    """(node, rep) of nodes that scored pairs connect, with every pair that shares a word compared."""
+    return f"""WITH RECURSIVE {ctes}, of_label AS (SELECT nid FROM all_nodes WHERE label = '{label}'),
+bag AS MATERIALIZED (SELECT DISTINCT nid, attr || '=' || value AS x FROM all_attrs JOIN of_label USING (nid) UNION SELECT src, elabel || '->' || dst FROM all_edges JOIN of_label ON nid = src),
+size AS (SELECT nid, count(*) AS n FROM bag GROUP BY nid),
+word AS (SELECT DISTINCT nid, w FROM (SELECT nid, unnest(regexp_split_to_array(lower(value), '[^a-z0-9]+')) AS w FROM all_attrs JOIN of_label USING (nid) WHERE attr = '{attr}') WHERE w <> ''),
+shared AS (SELECT p.nid AS a, q.nid AS b, count(*) AS k FROM bag p JOIN bag q ON p.x = q.x AND p.nid < q.nid GROUP BY ALL),
+link AS MATERIALIZED (SELECT a, b FROM shared JOIN size x ON x.nid = a JOIN size y ON y.nid = b WHERE k::DOUBLE / (x.n + y.n - k) >= {threshold} AND EXISTS (SELECT 1 FROM word u JOIN word v ON u.w = v.w WHERE u.nid = a AND v.nid = b)),
+both_ways AS (SELECT a, b FROM link UNION SELECT b, a FROM link),
+reach AS (SELECT a, a AS b FROM both_ways UNION SELECT r.a, l.b FROM reach r JOIN both_ways l ON r.b = l.a)
+SELECT a AS node, min(b) AS rep FROM reach GROUP BY a"""
