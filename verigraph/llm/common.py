@@ -81,14 +81,43 @@ def words_column(text) -> "F.Column":
     return F.trim(F.regexp_replace(F.coalesce(text, F.lit("")), SPACE, " "))
 
 
+#: Stands for a line feed in lined_words(); white space, so no word has it.
+MARK = "\x0b"
+
+
+def lined_words(text) -> "F.Column":
+    """The words of a text column as an array; a word after line feeds has as many MARKs before it."""
+    out = F.coalesce(text, F.lit(""))
+    for white in "\t\x0b\x0c\r":
+        out = F.replace(out, F.lit(white), F.lit(" "))
+    out = F.replace(out, F.lit("\n"), F.lit(" " + MARK))
+    for of, by in ((" ", "\t\n"), ("\n\t", ""), ("\t\n", " "), (MARK + " ", MARK)):
+        out = F.replace(out, F.lit(of), F.lit(by))
+    return F.split(F.ltrim(F.rtrim(out, F.lit(" " + MARK)), F.lit(" ")), " ")
+
+
+def lined_text(words) -> "F.Column":
+    """An array of lined_words() as text: words joined by one space, or by the line feeds before them."""
+    joined = F.ltrim(F.array_join(words, " "), F.lit(MARK))
+    return F.replace(F.replace(joined, F.lit(" " + MARK), F.lit(MARK)), F.lit(MARK), F.lit("\n"))
+
+
 def word_count(text) -> "F.Column":
     """Number of words of a text column."""
     joined = words_column(text)
     return F.when(joined == "", F.lit(0)).otherwise(
-        F.length(joined) - F.length(F.replace(joined, F.lit(" "), F.lit(""))) + 1
+        F.octet_length(joined) - F.octet_length(F.replace(joined, F.lit(" "), F.lit(""))) + 1
     ).cast("long")
 
 
+def free_name(df: DataFrame, name: str) -> str:
+    """The name with underscores before it until no column of df, in any case, has it."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name = f"_{name}"
+    return name
+
+
 def even_parts(n_bytes: int, each: int, least: int) -> int:
     return max(least, -(-int(n_bytes) // each))
 

@@ -15,10 +15,12 @@ result. A block is used `most` times at the utmost, and so is every document.
 
 from __future__ import annotations
 
+import functools
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from verigraph.llm.common import cut, even_parts, word_count
+from verigraph.llm.common import cut, even_parts, free_name, lined_text, lined_words, word_count
 
 PRIME = 2147483647
 
@@ -149,27 +151,38 @@ RUNS = """(SELECT t.source, s.doc_id, s.size, s.nth, r.runs
 def mixed_documents(docs: DataFrame, **options) -> DataFrame:
     """The rows of docs as the mix takes them: a row per use, its text cut to the words taken so often at least.
 
-    Words keep the space between them; where words are left out, a line feed stands. n_chars, if
-    there is one, is that of the new text. options are those of mix_sources.
+    A text taken whole stays as it is. Of others words keep the line feeds between them and one
+    space for other white space; where words are left out, a line feed stands. n_chars, if there
+    is one, is that of the new text. Rows without words are not in the mix. Equal rows are uses of
+    their own, and a null id, or a column of any name, is no matter. options are those of mix_sources.
     """
     doc_id, source, text = (options.get(x, x) for x in ("doc_id", "source", "text"))
     runs = cut(mix_sources(docs, RUNS, **options), "runs")
-    same = Window.partitionBy("_source", "_id", "_size").orderBy(F.xxhash64(text), text)
-    keyed = docs.withColumns({"_source": F.col(source).cast("string"), "_id": F.col(doc_id).cast("long"), "_size": word_count(F.col(text))}).filter("_size > 0")
-    keyed = keyed.withColumn("_nth", F.row_number().over(same))
-    taken = runs.select(*[F.col(c).alias(f"_r_{c}") for c in runs.columns])
-    both = keyed.join(taken, F.expr("_source <=> _r_source AND _id <=> _r_doc_id AND _size = _r_size AND _nth = _r_nth"))
-    words = both.withColumn("_words", F.regexp_extract_all(text, F.lit(r"[\x20\x09-\x0D]*[^\x20\x09-\x0D]+"), F.lit(0)))
-    used = words.withColumn("_use", F.explode(F.sequence(F.lit(1).cast("long"), F.array_max(F.transform("_r_runs", lambda r: r["uses"])))))
-    used = used.withColumn("_r_runs", F.filter("_r_runs", lambda r: r["uses"] >= F.col("_use")))
-    piece = lambda r: F.array_join(F.slice("_words", (r["word_from"] + 1).cast("int"), (r["word_to"] - r["word_from"]).cast("int")), "")
-    follows = lambda r, i: (i > 0) & (F.get("_r_runs", i - 1)["word_to"] == r["word_from"])
-    pieces = F.transform("_r_runs", lambda r, i: F.when(follows(r, i), piece(r)).otherwise(F.concat(F.when(i > 0, F.lit("\n")).otherwise(F.lit("")), F.regexp_replace(piece(r), r"^[\x20\x09-\x0D]+", ""))))
-    whole = (F.size("_r_runs") > 0) & (F.aggregate("_r_runs", F.lit(0).cast("long"), lambda n, r: n + r["word_to"] - r["word_from"]) == F.col("_size"))
-    out = used.withColumn(text, F.when(whole, F.col(text)).otherwise(F.array_join(pieces, "")))
+    own = {x: free_name(docs, f"mix_{x}") for x in ("source", "id", "size", "nth", "words", "use", "runs")}
+    c = lambda x: F.col(own[x])
+    was = F.col(f"`{text}`")
+    same = Window.partitionBy(own["source"], own["id"], own["size"]).orderBy(F.xxhash64(was), was)
+    keyed = docs.withColumns({own["source"]: F.col(f"`{source}`").cast("string"), own["id"]: F.col(f"`{doc_id}`").cast("long"), own["size"]: word_count(was)})
+    keyed = keyed.filter(c("size") > 0).withColumn(own["nth"], F.row_number().over(same))
+    taken = runs.select(*[F.col(x).alias(free_name(keyed, f"run_{x}")) for x in ("source", "doc_id", "size", "nth", "runs")])
+    sides = list(zip((*(own[x] for x in ("source", "id", "size", "nth")), None), taken.columns, strict=True))
+    hit = functools.reduce(lambda x, y: x & y, [F.col(mine).eqNullSafe(F.col(other)) for mine, other in sides if mine])
+    both = keyed.join(taken, hit).withColumnRenamed(taken.columns[-1], own["runs"]).drop(own["nth"], *taken.columns[:-1])
+    uses = F.sequence(F.lit(1).cast("long"), F.array_max(F.transform(c("runs"), lambda x: x["uses"])))
+    used = both.withColumn(own["use"], F.explode(uses)).withColumn(own["runs"], F.filter(c("runs"), lambda x: x["uses"] >= c("use")))
+    # neighbouring runs as one: each goes to its start, or joins the one before
+    step = lambda out, x: F.when(
+        (F.size(out) > 0) & (F.try_element_at(out, F.lit(-1))["b"] == x["word_from"]),
+        F.concat(F.slice(out, 1, F.greatest(F.size(out) - 1, F.lit(0))), F.array(F.struct(F.try_element_at(out, F.lit(-1))["a"].alias("a"), x["word_to"].alias("b")))),
+    ).otherwise(F.concat(out, F.array(F.struct(x["word_from"].alias("a"), x["word_to"].alias("b")))))
+    used = used.withColumn(own["runs"], F.aggregate(c("runs"), F.array().cast("array<struct<a:bigint,b:bigint>>"), step))
+    whole = (F.size(c("runs")) == 1) & (c("runs")[0]["a"] == 0) & (c("runs")[0]["b"] == c("size"))
+    used = used.withColumn(own["words"], F.when(~whole, lined_words(was)))
+    piece = lambda x: lined_text(F.slice(c("words"), (x["a"] + 1).cast("int"), (x["b"] - x["a"]).cast("int")))
+    out = used.withColumn(text, F.when(whole, was).otherwise(F.array_join(F.transform(c("runs"), piece), "\n")))
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.length(text).cast(dict(docs.dtypes)["n_chars"]))
-    return out.select(*docs.columns)
+        out = out.withColumn("n_chars", F.length(f"`{text}`").cast(dict(docs.dtypes)["n_chars"]))
+    return out.select(*[f"`{x}`" for x in docs.columns])
 
 
 def mix_sql(block_words: int = 64, shard_slots: int = 1024) -> str:
