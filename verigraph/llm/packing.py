@@ -9,7 +9,7 @@ every bin shrinks to the smallest permitted length that holds its contents.
 Documents longer than the greatest length are split into pieces of that length and a rest.
 
 Defined results: null and empty texts have no words and one piece of length 0 in no bin;
-rows that repeat an id are packed each; ties go by id; extra columns are ignored; an empty
+rows that repeat an id are packed each and dealt over shards like any others; ties go by id; extra columns are ignored; an empty
 table gives an empty result.
 """
 
@@ -87,6 +87,6 @@ def pack_documents(docs: DataFrame, capacities: tuple[int, ...] = CAPACITIES, ch
     """A row per piece: doc_id, piece, word_from, length, bin, bin_length, offset."""
     sized = cut(docs.select(F.col(doc_id).cast("long").alias("id"), word_count(F.col(text)).alias("size")), "sizes")
     shards = max(1, -(-sized.count() // shard_docs))
-    # equal ids with equal sizes are dealt apart by chance of the partition, so a key is never hot
-    dealt = sized.withColumn("shard", F.pmod(F.xxhash64("id", "size"), F.lit(shards)).cast("int"))
+    # the row's place in the written table deals rows of equal id and size apart, so no shard is hot
+    dealt = sized.withColumn("shard", F.pmod(F.xxhash64("id", "size", F.monotonically_increasing_id()), F.lit(shards)).cast("int"))
     return dealt.groupBy("shard").applyInPandas(functools.partial(_shard, capacities=tuple(sorted(capacities)), charge=charge), SCHEMA)
