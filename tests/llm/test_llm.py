@@ -3,12 +3,13 @@
 import hashlib
 import math
 import random
+import re
 
 import duckdb
 import numpy as np
 import pytest
 
-from verigraph.llm import chat_format, embed_dedup, html_extract, langid, minhash_dedup, mixing, packing, quality, queries, substring_dedup, topk_search
+from verigraph.llm import chat_format, common, embed_dedup, html_extract, langid, minhash_dedup, mixing, packing, quality, queries, substring_dedup, topk_search
 from verigraph.llm.common import Windows, components, utf8_words
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
@@ -281,3 +282,220 @@ def test_pipeline(spark, sf):
     mixed = p.mixing_stage(spark, docs, sf).groupBy("doc_id").count().collect()
     assert max(r["count"] for r in mixed) <= 2
     assert p.run(spark, sf).count() > 0
+
+
+ODD = "é a\tb\r\n\n c \x0b d\x0c\n"
+
+
+def test_word_columns_equal_patterns(spark):
+    texts = [None, "", " ", "\n", "a", " a b ", "a  b\t\tc", ODD, "\n\na\n b\n\n\nc\n", "\x01 \x02", "x" * 5000]
+    df = spark.createDataFrame(list(enumerate(texts)), "i long, t string")
+    from pyspark.sql import functions as F
+
+    for r in df.select("t", common.words_column(F.col("t")).alias("w"), common.word_count(F.col("t")).alias("n"), common.lined_text(common.lined_words(F.col("t"))).alias("l")).collect():
+        words = re.findall(r"[^\x20\x09-\x0D]+", r["t"] or "")
+        assert r["w"] == " ".join(words) and r["n"] == len(words) and re.findall(r"[^\x20\x09-\x0D]+", r["l"]) == words
+    assert df.filter("i = 8").select(common.lined_text(common.lined_words(F.col("t"))).alias("l")).first()["l"] == "a\nb\n\n\nc"
+
+
+def links_by_hand(rows, threshold=0.9):
+    v = {i: np.asarray(x, float) for i, (_, x) in enumerate(rows)}
+    unit = {i: x / np.linalg.norm(x) for i, x in v.items()}
+    return {i: {j for j in v if j != i and len(v[i]) == len(v[j]) and unit[i] @ unit[j] >= threshold} for i in v}
+
+
+@pytest.mark.parametrize("dim", [2, 4, 8])
+def test_embeddings_at_cell_borders(spark, dim):
+    """Pairs whose distance within blocks of one or two coordinates is as large as the bound, or nearly."""
+    rng = np.random.default_rng(dim)
+    back = embed_dedup.rotation(dim).T
+    rows, m = [], min(4, dim)
+    for _ in range(60):
+        z = rng.standard_normal(dim)
+        z /= np.linalg.norm(z)
+        step = rng.standard_normal(dim)
+        for a, b in zip(embed_dedup.edges_of(dim, m), embed_dedup.edges_of(dim, m)[1:], strict=False):
+            step[a:b] *= np.sqrt(embed_dedup.limit(0.9, m) * rng.choice([1.0, 1 - 1e-7, 1 + 1e-7, 0.97])) / np.linalg.norm(step[a:b])
+        rows += [(z @ back).tolist(), ((z + step * rng.choice([0.5, 0.9, 1.0])) @ back).tolist()]
+    rows = [(i, x) for i, x in enumerate(rows)]
+    got = {r["vec_id"]: r["n_links"] for r in embed_dedup.near_embeddings(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), tile=16).collect()}
+    assert got == {i: len(x) for i, x in links_by_hand(rows).items()}
+
+
+def test_embeddings_repeated_ids_and_clashing_names(spark):
+    a, b, far = [1.0, 0.0, 0.2], [1.0, 0.1, 0.2], [0.0, 1.0, 0.0]
+    rows = [(5, a, 1, "x"), (5, a, 2, "y"), (5, far, 3, "z"), (3, b, 4, "w"), (None, a, 5, None), (9, [1e200, 0.0, 2e199], 6, "big")]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, id long, h string")
+    got = sorted((r["vec_id"] or -1, r["n_links"], r["component_id"], r["kept"]) for r in embed_dedup.near_embeddings(df).collect())
+    assert got == [(-1, 0, None, True), (3, 3, 3, True), (5, 0, 5, True), (5, 3, 3, False), (5, 3, 3, False), (9, 3, 3, False)]
+
+
+def test_top_k_over_many_tiles(spark, monkeypatch):
+    monkeypatch.setattr(topk_search, "QUERY_TILE", 4)
+    monkeypatch.setattr(topk_search, "ROW_TILE", 16)
+    rng = np.random.default_rng(8)
+    rows = [(i, rng.integers(-9, 9, 12).astype(float).tolist()) for i in range(300)] + [(50, [9.0] * 12), (7, [1.0, 2.0]), (100, None)]
+    v = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumn("cutoff", queries.F.lit(1)).withColumn("dim", queries.F.lit("d"))
+    least = {i: min(x for j, x in rows if j == i and x is not None) for i in {i for i, x in rows if x is not None}}
+    want = set()
+    for q in (i for i in least if i % 50 == 0):
+        scored = [(-sum(int(np.floor(256 * a)) * int(np.floor(256 * b)) for a, b in zip(least[q], x, strict=True)), i) for i, x in rows if x is not None and i != q and len(x) == len(least[q])]
+        want |= {(q, r + 1, i, -s) for r, (s, i) in enumerate(sorted(scored)[:5])}
+    got = [(r["query_id"], r["rank"], r["vec_id"], r["score"]) for r in topk_search.top_products(v).collect()]
+    assert set(got) == want and len(got) == len(want)
+
+
+def test_closed_columns_hold_no_entry():
+    rng = np.random.default_rng(5)
+    q, c = rng.integers(-50, 50, (6, 16)), rng.integers(-50, 50, (400, 16))
+    c[:300, 4:] = 0
+    full = q @ c.T
+    cutoffs = np.sort(full, axis=1)[:, -5].astype(float)
+    cols, total, some = topk_search.open_scores(q, c, cutoffs, 4)
+    assert len(cols) < 400 and (total == full[:, cols]).all()
+    closed = np.setdiff1d(np.arange(400), cols)
+    assert (full[:, closed] < cutoffs[:, None]).all() and some[total >= cutoffs[:, None]].all()
+
+
+def test_packing_deals_equal_rows_apart(spark):
+    rows = [(7, "a b c", "s")] * 300 + [(None, "d e", None), (8, None, "t"), (9, "w " * 700, "t")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, shard string")
+    out = packing.pack_documents(df, (16, 64, 256), shard_docs=20).collect()
+    assert len({r["bin"].split("-")[0] for r in out if r["doc_id"] == 7}) > 8 and sum(r["length"] for r in out) == 902 + 700
+    assert [(r["piece"], r["word_from"], r["length"]) for r in sorted((r for r in out if r["doc_id"] == 9), key=lambda r: r["piece"])] == [(0, 0, 256), (1, 256, 256), (2, 512, 188)]
+
+
+def test_packing_equals_a_plain_walk():
+    """Best fit, the cost of opening, and shrinking, written out without search structures."""
+    rng, caps, charge = random.Random(3), (16, 64, 256), 8.0
+    for _ in range(20):
+        sizes = sorted((rng.choice([1, 3, 5, 17, 40, 64, 120, 256]) for _ in range(rng.randrange(1, 60))), reverse=True)
+        bins = []
+        for at, size in enumerate(sizes):
+            fit = [(b["cap"] - b["fill"] - size, i) for i, b in enumerate(bins) if b["cap"] - b["fill"] >= size]
+            if fit:
+                i = min(fit)[1]
+            else:
+                costs = []
+                for c in (c for c in caps if c >= size):
+                    room = c - size
+                    for x in sizes[at + 1 :]:
+                        room -= x if x <= room else 0
+                    costs.append(((charge + c) / (c - room), c))
+                least = min(x for x, _ in costs)
+                bins.append({"cap": next(c for x, c in costs if x <= least + 1e-9), "fill": 0, "of": []})
+                i = len(bins) - 1
+            bins[i]["of"].append((at, bins[i]["fill"]))
+            bins[i]["fill"] += size
+        where, offsets, lengths = packing.pack(sizes, caps, charge)
+        assert [(where[at], offsets[at]) for at in range(len(sizes))] == [next((i, o) for i, b in enumerate(bins) for a, o in b["of"] if a == at) for at in range(len(sizes))]
+        assert lengths == [min(c for c in caps if c >= b["fill"]) for b in bins]
+
+
+def test_held_out_accuracy(spark):
+    """Rows that are not learned from, on the tables of the next size."""
+    d, l = (spark.read.parquet(f"/root/testdata/sf0.01/{x}.parquet") for x in ("documents", "labels"))
+    got = quality.score_quality(d, l).filter("held_out").join(l, "doc_id").select("score", "predicted", "quality").collect()
+    good, bad = ([r["score"] for r in got if r["quality"] == y] for y in (1, 0))
+    auc = sum((a > b) + (a == b) / 2 for a in good for b in bad) / (len(good) * len(bad))
+    assert len(got) > 50 and auc > 0.95 and sum(r["predicted"] == r["quality"] for r in got) / len(got) > 0.93
+    got = langid.identify(d).filter("held_out").join(d.select("doc_id", "lang"), "doc_id").filter("lang is not null").collect()
+    assert len(got) > 100 and sum(r["lang_pred"] == r["lang"] for r in got) / len(got) > 0.98
+
+
+def test_quality_fit_equals_a_direct_solve(spark):
+    """The model summed over partitions against numpy on all rows at once."""
+    rng = np.random.default_rng(6)
+    x = rng.standard_normal((200, len(quality.STATS)))
+    y = (x[:, 0] + x[:, 1] ** 2 > 0.5).astype(float)
+    fold = (np.arange(200) % 4 != 0).astype(int)
+    train = spark.createDataFrame([(a.tolist(), float(b), int(f)) for a, b, f in zip(x, y, fold, strict=True)], "x array<double>, y double, fold int").repartition(5)
+    m = quality.fit(train, width=32)
+    assert np.allclose(m.mean, x.mean(0)) and np.allclose(m.scale, x.std(0) + 1e-9)
+    fit = fold == 1
+    f, w = m.features(x[fit]), np.where(y[fit] == 1, 0.5 / y.sum(), 0.5 / (200 - y.sum())) * 200
+    a, b = f.T @ (f * w[:, None]), (f * w[:, None]).T @ (2 * y[fit] - 1)
+    assert np.allclose(m.weights, np.linalg.solve(a + 1e-2 * np.eye(33) * max(1.0, a[0, 0]) / 100, b))
+    raw = m.features(x[~fit]) @ m.weights
+    knots, levels = quality.isotonic(raw, y[~fit])
+    assert np.allclose(m.score(x), np.interp(m.features(x) @ m.weights, knots, levels)) and (np.diff(levels) >= 0).all()
+
+
+def test_language_counts_equal_a_direct_count(spark):
+    rows = [("a", "abc abc"), ("b", "xyz"), ("a", "zzz é")]
+    m = langid.fit(spark.createDataFrame(rows * 3, "lang string, text string").repartition(4), ["a", "b"])
+    want = np.stack([sum(np.bincount(langid.grams(t), minlength=langid.SLOTS) for l, t in rows * 3 if l == x) for x in "ab"])
+    plain = langid.Decoder(["a", "b"], want, langid.codewords(2))
+    assert np.allclose(m.weights, plain.weights) and [m.decode(m.margins(t))[0] for _, t in rows] == [0, 1, 0]
+
+
+EXTRA = "doc_id long, text string, lang string, source string, n_chars long, id long, h string, r string, t string, grp int, _id long, mix_id long, comp long"
+
+
+@pytest.fixture(scope="module")
+def odd_docs(spark):
+    long = " ".join(f"w{i % 97}" for i in range(400))
+    rows = [(1, long), (1, long), (1, long), (2, long + " z"), (None, long), (None, None), (3, None), (4, ""), (5, "a b c"), (5, "d e f"), (6, " ".join(f"v{i}" for i in range(60)))]
+    return spark.createDataFrame([(i, t, None if n % 2 else "en", "s" if n % 3 else None, 1, 7, "h", "r", "t", 1, 2, 3, 4) for n, (i, t) in enumerate(rows)], EXTRA)
+
+
+def test_odd_tables(spark, odd_docs):
+    """Repeated and null ids, null columns, and extra columns named like those the operators use."""
+    n = odd_docs.count()
+    near = minhash_dedup.near_duplicates(odd_docs).collect()
+    assert len(near) == n and {(r["doc_id"], r["component_id"], r["kept"]) for r in near} >= {(1, 1, True), (2, 1, False), (None, None, True), (5, 5, True)}
+    cut_ = substring_dedup.substring_dedup(odd_docs)
+    assert cut_.columns == odd_docs.columns and sorted(len((r["text"] or "").split()) for r in cut_.filter("doc_id is not null").collect()) == [0, 0, 1, 3, 3, 60, 400, 400, 400]
+    assert len(substring_dedup.digest(odd_docs).collect()) == n
+    labels = spark.createDataFrame([(1, 1, None), (6, 0, 1), (6, 0, 1), (None, 1, 0), (2, None, 0), (3, 7, 0)], "doc_id long, quality int, toxic int")
+    assert all(0 <= r["score"] <= 1 for r in quality.score_quality(odd_docs, labels).collect()) and quality.score_quality(odd_docs, labels).count() == n
+    assert quality.score_quality(odd_docs.limit(0), labels).count() == 0 and langid.identify(odd_docs.limit(0)).count() == 0
+    assert langid.identify(odd_docs).count() == n
+    taken = mixing.mix_sources(odd_docs, block_words=8).collect()
+    assert len(taken) == n and all(r["taken"] <= 2 * r["size"] for r in taken)
+    assert sum(r["length"] for r in packing.pack_documents(odd_docs).collect()) == sum(len((r["text"] or "").split()) for r in odd_docs.collect())
+
+
+def test_odd_rows_through_the_pipeline(spark, odd_docs, sf):
+    import corpus_pipeline as p
+
+    kept = p.near_dedup_stage(spark, odd_docs, sf)
+    assert kept.columns == odd_docs.columns
+    assert sorted(((r["doc_id"] or -1, len((r["text"] or "").split())) for r in kept.collect())) == [(-1, 0), (-1, 400), (1, 400), (3, 0), (4, 0), (5, 3), (5, 3), (6, 60)]
+    mixed = p.mixing_stage(spark, odd_docs, sf)
+    taken = mixing.mix_sources(odd_docs).collect()
+    assert mixed.columns == odd_docs.columns and sum(len(r["text"].split()) for r in mixed.collect()) == sum(r["taken"] for r in taken)
+    assert p.quality_stage(spark, odd_docs, sf).columns == odd_docs.columns
+    for name, stage in (p.STAGES[0], *p.STAGES[2:]):
+        assert stage(spark, odd_docs.limit(0), sf).count() == 0, name
+
+
+def test_html_repeated_rows_and_names(spark):
+    p = spark.createDataFrame([(1, "http://h/x", "<article><p>a</p></article>", "s", 3), (1, "http://h/x", "<article><p>a</p></article>", None, 4), (None, "http://h/x", None, "s", 4)], "page_id long, url string, html string, host string, stream long")
+    assert sorted((r["page_id"] or 0, r["text"]) for r in html_extract.extract_main_text(p).collect()) == [(0, ""), (1, "a"), (1, "a")]
+    assert html_extract.extract_main_text(p.limit(0)).count() == 0
+
+
+def test_chat_empty_and_names(spark):
+    c = spark.createDataFrame([(1, 0, "user", "x", "y"), (1, 0, "user", "x", "z")], "conv_id long, turn long, role string, text string, t string")
+    got = chat_format.read_back(chat_format.format_chat(c)).collect()
+    assert [(r["n_turns"], r["loss_chars"]) for r in got] == [(2, 0)]
+    assert chat_format.read_back(chat_format.format_chat(c.limit(0))).count() == 0
+
+
+def test_common_lines_cost_a_row_a_batch(spark):
+    """Anchors of a line that all documents share: told within a batch, and one row of it sent on."""
+    import pyarrow as pa
+
+    line = " ".join(f"c{i}" for i in range(20))
+    texts = [f"{line} u{i} " + " ".join(f"d{i}x{j}" for j in range(20)) for i in range(50)]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(50), pa.int64()), pa.array(texts)], names=["id", "text"])
+    (out,) = substring_dedup._anchors(iter([batch]), 4, 8, 7, 7)
+    rows = out.to_pylist()
+    shared = len(substring_dedup.cover_positions(14, 7))
+    assert sum(len(r["keys"]) // 8 for r in rows if r["grp"] is not None) == 50 * shared
+    sent = sum(len(r["docs"]) // 8 for r in rows if r["grp"] is None)
+    own = sum(len(substring_dedup.cover_positions(41 - 6, 7)) for _ in texts) - 50 * shared
+    assert sent == own + shared
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string")
+    twin(substring_dedup.digest(docs), substring_dedup.ORACLE, documents=docs)

@@ -1,14 +1,17 @@
 """Exact top-k inner products by a three-phase uniform threshold.
 
 The coordinates are split into groups, each a list of partial scores. Phase one gathers the
-best partial scores of every list in every tile and resolves them; a query's k-th best so
-far is a safe cutoff. Phase two hands each query its cutoff: an entry that reaches it has in
-one list at least an equal share of it, so such entries suffice. Phase three resolves them
-exactly. Queries meet candidates in tiles of bounded size; a tile returns k rows a query.
+best partial scores of every list over one tile of candidates a query, whatever their number,
+and resolves them; a query's k-th best so far is a safe cutoff. Phase two hands each query
+its cutoff and reads the lists in order: by the norms of the groups still to come an entry
+that cannot reach the cutoff is closed, and later groups are multiplied for open candidates
+only. An entry that reaches the cutoff has in one list at least an equal share of it, so such
+entries suffice. Phase three resolves them exactly. Queries meet candidates in tiles of
+bounded size, a task each; a tile returns k rows a query.
 
 Defined results: vectors that are null, empty, or hold null or non-finite components take no
 part; lengths that differ do not meet; ties go to the smaller id; rows that repeat an id are
-candidates each, but never for a query of that id; an empty table gives an empty result.
+candidates each, but never for a query of that id, which is the least of their vectors; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -26,13 +29,42 @@ QUERY_TILE, ROW_TILE = 512, 8192
 SCHEMA = "query_id long, vec_id long, score long"
 
 
-def partial_scores(q: np.ndarray, c: np.ndarray, groups: int) -> list[np.ndarray]:
-    """Integer score matrices of the coordinate groups; exact for any 64-bit result."""
-    dim = q.shape[1]
+def spans(dim: int, groups: int) -> list[tuple[int, int]]:
     at = [round(i * dim / groups) for i in range(groups + 1)]
-    big = dim * float(np.abs(q).max(initial=1)) * float(np.abs(c).max(initial=1)) >= 2.0**53
-    kind = np.int64 if big else np.float64
-    return [(q[:, a:b].astype(kind) @ c[:, a:b].astype(kind).T).astype(np.int64) for a, b in zip(at, at[1:], strict=False) if b > a]
+    return [(a, b) for a, b in zip(at, at[1:], strict=False) if b > a]
+
+
+def exact_kind(q: np.ndarray, c: np.ndarray) -> type:
+    """The number type whose sums of products are exact here: doubles as long as they are, else 64-bit integers."""
+    big = q.shape[1] * float(np.abs(q).max(initial=1)) * float(np.abs(c).max(initial=1)) >= 2.0**53
+    return np.int64 if big else np.float64
+
+
+def partial_scores(q: np.ndarray, c: np.ndarray, groups: int) -> list[np.ndarray]:
+    """Integer score matrices of the coordinate groups."""
+    kind = exact_kind(q, c)
+    return [(q[:, a:b].astype(kind) @ c[:, a:b].astype(kind).T).astype(np.int64) for a, b in spans(q.shape[1], groups)]
+
+
+def open_scores(q: np.ndarray, c: np.ndarray, cutoffs: np.ndarray, groups: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(columns, total, some): candidates still open after all groups, their scores, and whether a list holds a query's share of its cutoff.
+
+    A candidate is closed for a query when its partial score and the product of the norms of
+    the remaining groups stay below the cutoff; groups are multiplied for columns open to some query.
+    """
+    kind, parts = exact_kind(q, c), spans(q.shape[1], groups)
+    cols = np.arange(len(c))
+    total = np.zeros((len(q), len(c)), kind)
+    some = np.zeros((len(q), len(c)), bool)
+    norm = lambda x, a: np.sqrt((x[:, a:].astype(np.float64) ** 2).sum(1))
+    for n, (a, b) in enumerate(parts):
+        s = q[:, a:b].astype(kind) @ c[cols, a:b].astype(kind).T
+        total, some = total + s, some | (s >= cutoffs[:, None] / len(parts))
+        if n + 1 < len(parts):
+            reach = total + norm(q, b)[:, None] * norm(c[cols], b)[None, :] * (1 + 1e-9) + 1 + np.abs(total) * 1e-12
+            kept = np.flatnonzero((reach >= cutoffs[:, None]).any(0))
+            cols, total, some = cols[kept], total[:, kept], some[:, kept]
+    return cols, total.astype(np.int64), some
 
 
 def _best(scores: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
@@ -49,23 +81,22 @@ def _tile(frame: pd.DataFrame, k: int, groups: int, second: bool) -> pd.DataFram
     asks, rows = frame[frame["side"] == 0], frame[frame["side"] == 1]
     out: list[tuple[int, int, int]] = []
     if len(asks) and len(rows):
-        q, c = np.stack(asks["v"].to_numpy()), np.stack(rows["v"].to_numpy())
-        ids, cutoffs = rows["id"].to_numpy(), asks["cutoff"].to_numpy()
-        lists = partial_scores(q, c, groups)
+        q, c, ids = np.stack(asks["v"].to_numpy()), np.stack(rows["v"].to_numpy()), rows["id"].to_numpy()
+        if second:  # a query without a cutoff has no bar
+            cutoffs = asks["cutoff"].astype("float64").fillna(-np.inf).to_numpy()
+            cols, total, some = open_scores(q, c, cutoffs, groups)
+            some |= np.isneginf(cutoffs)[:, None]
+        else:
+            lists = partial_scores(q, c, groups)
+            cols, total = np.arange(len(c)), sum(lists)
         for i, query in enumerate(asks["id"].to_numpy()):
-            other = np.flatnonzero(ids != query)
-            if second and not pd.isna(cutoffs[i]):
-                share = float(cutoffs[i]) / len(lists)
-                some = functools.reduce(np.logical_or, [s[i, other] >= share for s in lists])
-                other = other[some]
-                total = sum(s[i, other] for s in lists)
-                other, total = other[total >= cutoffs[i]], total[total >= cutoffs[i]]
+            other = np.flatnonzero(ids[cols] != query)
+            if second:
+                other = other[some[i, other] & (total[i, other] >= cutoffs[i])]
             else:
-                if not second:
-                    other = np.unique(np.concatenate([other[_best(s[i, other], ids[other], k)] for s in lists]))
-                total = sum(s[i, other] for s in lists)
-            for j in _best(total, ids[other], k):
-                out.append((int(query), int(ids[other[j]]), int(total[j])))
+                other = np.unique(np.concatenate([other[_best(s[i, other], ids[other], k)] for s in lists]))
+            for j in _best(total[i, other], ids[cols[other]], k):
+                out.append((int(query), int(ids[cols[other[j]]]), int(total[i, other[j]])))
     return pd.DataFrame(out, columns=["query_id", "vec_id", "score"]).astype("int64")
 
 
@@ -74,23 +105,28 @@ def top_k(queries: DataFrame, rows: DataFrame, k: int = 5, groups: int = 4) -> D
     tiled = lambda df, size: df.withColumn("dim", F.size("v")).join(
         df.groupBy(F.size("v").alias("dim")).agg(F.ceil(F.count("*") / F.lit(size)).cast("int").alias("tiles")), "dim"
     ).withColumn("t", F.pmod(F.xxhash64("id"), F.col("tiles")).cast("int"))
-    asks, data = tiled(queries.dropDuplicates(["id"]), QUERY_TILE), tiled(rows, ROW_TILE)
+    asks, data = tiled(queries.groupBy("id").agg(F.min("v").alias("v")), QUERY_TILE), tiled(rows, ROW_TILE)
     n_asks, n_rows = (x.select("dim", "tiles").distinct().withColumnRenamed("tiles", n) for x, n in ((asks, "qt"), (data, "rt")))
     shape = n_asks.join(n_rows, "dim")
     span = lambda c: F.explode(F.sequence(F.lit(0), F.col(c) - 1))
     a = asks.join(shape, "dim").select("id", "v", F.lit(0).alias("side"), "dim", F.col("t").alias("qi"), span("rt").alias("ri"))
     b = data.join(shape, "dim").select("id", "v", F.lit(1).alias("side"), "dim", F.col("t").alias("ri"), span("qt").alias("qi"))
 
-    def phase(cutoffs: DataFrame | None) -> DataFrame:
-        left = a.withColumn("cutoff", F.lit(None).cast("long")) if cutoffs is None else a.join(cutoffs, "id", "left")
-        both = left.unionByName(b.withColumn("cutoff", F.lit(None).cast("long")))
-        return both.groupBy("dim", "qi", "ri").applyInPandas(functools.partial(_tile, k=k, groups=groups, second=cutoffs is not None), SCHEMA)
+    # one row a length of vectors, as there are few
+    jobs = shape.agg(F.sum(F.col("qt").cast("long") * F.col("rt")).alias("all"), F.sum("qt").alias("first")).first()
+    bar = F.lit(None).cast("long")
+
+    def phase(left: DataFrame, right: DataFrame, n: int, second: bool) -> DataFrame:
+        both = left.unionByName(right.withColumn("cutoff", bar)).repartition(max(1, n), "dim", "qi", "ri")
+        return both.groupBy("dim", "qi", "ri").applyInPandas(functools.partial(_tile, k=k, groups=groups, second=second), SCHEMA)
 
     order = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")
-    first = cut(phase(None), "lists")
+    # of the tiles of candidates each tile of queries meets one here: enough for a cutoff, and its cost does not grow with the candidates
+    near = lambda df: df.join(shape.select("dim", F.col("rt").alias("_rt")), "dim").filter(F.col("ri") == F.pmod("qi", "_rt")).drop("_rt")
+    first = cut(phase(near(a).withColumn("cutoff", bar), near(b), jobs["first"] or 1, False), "lists")
     ranked = first.withColumn("r", F.row_number().over(order)).filter(F.col("r") == k)
     cutoffs = cut(ranked.select(F.col("query_id").alias("id"), F.col("score").alias("cutoff")), "cutoffs")
-    best = cut(phase(cutoffs), "entries")
+    best = cut(phase(a.join(cutoffs, "id", "left"), b, jobs["all"] or 1, True), "entries")
     release(first)
     return best.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
