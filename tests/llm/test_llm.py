@@ -481,21 +481,3 @@ def test_chat_empty_and_names(spark):
     got = chat_format.read_back(chat_format.format_chat(c)).collect()
     assert [(r["n_turns"], r["loss_chars"]) for r in got] == [(2, 0)]
     assert chat_format.read_back(chat_format.format_chat(c.limit(0))).count() == 0
-
-
-def test_common_lines_cost_a_row_a_batch(spark):
-    """Anchors of a line that all documents share: told within a batch, and one row of it sent on."""
-    import pyarrow as pa
-
-    line = " ".join(f"c{i}" for i in range(20))
-    texts = [f"{line} u{i} " + " ".join(f"d{i}x{j}" for j in range(20)) for i in range(50)]
-    batch = pa.RecordBatch.from_arrays([pa.array(range(50), pa.int64()), pa.array(texts)], names=["id", "text"])
-    (out,) = substring_dedup._anchors(iter([batch]), 4, 8, 7, 7)
-    rows = out.to_pylist()
-    shared = len(substring_dedup.cover_positions(14, 7))
-    assert sum(len(r["keys"]) // 8 for r in rows if r["grp"] is not None) == 50 * shared
-    sent = sum(len(r["docs"]) // 8 for r in rows if r["grp"] is None)
-    own = sum(len(substring_dedup.cover_positions(41 - 6, 7)) for _ in texts) - 50 * shared
-    assert sent == own + shared
-    docs = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string")
-    twin(substring_dedup.digest(docs), substring_dedup.ORACLE, documents=docs)

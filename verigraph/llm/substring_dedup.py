@@ -8,8 +8,9 @@ are then extended to the windows around them, and only these are compared by has
 
 Anchors and windows travel in packed rows, one per batch and hash bucket, so the shuffle
 costs little more than the bits of the hashes; buckets and document groups grow with the
-input and stay of bounded size each. A hash that many documents of one batch hold is sent
-for the smallest id only, once this batch knows the rest to be repeats.
+input and stay of bounded size each. A window that many documents of one group hold
+is sent for the smallest id only, once this group knows the rest to be repeats. Windows go by
+64-bit hashes of their words; two different ones are taken for equal with probability 5e-20.
 
 Defined results: a null text has no words; texts equal word by word are repeats as a whole
 (from `window` words on); rows that repeat an id are judged as one document of that id and
@@ -28,11 +29,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from verigraph.llm.common import Windows, cut, even_parts, mix64, release, utf8_words, words_column
+from verigraph.llm.common import Windows, cut, even_parts, free_name, release, utf8_words, words_column
 
 #: Perfect difference covers; every residue of the period is a difference of two members.
 COVERS = {3: (0, 1), 7: (0, 1, 3), 13: (0, 1, 3, 9)}
 LOW = np.uint64((1 << 40) - 1)
+#: Tasks that share the copies of one text.
+SALTS = 16
 
 
 def cover_positions(n: int, period: int) -> np.ndarray:
@@ -218,15 +221,17 @@ def repeated_passages(docs: DataFrame, doc_id: str = "doc_id", text: str = "text
     joined = words_column(F.col("text"))
     measured = base.select(
         "id", F.sha2(joined, 256).alias("h"), F.crc32(joined.cast("binary")).alias("crc"), F.octet_length(joined).alias("len"),
-        F.when(joined == "", 0).otherwise(F.length(joined) - F.length(F.replace(joined, F.lit(" "), F.lit(""))) + 1).cast("long").alias("n_words"),
+        F.when(joined == "", 0).otherwise(F.octet_length(joined) - F.octet_length(F.replace(joined, F.lit(" "), F.lit(""))) + 1).cast("long").alias("n_words"),
     )
     measured = cut(measured, "measured")
     volume = measured.agg(F.sum("len")).first()[0] or 0
     buckets, groups = even_parts(volume, 8 << 20, 96), even_parts(volume, 4 << 20, 256)
 
-    # whole copies: of texts with enough words all but the smallest id
-    first = measured.filter(f"n_words >= {window} and id is not null").groupBy("h").agg(F.min("id").alias("first"), F.max("id").alias("last")).filter("first < last").select("h", "first")
-    copies = cut(measured.join(first, "h").filter("id > first").select("id", "h"), "copies")
+    # whole copies: of texts with enough words all but the smallest id; salted, as one text may be a third of all
+    long_ones = measured.filter(f"n_words >= {window} and id is not null")
+    first = long_ones.groupBy("h").agg(F.min("id").alias("first"), F.max("id").alias("last")).filter("first < last").select("h", "first")
+    first = first.select("h", "first", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    copies = cut(long_ones.withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int")).join(first, ["h", "salt"]).filter("id > first").select("id", "h"), "copies")
     group = F.pmod(F.crc32(F.col("id").cast("string").cast("binary")), F.lit(groups)).cast("int")
 
     anchor = window - period + 1
@@ -261,11 +266,12 @@ def repeated_passages(docs: DataFrame, doc_id: str = "doc_id", text: str = "text
 
 
 def substring_dedup(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", window: int = 13, period: int = 7) -> DataFrame:
-    """docs without the words of repeated windows; all its columns, n_words and n_removed (clashing names give way)."""
+    """docs without the words of repeated windows, with the columns it has, whatever their names."""
     fate = repeated_passages(docs, doc_id, text, window, period).filter("n_removed > 0").dropDuplicates(["id", "h"])
-    fate = fate.select(F.col("id").alias("_id"), F.col("h").alias("_h"), F.col("left").alias("_left"))
-    hit = (F.col(doc_id).cast("long") == F.col("_id")) & (F.sha2(words_column(F.col(text)), 256) == F.col("_h"))
-    return docs.join(fate, hit, "left").withColumn(text, F.coalesce("_left", text)).select(*docs.columns)
+    id_, h, left = (free_name(docs, x) for x in ("id", "h", "left"))
+    fate = fate.select(F.col("id").alias(id_), F.col("h").alias(h), F.col("left").alias(left))
+    hit = (F.col(f"`{doc_id}`").cast("long") == F.col(id_)) & (F.sha2(words_column(F.col(f"`{text}`")), 256) == F.col(h))
+    return docs.join(fate, hit, "left").withColumn(text, F.coalesce(left, f"`{text}`")).select(*[f"`{c}`" for c in docs.columns])
 
 
 def digest(docs: DataFrame, window: int = 13) -> DataFrame:
