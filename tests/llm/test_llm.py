@@ -481,3 +481,49 @@ def test_chat_empty_and_names(spark):
     got = chat_format.read_back(chat_format.format_chat(c)).collect()
     assert [(r["n_turns"], r["loss_chars"]) for r in got] == [(2, 0)]
     assert chat_format.read_back(chat_format.format_chat(c.limit(0))).count() == 0
+
+
+def test_wrapper_automaton_equals_a_pattern():
+    rng = random.Random(8)
+    sign = lambda x: f"<{html_extract.json.dumps(x)}>"
+    accepted = 0
+    for _ in range(3000):
+        wrapper = [[rng.choice("abc") if rng.random() < 0.7 else ["+", rng.choices("abc", k=rng.randint(1, 3))], rng.random() < 0.5] for _ in range(rng.randint(0, 7))]
+        items = []
+        for x, optional in wrapper:
+            if not optional or rng.random() < 0.5:
+                items += x[1] if isinstance(x, list) and rng.random() < 0.5 else [x]
+        if items and rng.random() < 0.3:
+            items.pop(rng.randrange(len(items)))
+        one = lambda x: re.escape(sign(x)) + ("|" + re.escape("".join(map(sign, x[1]))) if isinstance(x, list) else "")
+        m = re.fullmatch("".join(f"({one(x)}){'?' if optional else ''}" for x, optional in wrapper), "".join(map(sign, items)))
+        places = html_extract.Parser(wrapper).places(items)
+        assert (m is None) == (places is None)
+        if m:
+            accepted += 1
+            assert [sum(p == k for p in places) for k in range(len(wrapper))] == [(m[k + 1] or "").count("<") for k in range(len(wrapper))]
+    assert accepted > 1000
+
+
+def test_many_optionals_and_long_wrappers_end():
+    for n in (60, 3000):
+        wrapper = [["a", True]] * n + [["b", False]]
+        assert html_extract.Parser(wrapper).places(["a"] * (n - 1) + ["c"]) is None
+        assert html_extract.Parser(wrapper).places(["a"] * (n - 1) + ["b"]) == [*range(n - 1), n]
+
+
+def test_long_groups_fold():
+    card = [f"{i}" for i in range(21)]
+    assert html_extract.fold(["x", *card * 3, "y"]) == ["x", ["+", card], "y"]
+    assert html_extract.fold_spans(card * 40) == [(["+", card], 0, 840)]
+    assert html_extract.fold([]) == []
+
+
+def test_wrappers_of_a_hot_host_merge_in_rounds(spark):
+    rng = random.Random(3)
+    pages = ["<body>" + "".join(f"<{t}>x{i}</{t}>" for t in rng.choices(["p", "h2", "li", "div"], k=rng.randint(0, 5))) + "</body>" for i in range(60)]
+    table = spark.createDataFrame([(f"http://h{i % 3 and 1}/{i}", x) for i, x in enumerate(pages)], "url string, html string")
+    found = {r["host"]: html_extract.json.loads(r["stream"]) for r in html_extract.infer_wrappers(table, each=3).collect()}
+    assert set(found) == {"h0", "h1"}
+    for i, x in enumerate(pages):
+        assert html_extract.positions(found[f"h{i % 3 and 1}"], html_extract.fold(html_extract.skeleton(x)))[0]

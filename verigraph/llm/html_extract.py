@@ -22,16 +22,18 @@ import functools
 import hashlib
 import html as entities
 import json
+import math
 import re
 from collections.abc import Iterator
 from difflib import SequenceMatcher
 
+import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from verigraph.llm.common import cut
+from verigraph.llm.common import cut, release
 
 TOKEN = re.compile(
     r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)"
@@ -110,37 +112,68 @@ def skeleton(page: str | list) -> list[str]:
     return out
 
 
-def fold_spans(items: list, longest: int = 8) -> list[tuple]:
-    """(item, from, to): neighbouring equal groups become one repeated group, short groups first."""
+def _codes(items: list[tuple]) -> np.ndarray:
+    """Equal numbers for equal items."""
+    ids: dict = {}
+    return np.array([ids.setdefault(x if isinstance(x, str) else json.dumps(x), len(ids)) for x, _, _ in items], np.int64)
+
+
+def _periods(codes: np.ndarray, above: int) -> np.ndarray:
+    """Sizes of groups to look for: small ones, and all distances of an item to its next occurrence."""
+    order = np.argsort(codes, kind="stable")
+    gaps = np.diff(order)[np.diff(codes[order]) == 0]
+    sizes = np.unique(np.concatenate((np.arange(1, 9), gaps)))
+    return sizes[(sizes > above) & (2 * sizes <= len(codes))]
+
+
+def _twice(codes: np.ndarray, size: int) -> bool:
+    """Whether a group of this size stands twice in a row anywhere."""
+    off = np.flatnonzero(np.concatenate(([True], codes[:-size] != codes[size:], [True])))
+    return bool((np.diff(off) > size).any())
+
+
+def fold_spans(items: list) -> list[tuple]:
+    """(item, from, to): neighbouring equal groups become one repeated group, short groups first.
+
+    Groups of up to eight items are all found, longer ones if one of their items stands in them once.
+    """
     items = [(x, i, i + 1) for i, x in enumerate(items)]
-    for size in range(1, longest + 1):
+    codes = _codes(items)
+    todo = _periods(codes, 0).tolist()
+    while todo:
+        size = todo.pop(0)
+        if not _twice(codes, size):
+            continue
         names = [x for x, _, _ in items]
         out, i = [], 0
         while i < len(items):
-            group, j = names[i : i + size], i + size
-            while len(group) == size and names[j : j + size] == group and group != ["#"]:
-                j += size
+            j = i + size
+            if j < len(items) and codes[i] == codes[j] and (group := names[i:j]) != ["#"]:
+                while names[j : j + size] == group:
+                    j += size
             if j > i + size:
                 out.append((["+", group], items[i][1], items[j - 1][2]))
                 i = j
             else:
                 out.append(items[i])
                 i += 1
-        items = out
+        if len(out) < len(items):
+            items, codes = out, _codes(out)
+            todo = _periods(codes, size).tolist()
     # one occurrence of a group beside its repetition belongs to it
-    out = []
+    sizes, out = sorted({len(x[1]) for x, _, _ in items if isinstance(x, list)}), []
     for x in items:
         out.append(x)
-        for size in range(1, longest + 1):
-            if len(out) > size and isinstance(out[-1 - size][0], list) and [y for y, _, _ in out[-size:]] == out[-1 - size][0][1]:
+        for size in sizes:
+            if len(out) > size and isinstance(out[-1 - size][0], list) and len(out[-1 - size][0][1]) == size and [y for y, _, _ in out[-size:]] == out[-1 - size][0][1]:
                 out[-1 - size] = (*out[-1 - size][:2], out[-1][2])
                 del out[-size:]
                 break
     return out
 
 
-def fold(items: list, longest: int = 8) -> list:
-    return [x for x, _, _ in fold_spans(items, longest)]
+def fold(items: list) -> list:
+    return [x for x, _, _ in fold_spans(items)]
 
 
 Wrapper = list  # of [item, optional]
@@ -173,24 +206,83 @@ def infer(streams: list[str]) -> Wrapper:
     return out or []
 
 
-def _parser(wrapper: Wrapper) -> tuple[dict[str, str], re.Pattern]:
-    """Signs of items, and the wrapper as a regular expression over them, a group an item; `a+` takes one `a` too."""
-    ids: dict[str, str] = {}
-    sign = lambda x: ids.setdefault(json.dumps(x), chr(0x4E00 + len(ids)))
-    return ids, re.compile("".join(f"({sign(x)}{'|' + ''.join(map(sign, x[1])) if isinstance(x, list) else ''}){'?' if opt else ''}" for x, opt in wrapper))
-
-
-def positions(wrapper: Wrapper, items: list, parser: tuple | None = None) -> tuple[bool, list[int | None]]:
+class Parser:
+    """A wrapper as an automaton over items; a set of its places is the bits of one integer, so optionals never backtrack."""
+
+    def __init__(self, wrapper: Wrapper):
+        self.size = len(wrapper)
+        self.single: dict[str, int] = {}
+        self.groups: dict[tuple[str, ...], int] = {}
+        skip = 0
+        for k, (x, optional) in enumerate(wrapper):
+            self.single[json.dumps(x)] = self.single.get(json.dumps(x), 0) | 1 << k
+            if isinstance(x, list):  # `a+` takes one `a` too
+                once = tuple(map(json.dumps, x[1]))
+                self.groups[once] = self.groups.get(once, 0) | 1 << k
+            skip |= bool(optional) << k
+        self.lengths = sorted({len(g) for g in self.groups})
+        self.skips, reach = [], 1  # (r, the places from which r items on can be left out)
+        while skip:
+            self.skips.append((reach, skip))
+            skip &= skip >> reach
+            reach *= 2
+
+    def closed(self, places: int) -> int:
+        """The places, and those from which optional items lead to them."""
+        for reach, skip in self.skips:
+            places |= (places >> reach) & skip
+        return places
+
+    def back(self, names: list[str], i: int, after: dict[int, int]) -> int:
+        """The places from which the items from i on are accepted, by those of later items."""
+        places = (after[i + 1] >> 1) & self.single.get(names[i], 0)
+        for n in self.lengths:
+            if i + n <= len(names) and (group := self.groups.get(tuple(names[i : i + n]))):
+                places |= (after[i + n] >> 1) & group
+        return self.closed(places)
+
+    def places(self, items: list) -> list[int] | None:
+        """The place of each item, the first that accepts the rest; null if the wrapper does not accept the items.
+
+        Every so many sets of places are kept and those between are found again, so memory is
+        the root of the number of items times the length of the wrapper, in bits.
+        """
+        names, window = [json.dumps(x) for x in items], max(self.lengths, default=1)
+        n, step = len(names), max(window, math.isqrt(len(names)) + 1)
+        after = {n: self.closed(1 << self.size)}
+        kept = {n: dict(after)}
+        for i in range(n - 1, -1, -1):
+            after[i] = self.back(names, i, after)
+            after.pop(i + window, None)
+            if i % step == 0:
+                kept[i] = dict(after)
+        if not (after[0] if n else after[n]) & 1:
+            return None
+        out: list[int] = []
+        k = i = 0
+        for lo in range(0, n, step):
+            known = dict(kept[min(lo + step, n)])
+            for j in range(min(lo + step, n) - 1, lo - 1, -1):
+                known[j] = self.back(names, j, known)
+            while i < min(lo + step, n):
+                for m in (1, *self.lengths):
+                    takes = self.single.get(names[i], 0) if m == 1 else 0
+                    takes |= self.groups.get(tuple(names[i : i + m]), 0)
+                    if takes >> k & 1 and known.get(i + m, 0) >> k + 1 & 1:
+                        out += [k] * m
+                        i += m
+                        break
+                k += 1
+        return out
+
+
+def positions(wrapper: Wrapper, items: list, parser: Parser | None = None) -> tuple[bool, list[int | None]]:
     """Whether the wrapper accepts the items, and the place in it of each; of items it does not accept, those that align."""
     if [x for x, _ in wrapper] == items:
         return True, list(range(len(items)))
+    if (found := (parser or Parser(wrapper)).places(items)) is not None:
+        return True, found
     places: list[int | None] = [None] * len(items)
-    if any(opt for _, opt in wrapper) and len(wrapper) < 400:
-        ids, pattern = parser or _parser(wrapper)
-        if m := pattern.fullmatch("".join(ids.get(json.dumps(x), "\0") for x in items)):
-            for k in range(len(wrapper)):
-                places[slice(*m.span(k + 1))] = [k] * (m.end(k + 1) - m.start(k + 1))
-            return True, places
     mine = [json.dumps(x) for x in items]
     for i, k, n in SequenceMatcher(None, [json.dumps(x) for x, _ in wrapper], mine, autojunk=False).get_matching_blocks():
         places[k : k + n] = range(i, i + n)
@@ -208,7 +300,7 @@ def accepts(wrapper: Wrapper, stream: Wrapper) -> bool:
     return positions(wrapper, [x for x, _ in stream])[0]
 
 
-def slots(wrapper: Wrapper, page: tuple[str, ...], parser: tuple | None = None) -> list[tuple[int, str] | None]:
+def slots(wrapper: Wrapper, page: tuple[str, ...], parser: Parser | None = None) -> list[tuple[int, str] | None]:
     """The slot of each text of a skeleton: the item's place in the wrapper and the token before the text."""
     spans = fold_spans(list(page))
     places = positions(wrapper, [x for x, _, _ in spans], parser)[1]
@@ -292,12 +384,19 @@ def _merge(frame: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"host": frame["host"].iloc[:1], "stream": [json.dumps(infer(sorted(frame["stream"], key=lambda s: (len(s), s))))]})
 
 
-def infer_wrappers(pages: DataFrame, url: str = "url", html: str = "html", arms: int = 16) -> DataFrame:
-    """(host, stream): a wrapper per host, merged in two steps so that no task has all streams of a hot host."""
+def infer_wrappers(pages: DataFrame, url: str = "url", html: str = "html", each: int = 32) -> DataFrame:
+    """(host, stream): a wrapper per host, merged in rounds of `each` streams a group, so that no task has all streams of a hot host."""
     host = F.lower(F.coalesce(F.regexp_extract(F.coalesce(F.col(url), F.lit("")), r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1), F.lit("")))
-    streams = pages.select(host.alias("host"), F.col(html).alias("html")).mapInArrow(_streams, "host string, stream string").distinct()
-    part = streams.withColumn("arm", F.pmod(F.xxhash64("stream"), F.lit(arms))).groupBy("host", "arm").applyInPandas(_merge, "host string, stream string")
-    return part.groupBy("host").applyInPandas(_merge, "host string, stream string")
+    streams = cut(pages.select(host.alias("host"), F.col(html).alias("html")).mapInArrow(_streams, "host string, stream string").distinct(), "streams")
+    while True:
+        arms = cut(streams.groupBy("host").agg(F.ceil(F.count("*") / F.lit(each)).alias("arms")), "arms")
+        last = (arms.agg(F.max("arms")).first()[0] or 0) <= 1
+        dealt = streams.join(arms, "host").withColumn("arm", F.pmod(F.xxhash64("stream"), F.col("arms")))
+        merged = cut(dealt.groupBy("host", "arm").applyInPandas(_merge, "host string, stream string"), "wrappers")
+        release(streams, arms)
+        streams = merged
+        if last:
+            return streams
 
 
 def _number(text: str) -> int:
@@ -308,9 +407,9 @@ def _caches():
     """Parsing by wrappers given as JSON, remembered within a task."""
 
     @functools.lru_cache(maxsize=256)
-    def machine(stream: str) -> tuple[Wrapper, tuple]:
+    def machine(stream: str) -> tuple[Wrapper, Parser]:
         wrapper = json.loads(stream)
-        return wrapper, _parser(wrapper)
+        return wrapper, Parser(wrapper)
 
     @functools.lru_cache(maxsize=4096)
     def placed(stream: str, page: tuple[str, ...]) -> list[tuple[int, str] | None]:
@@ -378,7 +477,7 @@ def _extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def extract_main_text(pages: DataFrame, page_id: str = "page_id", url: str = "url", html: str = "html", broadcast_bytes: int = 4 << 20) -> DataFrame:
     """page_id, url, text, n_chars per row of pages. Wrappers are broadcast only if all of them are small."""
-    wrappers = cut(infer_wrappers(pages, url, html), "wrappers")
+    wrappers = infer_wrappers(pages, url, html)
     volume = wrappers.agg(F.sum(F.length("stream") + F.length("host"))).first()[0] or 0
     small = (lambda df: F.broadcast(df)) if volume <= broadcast_bytes else (lambda df: df)
     host = F.lower(F.coalesce(F.regexp_extract(F.coalesce(F.col(url), F.lit("")), r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1), F.lit("")))
