@@ -133,8 +133,7 @@ def _extend(key, texts: pd.DataFrame, found: pd.DataFrame, buckets: int, groups:
     """Of one document group: candidate windows around shared anchors.
 
     ask rows go to the bucket of a window's hash with its smallest document here; own rows
-    are documents with windows already known to repeat in this group; text rows carry on the
-    texts of documents that have candidates.
+    are documents with windows already known to repeat in this group.
     """
     anchor = window - period + 1
     copies = set(np.concatenate([np.zeros(0, np.int64), *[np.frombuffer(d, np.int64) for d, k in zip(found["docs"], found["keys"], strict=True) if k is None]]).tolist())
@@ -158,7 +157,6 @@ def _extend(key, texts: pd.DataFrame, found: pd.DataFrame, buckets: int, groups:
         starts = starts[(starts >= 0) & (starts <= w.n - window)]
         if len(starts):
             mine.append(doc), parts.append(np.unique(w.hashes(window, starts)))
-            out.append(("text", _group_of(doc, groups), np.array([doc]).tobytes(), text.encode("utf-8", "surrogatepass")))
     if mine:
         doc_of, hashes = _flat(mine, parts)
         order = np.lexsort((doc_of, hashes))
@@ -191,12 +189,11 @@ def _drop(key, texts: pd.DataFrame, told: pd.DataFrame, window: int) -> pd.DataF
     order = np.argsort(docs, kind="stable")
     docs, keys = docs[order], keys[order]
     out = []
-    for raw, text in zip(texts["docs"], texts["keys"], strict=True):
-        doc = int(np.frombuffer(raw, np.int64)[0])
+    for doc, text in zip(texts["id"].tolist(), texts["text"].tolist(), strict=True):
         lo, hi = np.searchsorted(docs, [doc, doc + 1])
         if lo == hi:
             continue
-        joined = b" ".join(text.split())
+        joined = utf8_words(text)
         w = Windows(joined)
         if w.n < window:
             continue
@@ -250,7 +247,8 @@ def repeated_passages(docs: DataFrame, doc_id: str = "doc_id", text: str = "text
     asked = extended.filter("kind = 'ask'").select("grp", "docs", "keys")
     told = asked.groupBy("grp").applyInPandas(lambda f: _repeats(f, groups), REPLY)
     told = told.unionByName(extended.filter("kind = 'own'").select("grp", "docs", "keys"))
-    changed = extended.filter("kind = 'text'").groupBy("grp").cogroup(told.groupBy("grp")).applyInPandas(
+    # texts come from the table again: carried along, they would be stored and shuffled beside these files
+    changed = texts.groupBy("grp").cogroup(told.groupBy("grp")).applyInPandas(
         lambda k, a, b: _drop(k, a, b, window), "id long, crc long, len int, n_removed long, left string"
     )
     changed = cut(changed.dropDuplicates(["id", "crc", "len"]), "changed")
