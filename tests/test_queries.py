@@ -50,7 +50,7 @@ def test_whole_order_and_documents(spark, sf):
     from verigraph.registry import QUERIES
 
     docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "source", "text").collect()
-    order = [(r["doc_id"], r["quality"]) for r in QUERIES["sort_nulls_whole"](spark, sf).collect()]
+    order = [(r["doc_id"], r["quality"]) for r in QUERIES["sort_nulls"](spark, sf).collect()]
     assert len(order) >= len(docs) > 50 and order == sorted(order, key=lambda r: (r[1] is None, r[1] or 0, r[0])) and order[-1][1] is None
     grams = {r["doc_id"]: {tuple(w[i : i + 8]) for w in [(r["text"] or "").split(" ")] for i in range(len(w) - 7)} for r in docs}
     last, want = {}, set()

@@ -18,6 +18,8 @@ from verigraph.functions import measures
 from verigraph.model import PropertyGraph, parse_rule
 from verigraph.operators import baselines
 from verigraph.operators.chase import GoldUser, balanced_chase, delta_chase, direct_chase, truth_fixes
+from verigraph.operators.loop import f_by_round
+from verigraph.plans.cut import cut, stored
 from verigraph.rules import pick
 from verigraph.sources import graphs, synth
 
@@ -115,6 +117,28 @@ def focus_sweep(s: SparkSession, d: str, sizes: tuple[int, ...] = (2, 6)) -> Ite
         yield _judge("focus", "delta, asks a user", "focus nodes", n, None, time.time() - began, sum(x["fields"] for x in out.user_log))
 
 
+def online_sweep(s: SparkSession, d: str, shares: tuple[float, ...] = (0.2, 0.6)) -> Iterator[tuple]:
+    """Accuracy at a focus after every round of a user, by the share of validated names; the trusting repairer has no rounds. Work is the fields asked by then."""
+    clean = graphs.commerce(s, d)
+    noisy, log = synth.inject_values(clean, 0.02, copies={"order": ("cust_name",), "customer": ("name",)})
+    noisy, log, rules = stored(noisy), cut(log, "log"), VALUES[:1]
+    focus = cut(synth.sample_focus(log.filter("attr = 'cust_name'"), 4, 1), "focus")
+    near = log.join(focus, "nid", "left_semi")
+    for x in shares:
+        truth = truth_fixes(synth.sample_truth(clean.attrs.filter("attr = 'name' and nid like 'c:%'"), x))
+        for algorithm, run in {"delta": delta_chase, "direct": direct_chase}.items():
+            began = time.time()
+            out = run(noisy, rules, truth, focus, user=GoldUser(clean.attrs))
+            took = time.time() - began
+            for r in f_by_round(noisy, out, clean.attrs, log, focus).orderBy("user_round").collect():  # rounds: a handful
+                asked = sum(y["fields"] for y in out.user_log[: r["user_round"]])
+                yield ("online", f"{algorithm}, round {r['user_round']}", "share of truth", x, r["precision"], r["recall"], r["f"], round(took, 2), float(asked))
+    began = time.time()
+    fixed, _ = baselines.trusting_repair(noisy, rules, "values")
+    counts = measures.value_counts(measures.changed_cells(noisy, fixed).join(focus, "nid", "left_semi"), clean.attrs, near)
+    yield _judge("online", "trusting", "share of truth", 0.0, counts, time.time() - began)
+
+
 def split_sweep(s: SparkSession, d: str, workers: tuple[int, ...] = (4, 12, 20)) -> Iterator[tuple]:
     """The largest over the mean load of workers: pairs of facts dealt by number, by hash, or placed with their first fact."""
     sizes = {x: s.read.parquet(f"{d}/customer.parquet").filter(F.col("c_mktsegment") == x).count() for x in ("BUILDING", "MACHINERY")}
@@ -170,7 +194,7 @@ def case_study(s: SparkSession, d: str) -> Iterator[tuple]:
         yield _judge("case study", f"{algorithm}, copies", "round", out.rounds, measures.entity_counts(out.closure.node_rep, near(copies, "copy")), took, out.counters["fixes"])
 
 
-SWEEPS = {"pattern": pattern_sweep, "case study": case_study, "rules": rules_sweep, "truth": truth_sweep, "noise": noise_sweep, "duplicates": duplicates_sweep, "focus": focus_sweep, "split": split_sweep, "size": size_sweep}
+SWEEPS = {"pattern": pattern_sweep, "case study": case_study, "rules": rules_sweep, "truth": truth_sweep, "noise": noise_sweep, "duplicates": duplicates_sweep, "focus": focus_sweep, "online": online_sweep, "split": split_sweep, "size": size_sweep}
 
 
 def table(s: SparkSession, d: str, name: str, *values) -> DataFrame:

@@ -231,7 +231,7 @@ def chase(
             asked = user.round(g, state, rules, designated, fixes(), max_fields) if user is not None else None
             if asked is None:
                 break
-            log.append({"round": len(log) + 1, "fields": asked.count()})
+            log.append({"round": len(log) + 1, "fields": asked.count(), "superstep": supersteps})
             new = cut(asked.withColumn("round", F.lit(supersteps)), "asked")
         idle = 0
         parts.append(new)

@@ -173,8 +173,7 @@ query("win_first_last_ntile", "SELECT o_orderkey, first_value(o_orderkey) OVER w
 # sort and sets
 query("topk_fields", "SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey ORDER BY n DESC, o_custkey LIMIT 8")(lambda s, d: t(s, d, "orders").groupBy("o_custkey").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "o_custkey").limit(8))
 query("topk_per_rule", "SELECT o_orderstatus, o_orderkey FROM (SELECT *, row_number() OVER (PARTITION BY o_orderstatus ORDER BY o_totalprice DESC, o_orderkey) AS r FROM orders) WHERE r <= 3")(lambda s, d: t(s, d, "orders").withColumn("r", F.row_number().over(Window.partitionBy("o_orderstatus").orderBy(F.desc("o_totalprice"), "o_orderkey"))).filter("r <= 3").select("o_orderstatus", "o_orderkey"))
-query("sort_nulls", "SELECT d.doc_id, l.quality FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id ORDER BY l.quality ASC NULLS LAST, d.doc_id LIMIT 50")(lambda s, d: t(s, d, "documents").select("doc_id").join(t(s, d, "labels").select("doc_id", "quality"), "doc_id", "left").orderBy(F.asc_nulls_last("quality"), "doc_id").limit(50))
-query("sort_nulls_whole", "SELECT d.doc_id, l.quality FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id ORDER BY l.quality ASC NULLS LAST, d.doc_id")(lambda s, d: t(s, d, "documents").select("doc_id").join(t(s, d, "labels").select("doc_id", "quality"), "doc_id", "left").orderBy(F.asc_nulls_last("quality"), "doc_id"))
+query("sort_nulls", "SELECT d.doc_id, l.quality FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id ORDER BY l.quality ASC NULLS LAST, d.doc_id")(lambda s, d: t(s, d, "documents").select("doc_id").join(t(s, d, "labels").select("doc_id", "quality"), "doc_id", "left").orderBy(F.asc_nulls_last("quality"), "doc_id"))
 _L, _R = "SELECT o_custkey AS k FROM orders WHERE o_orderstatus = 'F'", "SELECT o_custkey AS k FROM orders WHERE o_orderstatus = 'O'"
 _side = lambda s, d, x: t(s, d, "orders").filter(F.col("o_orderstatus") == x).select(F.col("o_custkey").alias("k"))
 for _name, _op, _how in (("set_union", "UNION", lambda a, b: a.union(b).distinct()), ("set_intersect", "INTERSECT", DataFrame.intersect), ("set_except", "EXCEPT", DataFrame.subtract), ("set_except_all", "EXCEPT ALL", DataFrame.exceptAll)):

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from verigraph import queries_graph, queries_surround, queries_workloads
+from verigraph import queries_cleaning, queries_graph, queries_surround, queries_workloads
 
-QUERIES: dict = {**queries_graph.QUERIES, **queries_surround.QUERIES, **queries_workloads.QUERIES}
-SQL: dict[str, str] = {**queries_graph.SQL, **queries_surround.SQL, **queries_workloads.SQL}
+QUERIES: dict = {**queries_graph.QUERIES, **queries_surround.QUERIES, **queries_workloads.QUERIES, **queries_cleaning.QUERIES}
+SQL: dict[str, str] = {**queries_graph.SQL, **queries_surround.SQL, **queries_workloads.SQL, **queries_cleaning.SQL}
