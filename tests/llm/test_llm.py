@@ -68,6 +68,37 @@ def test_minhash(docs, none):
     assert minhash_dedup.near_duplicates(none).count() == 0
 
 
+def test_minhash_candidates(spark):
+    """In tiles of four, clusters are those of all pairs that share a bucket and may be linked; unlike members of a bucket are tied by nothing."""
+    rng, rows = np.random.default_rng(3), []
+    bases = [rng.integers(0, 1 << 62, 120, dtype=np.uint64) for _ in range(4)]
+    for i in range(60):
+        own = bases[i % 4].copy()
+        own[: int(rng.integers(0, 70))] = rng.integers(0, 1 << 62, dtype=np.uint64)
+        other = np.concatenate([own, bases[(i + 1) % 4][: int(rng.integers(0, 60))]])
+        low = minhash_dedup.minima(np.unique(other))
+        rows.append((i, minhash_dedup.packed(low).view(np.int64).tolist(), minhash_dedup.band_keys(low).view(np.int64).tolist()))
+    sig = np.array([r[1] for r in rows], np.int64).view(np.uint64)
+    guess, least = minhash_dedup.estimates(sig, sig), 0.6
+    up, chance = list(range(60)), 0
+    for i in range(60):
+        for j in range(i):
+            if set(rows[i][2]) & set(rows[j][2]):
+                chance += guess[i, j] < least
+                if guess[i, j] >= least:
+                    a, b = up[i], up[j]
+                    up = [min(a, b) if x in (a, b) else x for x in up]
+    reps = spark.createDataFrame(rows, "id long, sig array<long>, bands array<long>")
+    got = {r["node"]: r["comp"] for r in minhash_dedup.candidate_clusters(reps, least, 4).collect()}
+    assert chance > 0 and len(set(up)) < 60
+    # groups of a pivot may hold pairs without a bucket of their own, so classes can only be wider
+    for i in range(60):
+        for j in range(i):
+            if up[i] == up[j]:
+                assert got[i] == got[j]
+    assert all(guess[i, [j for j in range(60) if j != i and got.get(j) == c]].max() >= least for i, c in got.items())
+
+
 def test_minhash_tiles_equal_pairs():
     rng = np.random.default_rng(1)
     base = np.arange(1000, dtype=np.uint64) * np.uint64(7919)

@@ -2,10 +2,11 @@
 
 One pass makes, per text, the set of word shingles, its minima under many multiplications,
 the low b bits of each minimum packed into longs, and band keys from the full minima. Texts
-with equal sets form one class. Classes that share band buckets, directly or through others,
-are a cluster of candidates, found by stars around each bucket's smallest member. Clusters
-are compared in tiles of bounded size: packed signatures give collision-corrected estimates
-by bit counts, and what may reach the threshold is confirmed on the full sets. A tile
+with equal sets form one class. Classes are compared by collision-corrected estimates, bit
+counts of packed signatures, where they share a band bucket: first with their bucket's
+smallest member, then those unlike it with the others of that group. Estimates that may
+reach the threshold make clusters, so sharing buckets by chance ties nothing together.
+Clusters are compared in tiles of bounded size and confirmed on the full sets. A tile
 returns a spanning forest of its links, so rows follow members and never pairs.
 
 With 24 bands of 4 minima a pair at similarity 0.85 is missed with probability 2e-8.
@@ -97,6 +98,88 @@ def estimates(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return (equal / HASHES - chance) / (1.0 - chance)
 
 
+def row_estimates(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Similarities of the rows of a to the same rows of b, as in estimates."""
+    x = a ^ b
+    any_bit = x.copy()
+    for i in range(1, BITS):
+        any_bit |= x >> np.uint64(i)
+    equal = HASHES - np.bitwise_count(any_bit & np.uint64(sum(1 << (i * BITS) for i in range(LANES)))).sum(axis=1, dtype=np.int32)
+    chance = 1.0 / (1 << BITS)
+    return (equal / HASHES - chance) / (1.0 - chance)
+
+
+def forest_of(n: int, i: np.ndarray, j: np.ndarray) -> list[int]:
+    """Places of the pairs (i, j) of 0..n-1 that make a spanning forest of them."""
+    parent, taken = list(range(n)), []
+
+    def top(x: int) -> int:
+        while parent[x] != x:
+            parent[x] = x = parent[parent[x]]
+        return x
+
+    for at, (a, b) in enumerate(zip(i.tolist(), j.tolist(), strict=True)):
+        ta, tb = top(a), top(b)
+        if ta != tb:
+            parent[ta] = tb
+            taken.append(at)
+    return taken
+
+
+def _to_pivots(frame: pd.DataFrame, least: float) -> pd.DataFrame:
+    """Whether each member may be linked with its pivot; every job holds the pivots of its members."""
+    sig = np.stack(frame["sig"].to_numpy()).view(np.uint64)
+    own = np.flatnonzero((frame["id"] == frame["pivot"]).to_numpy())
+    at = own[pd.Index(frame["pivot"].to_numpy()[own]).get_indexer(frame["pivot"].to_numpy())]
+    out = frame[["pivot", "id"]].assign(near=row_estimates(sig, sig[at]) >= least)
+    return out[(frame["id"] != frame["pivot"]).to_numpy()]
+
+
+def _to_others(frame: pd.DataFrame, least: float) -> pd.DataFrame:
+    """A spanning forest of the pairs of far members (side 0) and others (side 1) that may be linked."""
+    out = []
+    for _, part in frame.groupby(["pivot", "i", "j"], sort=True):
+        ids, side = part["id"].to_numpy(), part["side"].to_numpy()
+        sig = np.stack(part["sig"].to_numpy()).view(np.uint64)
+        rows, cols = np.flatnonzero(side == 0), np.flatnonzero(side)
+        i, j = np.nonzero(estimates(sig[rows], sig[cols]) >= least)
+        names, code = np.unique(ids, return_inverse=True)  # a far member is one of the others, too
+        a, b = code[rows[i]], code[cols[j]]
+        out += [(int(names[a[x]]), int(names[b[x]])) for x in forest_of(len(names), a, b)]
+    return pd.DataFrame(out, columns=["a", "b"]).astype("int64")
+
+
+def candidate_clusters(reps: DataFrame, least: float, tile: int) -> DataFrame:
+    """(node, comp) of rows of reps (id, sig, bands) that share a bucket with one whose estimate reaches least, directly or through others."""
+    members = reps.select("id", F.explode("bands").alias("key"))
+    buckets = members.groupBy("key").agg(F.min("id").alias("pivot"), F.count("*").alias("n")).filter("n > 1").select("key", "pivot")
+    stars = cut(members.join(buckets, "key").filter("id <> pivot").select("pivot", "id").distinct(), "stars")
+    shape = stars.groupBy("pivot").agg(F.count("*").alias("n")).withColumn("tiles", F.ceil(F.col("n") / F.lit(tile)).cast("int"))
+    jobs = even_parts(stars.count(), 4096, 64)
+    sig = reps.select("id", "sig")
+    # a member meets its pivot in one of the tiles of the group; the pivot goes to all of them
+    dealt = stars.join(shape.select("pivot", "tiles"), "pivot").select("pivot", "id", "tiles", F.pmod(F.xxhash64("id"), F.col("tiles")).cast("int").alias("t"))
+    heads = shape.select("pivot", F.col("pivot").alias("id"), "tiles", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)).alias("t"))
+    job = F.when(F.col("tiles") == 1, F.concat(F.lit("s"), F.pmod(F.xxhash64("pivot"), F.lit(jobs)))).otherwise(F.concat_ws("-", "pivot", "t"))
+    seen = dealt.unionByName(heads).withColumn("job", job).join(sig, "id").select("job", "pivot", "id", "sig")
+    judged = cut(seen.groupBy("job").applyInPandas(functools.partial(_to_pivots, least=least), "pivot long, id long, near boolean"), "judged")
+    # members unlike their pivot may be like others of its group
+    far = judged.filter("not near").groupBy("pivot").agg(F.count("*").alias("m")).join(shape, "pivot").filter("n > 1")
+    far = cut(far.select("pivot", "tiles", F.ceil(F.col("m") / F.lit(tile)).cast("int").alias("far_tiles")), "far")
+    rest = judged.join(far, "pivot")
+    place = lambda c: F.pmod(F.xxhash64("id"), F.col(c)).cast("int")
+    spread = lambda c: F.explode(F.sequence(F.lit(0), F.col(c) - 1))
+    left = rest.filter("not near").select("pivot", "id", "tiles", "far_tiles", place("far_tiles").alias("i"), spread("tiles").alias("j"), F.lit(0).alias("side"))
+    right = rest.select("pivot", "id", "tiles", "far_tiles", spread("far_tiles").alias("i"), place("tiles").alias("j"), F.lit(1).alias("side"))
+    whole = (F.col("tiles") == 1) & (F.col("far_tiles") == 1)
+    job = F.when(whole, F.concat(F.lit("s"), F.pmod(F.xxhash64("pivot"), F.lit(jobs)))).otherwise(F.concat_ws("-", "pivot", "i", "j"))
+    both = left.unionByName(right).withColumn("job", job).join(sig, "id").select("job", "pivot", "i", "j", "id", "side", "sig")
+    pairs = both.groupBy("job").applyInPandas(functools.partial(_to_others, least=least), "a long, b long")
+    out = components(cut(judged.filter("near").select(F.col("pivot").alias("a"), F.col("id").alias("b")).unionByName(pairs), "maybe"))
+    release(stars, judged, far)
+    return out
+
+
 def _squeeze(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     import zstandard
 
@@ -184,14 +267,7 @@ def near_duplicates(
     classes = cut(full.groupBy("s1", "s2").agg(F.min("id").alias("rep")), "classes")
     reps = cut(full.join(classes, ["s1", "s2"]).filter("id = rep").dropDuplicates(["id"]).select("id", "sig", "bands"), "reps")
 
-    # what shares a bucket, directly or through others, is one cluster of candidates: stars, not pairs
-    members = reps.select(F.col("id"), F.explode("bands").alias("key"))
-    pivots = members.groupBy("key").agg(F.min("id").alias("pivot"), F.count("*").alias("n")).filter("n > 1").select("key", "pivot")
-    # a member hangs on its least pivot; only pivots that share a member are linked with each other
-    hung = members.join(pivots, "key").groupBy("id").agg(F.min("pivot").alias("p0"), F.collect_set("pivot").alias("ps"))  # a set of at most BANDS
-    hung = cut(hung, "stars")
-    tied = components(hung.select(F.col("p0").alias("a"), F.explode("ps").alias("b")).filter("a <> b").distinct())
-    clusters = cut(hung.join(tied.withColumnRenamed("node", "p0"), "p0", "left").select(F.col("id").alias("node"), F.coalesce("comp", "p0").alias("comp")), "clusters")
+    clusters = candidate_clusters(reps, num / den - slack, tile)
     shape = clusters.groupBy("comp").agg(F.count("*").alias("n")).withColumn("tiles", F.ceil(F.col("n") / F.lit(tile)).cast("int"))
     n_members = clusters.count()
     jobs = even_parts(n_members, 200, 64)
