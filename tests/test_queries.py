@@ -60,3 +60,33 @@ def test_whole_order_and_documents(spark, sf):
             want.add((r["doc_id"], last[r["source"]], len(a & b), len(a | b)))
         last[r["source"]] = r["doc_id"]
     assert {tuple(r) for r in QUERIES["arr_shingles_documents"](spark, sf).collect()} == want
+
+
+#: Queries that keep or shuffle only what their rules can depend on.
+SCOPED = [
+]
+
+
+@pytest.mark.parametrize("name", SCOPED)
+def test_scoped_query_keeps_no_whole_graph(spark, sf, duck, name, monkeypatch):
+    from verigraph import queries_graph
+    from verigraph.sources import graphs
+
+    plain, scopes = graphs.commerce, []
+    monkeypatch.setattr(graphs, "commerce", lambda s, d, scope=None: (scopes.append(scope), plain(s, d, scope))[1])
+    same(spark, sf, duck, name)
+    assert scopes and None not in scopes and queries_graph.graphs is graphs
+
+
+def test_equal_terms_join_along_with_edges(spark):
+    from verigraph.model import PropertyGraph
+    from verigraph.plans.matching import _component, raw_facts
+    from verigraph.rules import RULES
+
+    orders = [f"o:{i}" for i in range(40)]
+    g = PropertyGraph(
+        spark.createDataFrame([("c:1", "customer")] + [(o, "order") for o in orders], "nid string, label string"),
+        spark.createDataFrame([(o, "placed_by", "c:1") for o in orders], "src string, elabel string, dst string"),
+        spark.createDataFrame([(o, "order_no", o) for o in orders], "nid string, attr string, value string"),
+    )
+    assert _component(g, g.labelled_edges(), RULES["C02"], ["o", "c", "q"], facts=raw_facts(g)).count() == 40
