@@ -103,3 +103,29 @@ def test_equal_terms_join_along_with_edges(spark):
         spark.createDataFrame([(o, "order_no", o) for o in orders], "nid string, attr string, value string"),
     )
     assert _component(g, g.labelled_edges(), RULES["C02"], ["o", "c", "q"], facts=raw_facts(g)).count() == 40
+
+
+#: Queries that made their rows up before, and now take them from a table.
+FROM_TABLES = [
+]
+
+
+@pytest.mark.parametrize("name", FROM_TABLES)
+def test_rows_come_from_a_table(spark, sf, duck, name):
+    same(spark, sf, duck, name)
+
+
+def test_product_of_segments_is_not_shuffled(spark, sf):
+    from verigraph.registry import QUERIES
+
+    plan = QUERIES["balanced_slots"](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "hashpartitioning(worker" not in plan
+
+
+def test_noise_sweep_stores_its_graph_once(spark, sf, monkeypatch):
+    from verigraph import experiments
+
+    scopes, plain = [], experiments.graphs.commerce
+    monkeypatch.setattr(experiments.graphs, "commerce", lambda s, d, scope=None: (scopes.append(scope), plain(s, d, scope))[1])
+    rows = list(experiments.noise_sweep(spark, sf, (0.02,)))
+    assert len(scopes) == 1 and scopes[0].labels >= {"order", "customer"} and [r[:3] for r in rows] == [("noise", "balanced", "error rate"), ("noise", "trusting", "error rate")]
