@@ -73,9 +73,10 @@ def truth_sweep(s: SparkSession, d: str, shares: tuple[float, ...] = (0.2, 0.6,
 
 def noise_sweep(s: SparkSession, d: str, rates: tuple[float, ...] = (0.004, 0.012, 0.02)) -> Iterator[tuple]:
     """Recall of wrong cells by their rate."""
-    clean = graphs.commerce(s, d)
+    clean = stored(graphs.commerce(s, d, graphs.Scope.of(VALUES[:4])))
     for x in rates:
         noisy, log = _noise(clean, x, VALUES[:4])
+        noisy, log = PropertyGraph(clean.nodes, clean.edges, cut(noisy.attrs, "attrs")), cut(log, "log")
         yield from _values("noise", "error rate", x, clean, noisy, log, VALUES[:4], clean.attrs.filter(F.col("attr").isin(*SEEN)))
 
 
