@@ -108,6 +108,7 @@ def test_equal_terms_join_along_with_edges(spark):
 
 #: Queries that made their rows up before, and now take them from a table.
 FROM_TABLES = [
+    "measure_improvement",
     "rule_precedence",
     "rules_from_json",
     "catalogue_kinds",
