@@ -64,6 +64,7 @@ def test_whole_order_and_documents(spark, sf):
 
 #: Queries that keep or shuffle only what their rules can depend on.
 SCOPED = [
+    "join_anti_known",
     "direct_chase_focus",
     "delta_chase_focus",
     "coverage_violations",
