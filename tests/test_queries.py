@@ -2,6 +2,7 @@
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 
@@ -141,3 +142,37 @@ def test_noise_sweep_stores_its_graph_once(spark, sf, monkeypatch):
     monkeypatch.setattr(experiments.graphs, "commerce", lambda s, d, scope=None: (scopes.append(scope), plain(s, d, scope))[1])
     rows = list(experiments.noise_sweep(spark, sf, (0.02,)))
     assert len(scopes) == 1 and scopes[0].labels >= {"order", "customer"} and [r[:3] for r in rows] == [("noise", "balanced", "error rate"), ("noise", "trusting", "error rate")]
+
+
+def test_shuffle_files_go_with_the_cut(spark):
+    from verigraph.plans.cut import CLEAN, cut, release
+
+    disk = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
+    kept = lambda: {f for f in disk.getAllFiles().mkString(" ").split(" ") if "/shuffle_" in f}
+    was, before = spark.conf.get(CLEAN, None), kept()
+    rows = spark.range(1000).selectExpr("id % 7 AS k").groupBy("k").count()
+    out = cut(rows)
+    assert not kept() - before and spark.conf.get(CLEAN, None) == was
+    assert out.count() == rows.count() == 7
+    release(out)
+
+
+def test_cells_that_noise_cannot_reach_pass_without_a_join(spark):
+    from verigraph.sources import synth
+
+    rows = [(f"o:{i}", a, "x") for i in range(400) for a in ("cust_name", "status")]
+    attrs = spark.createDataFrame(rows, "nid string, attr string, value string")
+    log = attrs.select("nid", "attr", F.col("value").alias("old"), F.lit("y").alias("new"))  # says more than the noise can
+    got = {(r["nid"], r["attr"]) for r in synth.logged(attrs, log, 0.02).collect() if r["value"] == "y"}
+    want = {(r["nid"], r["attr"]) for r in attrs.filter((F.col("attr") == "cust_name") & (synth.draw(42, "nid", "attr") < 200)).collect()}
+    assert got == want and 0 < len(got) < 40
+
+
+@pytest.mark.parametrize("name", ["viol_C22", "satisfied_flag", "baseline_trusting"])
+def test_labelled_edges_are_stored_once(spark, sf, duck, name, monkeypatch):
+    from verigraph.model import PropertyGraph
+
+    made, plain = [], PropertyGraph.labelled_edges
+    monkeypatch.setattr(PropertyGraph, "labelled_edges", lambda g: (lambda e: (made.append(e), e)[1])(plain(g)))
+    same(spark, sf, duck, name)
+    assert len(made) == 1
