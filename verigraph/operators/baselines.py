@@ -14,9 +14,9 @@ from verigraph.plans.cut import cut
 from verigraph.plans.matching import match, raw_facts
 
 
-def proposals(g: PropertyGraph, rules: list[GraphRule]) -> DataFrame:
+def proposals(g: PropertyGraph, rules: list[GraphRule], edges: DataFrame | None = None) -> DataFrame:
     """(nid, attr, value): what each side of a violated equality would take from the other, trusting raw values."""
-    facts, edges, out = raw_facts(g), g.labelled_edges(), []
+    facts, edges, out = raw_facts(g), g.labelled_edges() if edges is None else edges, []
     for r in rules:
         df = match(g, r, facts, None, edges)
         for lit in (x for x in r.consequence if x.op == "=" and x.kind != "id"):
@@ -78,9 +78,9 @@ def trusting_repair(g: PropertyGraph, rules: list[GraphRule], mode: str = "both"
     if mode != "values":
         reps = key_match(g, rules)
         g = _merged(g, reps)
-    asked = set()
+    asked, edges = set(), cut(g.labelled_edges(), "labelled", ("elabel",)) if mode != "entities" else None
     while mode != "entities":
-        wanted = proposals(g, [r for r in rules if r.kind == "value"])
+        wanted = proposals(g, [r for r in rules if r.kind == "value"], edges)
         new = cut(vote(wanted), "votes")
         print_ = new.agg(F.count("*").alias("n"), F.sum(F.xxhash64("nid", "attr", "value").cast("decimal(38,0)")).alias("h")).first()
         if not print_["n"] or tuple(print_) in asked:
