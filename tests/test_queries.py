@@ -176,3 +176,10 @@ def test_labelled_edges_are_stored_once(spark, sf, duck, name, monkeypatch):
     monkeypatch.setattr(PropertyGraph, "labelled_edges", lambda g: (lambda e: (made.append(e), e)[1])(plain(g)))
     same(spark, sf, duck, name)
     assert len(made) == 1
+
+
+def test_drawn_cells_are_stored_once(spark, sf):
+    from verigraph.registry import QUERIES
+
+    plan = QUERIES["join_anti_known"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("l_linenumber#") and plan.count("Relation [l_orderkey") == 1  # the nodes alone; cells come from files
