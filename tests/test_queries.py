@@ -183,3 +183,33 @@ def test_drawn_cells_are_stored_once(spark, sf):
 
     plan = QUERIES["join_anti_known"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
     assert plan.count("l_linenumber#") and plan.count("Relation [l_orderkey") == 1  # the nodes alone; cells come from files
+
+
+def test_candidate_pairs_are_judged_where_they_meet(spark):
+    import random
+    import re
+    from itertools import combinations
+
+    from verigraph.model import PropertyGraph
+    from verigraph.operators.baselines import candidate_pairs
+
+    rnd = random.Random(4)
+    cells = {f"c:{i}": {("name", f"{rnd.choice('ab')} {rnd.choice('cde')}"), ("seg", rnd.choice("xyz")), ("bal", rnd.choice("12345678"))} for i in range(60)}
+    to = {c: rnd.choice(["n:1", "n:2"]) for c in cells}
+    g = PropertyGraph(
+        spark.createDataFrame([(c, "customer") for c in cells] + [("n:1", "nation"), ("n:2", "nation")], "nid string, label string"),
+        spark.createDataFrame([(c, "in", n) for c, n in to.items()] + [("n:1", "in", "n:2")], "src string, elabel string, dst string"),
+        spark.createDataFrame([(c, a, v) for c, at in cells.items() for a, v in at] + [("n:1", "name", "a c")], "nid string, attr string, value string"),
+    )
+    bag = {c: at | {("in", to[c])} for c, at in cells.items()}
+    word = {c: next(v for a, v in at if a == "name").split() for c, at in cells.items()}
+    rep = {c: min(d for d in bag if bag[d] == bag[c]) for c in bag}  # equal ones are a star
+    want = {(rep[c], c, 1.0) for c in bag if rep[c] != c}
+    for a, b in combinations(sorted(set(rep.values())), 2):
+        score = len(bag[a] & bag[b]) / len(bag[a] | bag[b])
+        if score >= 0.6 and set(word[a]) & set(word[b]):
+            want.add((a, b, score))
+    pairs = candidate_pairs(g, "customer", "name", 0.6)
+    assert {tuple(r) for r in pairs.collect()} == want and len(want) > 40
+    dealt = set(re.findall(r"hashpartitioning\((\w+)#", pairs._jdf.queryExecution().executedPlan().toString()))
+    assert dealt <= {"x", "rep", "class"}
