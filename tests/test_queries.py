@@ -213,3 +213,12 @@ def test_candidate_pairs_are_judged_where_they_meet(spark):
     assert {tuple(r) for r in pairs.collect()} == want and len(want) > 40
     dealt = set(re.findall(r"hashpartitioning\((\w+)#", pairs._jdf.queryExecution().executedPlan().toString()))
     assert dealt <= {"x", "rep", "class"}
+
+
+def test_closure_of_terms_reads_no_other_cells(spark, sf, duck, monkeypatch):
+    from verigraph.sources import graphs
+
+    plain, scopes = graphs.commerce, []
+    monkeypatch.setattr(graphs, "commerce", lambda s, d, scope=None: (scopes.append(scope), plain(s, d, scope))[1])
+    same(spark, sf, duck, "closure_terms")
+    assert [x.cells for x in scopes] == [{("part", "no")}]
