@@ -222,3 +222,37 @@ def test_closure_of_terms_reads_no_other_cells(spark, sf, duck, monkeypatch):
     monkeypatch.setattr(graphs, "commerce", lambda s, d, scope=None: (scopes.append(scope), plain(s, d, scope))[1])
     same(spark, sf, duck, "closure_terms")
     assert [x.cells for x in scopes] == [{("part", "no")}]
+
+
+def test_clusters_of_a_common_element_make_no_pairs(spark, monkeypatch):
+    import random
+    from itertools import combinations
+
+    from verigraph.model import PropertyGraph
+    from verigraph.operators import baselines
+
+    rnd = random.Random(5)
+    cells = {f"c:{i}": {("name", f"customer {i}"), ("bal", str(i % 3)), ("seg", rnd.choice("xy"))} for i in range(60)}  # of one nation, names all differ
+    cells |= {f"d:{i}": {("name", f"{rnd.choice('ab')} {rnd.choice('cde')}")} | {(a, rnd.choice("12")) for a in "pqrstu" if rnd.random() < 0.7} for i in range(60)}  # sets of all sizes
+    g = PropertyGraph(
+        spark.createDataFrame([(c, "customer") for c in cells], "nid string, label string"),
+        spark.createDataFrame([(c, "in", "n:1") for c in cells], "src string, elabel string, dst string"),
+        spark.createDataFrame([(c, a, v) for c, at in cells.items() for a, v in at], "nid string, attr string, value string"),
+    )
+    words = {c: set(next(v for a, v in at if a == "name").split()) for c, at in cells.items()}
+    bag = {c: at | {("in", "n:1")} for c, at in cells.items()}
+    want = {frozenset(p) for p in combinations(bag, 2) if len(bag[p[0]] & bag[p[1]]) / len(bag[p[0]] | bag[p[1]]) >= 0.6 and words[p[0]] & words[p[1]]}
+    near = {c: {c} for c in cells}
+    for a, b in want:  # components by brute force
+        if near[a] is not near[b]:
+            both = near[a] | near[b]
+            near |= dict.fromkeys(both, both)
+    given, plain = [], baselines.components
+    monkeypatch.setattr(baselines, "components", lambda pairs: (given.append(pairs), plain(pairs))[1])
+    got = {tuple(r) for r in baselines.cluster_resolve(g, "customer", "name").collect()}
+    assert got == {(c, min(near[c])) for c in cells if len(near[c]) > 1}
+    linked = {frozenset(r) for r in given[0].collect()}
+    assert linked <= want and sum(min(p) < "d" for p in linked) <= 60 < sum(min(p) < "d" for p in want)
+    full = baselines.candidate_pairs(g, "customer", "name", 0.6).filter("score < 1").collect()
+    equal = {c: min(d for d in bag if bag[d] == bag[c]) for c in bag}
+    assert {frozenset(r[:2]) for r in full} == {p for p in want if all(equal[c] == c for c in p)}
