@@ -256,3 +256,19 @@ def test_clusters_of_a_common_element_make_no_pairs(spark, monkeypatch):
     full = baselines.candidate_pairs(g, "customer", "name", 0.6).filter("score < 1").collect()
     equal = {c: min(d for d in bag if bag[d] == bag[c]) for c in bag}
     assert {frozenset(r[:2]) for r in full} == {p for p in want if all(equal[c] == c for c in p)}
+
+
+def test_noise_sweep_broadcasts_nothing_by_the_size_of_files(spark, sf, monkeypatch):
+    from verigraph import experiments
+
+    plans, plain, was = [], experiments.balanced_chase, dict(spark.conf.getAll)
+
+    def chase(g, *more):
+        met = g.attrs.join(g.nodes, "nid")
+        plans.append((met._jdf.queryExecution().executedPlan().toString(), met.count(), g.attrs.count()))
+        return plain(g, *more)
+
+    monkeypatch.setattr(experiments, "balanced_chase", chase)
+    rows = list(experiments.noise_sweep(spark, sf, (0.02,)))
+    assert len(rows) == 2 and plans[0][1] == plans[0][2] > 1000 and "Broadcast" not in plans[0][0]
+    assert dict(spark.conf.getAll) == was

@@ -19,7 +19,7 @@ from verigraph.model import PropertyGraph, parse_rule
 from verigraph.operators import baselines
 from verigraph.operators.chase import GoldUser, balanced_chase, delta_chase, direct_chase, truth_fixes
 from verigraph.operators.loop import f_by_round
-from verigraph.plans.cut import cut, stored
+from verigraph.plans.cut import cut, measured_broadcasts, stored
 from verigraph.rules import pick
 from verigraph.sources import graphs, synth
 
@@ -73,11 +73,12 @@ def truth_sweep(s: SparkSession, d: str, shares: tuple[float, ...] = (0.2, 0.6,
 
 def noise_sweep(s: SparkSession, d: str, rates: tuple[float, ...] = (0.004, 0.012, 0.02)) -> Iterator[tuple]:
     """Recall of wrong cells by their rate."""
-    clean = stored(graphs.commerce(s, d, graphs.Scope.of(VALUES[:4])))
-    for x in rates:
-        noisy, log = _noise(clean, x, VALUES[:4])
-        noisy, log = PropertyGraph(clean.nodes, clean.edges, cut(noisy.attrs, "attrs")), cut(log, "log")
-        yield from _values("noise", "error rate", x, clean, noisy, log, VALUES[:4], clean.attrs.filter(F.col("attr").isin(*SEEN)))
+    with measured_broadcasts(s):
+        clean = stored(graphs.commerce(s, d, graphs.Scope.of(VALUES[:4])))
+        for x in rates:
+            noisy, log = _noise(clean, x, VALUES[:4])
+            noisy, log = PropertyGraph(clean.nodes, clean.edges, cut(noisy.attrs, "attrs")), cut(log, "log")
+            yield from _values("noise", "error rate", x, clean, noisy, log, VALUES[:4], clean.attrs.filter(F.col("attr").isin(*SEEN)))
 
 
 def duplicates_sweep(s: SparkSession, d: str, rates: tuple[float, ...] = (0.02, 0.1)) -> Iterator[tuple]:
