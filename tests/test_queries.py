@@ -272,3 +272,18 @@ def test_noise_sweep_broadcasts_nothing_by_the_size_of_files(spark, sf, monkeypa
     rows = list(experiments.noise_sweep(spark, sf, (0.02,)))
     assert len(rows) == 2 and plans[0][1] == plans[0][2] > 1000 and "Broadcast" not in plans[0][0]
     assert dict(spark.conf.getAll) == was
+
+
+def test_product_is_dealt_over_tasks(spark):
+    from itertools import product
+
+    from verigraph.operators.placement import balanced_combinations
+
+    facts = [[f"{x}:{i:03}" for i in range(n)] for x, n in (("a", 90), ("b", 40), ("c", 3))]
+    lists = [spark.createDataFrame([(f,) for f in of], "nid string") for of in facts]
+    out = balanced_combinations(lists, 7, chunk=16)
+    want = {(a, b, c, ((i * 40 + j) * 3 + k) % 7) for (i, a), (j, b), (k, c) in product(*map(enumerate, facts))}
+    got = [(r["f0"], r["f1"], r["f2"], r["worker"]) for r in out.collect()]
+    assert len(got) == len(want) and set(got) == want
+    parts = out.select(F.spark_partition_id()).distinct().count()
+    assert parts > 1
